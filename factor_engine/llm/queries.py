@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import licenses, line_dedup, merkle, sharding
+from . import licenses, line_dedup, merkle, sharding, substring
 from .base import documents_of
 
 SHARDS = 40
@@ -15,6 +15,31 @@ LINE_RUN = 2
 LICENSE_THRESHOLD = 0.8
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = substring.dedup_substrings(documents_of(spark, sf_dir, "doc_id", "text"), digest=True)
+    return out.withColumnRenamed("kept", "kept_sha256")
+
+
+OP1_SQL = r"""
+WITH texts AS (
+  SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS words FROM documents
+), places AS (
+  SELECT doc_id, unnest(words) AS word, generate_subscripts(words, 1) AS pos,
+         CASE WHEN generate_subscripts(words, 1) + 49 <= len(words)
+              THEN md5(array_to_string(words[generate_subscripts(words, 1) : generate_subscripts(words, 1) + 49], ' ')) END AS run
+  FROM texts
+), judged AS (
+  SELECT *, run IS NOT NULL AND min(doc_id) OVER (PARTITION BY run) < doc_id AS late FROM places
+), covered AS (
+  SELECT *, bool_or(late) OVER (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN 49 PRECEDING AND CURRENT ROW) AS gone FROM judged
+), kept AS (
+  SELECT doc_id, count(*) FILTER (gone) AS n_removed, string_agg(word, ' ' ORDER BY pos) FILTER (NOT gone) AS kept FROM covered GROUP BY doc_id
+)
+SELECT t.doc_id, len(words)::BIGINT AS n_words, coalesce(n_removed, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+FROM texts t LEFT JOIN kept USING (doc_id)
+"""
+
+
 def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Law `bytes`: 40 shards of nearly equal bytes in the order of (text hash, doc_id)."""
     sharded = sharding.shard_documents(documents_of(spark, sf_dir, "doc_id", "text"), SHARDS)
@@ -93,6 +118,7 @@ def op6_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_substring_dedup": op1_substring_dedup,
         "op3_sharding": op3_sharding,
         "op4_line_dedup": op4_line_dedup,
         "op5_licenses": op5_licenses,
@@ -101,4 +127,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_line_dedup": OP4_SQL, "op5_licenses": op5_sql()}
+    return {"op1_substring_dedup": OP1_SQL, "op4_line_dedup": OP4_SQL, "op5_licenses": op5_sql()}
