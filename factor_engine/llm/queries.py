@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import licenses, line_dedup, merkle, sharding, substring
+from . import licenses, line_dedup, merkle, near_dedup, sharding, substring
 from .base import documents_of
 
 SHARDS = 40
@@ -116,6 +116,10 @@ def op6_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merkle.edit_study(documents_of(spark, sf_dir, "doc_id", "text"))
 
 
+def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(documents_of(spark, sf_dir, "doc_id", "text"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
@@ -123,6 +127,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op4_line_dedup": op4_line_dedup,
         "op5_licenses": op5_licenses,
         "op6_fingerprints": op6_fingerprints,
+        "op7_near_dedup": op7_near_dedup,
     }
 
 
