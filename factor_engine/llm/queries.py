@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import licenses, line_dedup, merkle, near_dedup, sharding, substring
+from . import licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity
 from .base import documents_of
 
 SHARDS = 40
@@ -120,6 +120,15 @@ def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dedup.near_duplicates(documents_of(spark, sf_dir, "doc_id", "text"))
 
 
+def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.score_quality(documents_of(spark, sf_dir, "doc_id", "text"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = toxicity.score_toxicity(documents_of(spark, sf_dir, "doc_id", "text"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return out.select("doc_id", "held_out", "score", "predicted", "n_toxic", F.size("spans").alias("n_spans"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
@@ -128,6 +137,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_licenses": op5_licenses,
         "op6_fingerprints": op6_fingerprints,
         "op7_near_dedup": op7_near_dedup,
+        "op8_quality": op8_quality,
+        "op10_toxicity": op10_toxicity,
     }
 
 
