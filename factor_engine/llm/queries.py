@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity
+from . import bpe, decontaminate, licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity
 from .base import documents_of
 
 SHARDS = 40
@@ -40,6 +40,14 @@ FROM texts t LEFT JOIN kept USING (doc_id)
 """
 
 
+def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every document, with the benchmark items that it holds."""
+    docs = documents_of(spark, sf_dir, "doc_id", "text")
+    marked = decontaminate.mark_documents(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+    n = F.size("leaked_items")
+    return marked.select("doc_id", (n > 0).alias("contaminated"), n.alias("n_items"), F.array_join(F.col("leaked_items").cast("array<string>"), ",").alias("items"))
+
+
 def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Law `bytes`: 40 shards of nearly equal bytes in the order of (text hash, doc_id)."""
     sharded = sharding.shard_documents(documents_of(spark, sf_dir, "doc_id", "text"), SHARDS)
@@ -124,6 +132,16 @@ def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score_quality(documents_of(spark, sf_dir, "doc_id", "text"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
+def tokenizer_file() -> str:
+    from factor_engine import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.round_trip(documents_of(spark, sf_dir, "doc_id", "text"), tokenizer_file())
+
+
 def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = toxicity.score_toxicity(documents_of(spark, sf_dir, "doc_id", "text"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
     return out.select("doc_id", "held_out", "score", "predicted", "n_toxic", F.size("spans").alias("n_spans"))
@@ -132,12 +150,14 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_substring_dedup": op1_substring_dedup,
+        "op2_decontamination": op2_decontamination,
         "op3_sharding": op3_sharding,
         "op4_line_dedup": op4_line_dedup,
         "op5_licenses": op5_licenses,
         "op6_fingerprints": op6_fingerprints,
         "op7_near_dedup": op7_near_dedup,
         "op8_quality": op8_quality,
+        "op9_bpe": op9_bpe,
         "op10_toxicity": op10_toxicity,
     }
 
