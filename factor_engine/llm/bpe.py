@@ -248,7 +248,7 @@ def decode(v: Vocabulary, ids: np.ndarray, first: np.ndarray) -> list[str]:
     return [raw[a:b].decode("utf-8", "replace") for a, b in zip(ends[:-1], ends[1:], strict=True)]
 
 
-def _digest(shared):
+def _digest(shared, with_ids: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         v = vocabulary(shared.value)
         for batch in gathered(batches, BATCH_BYTES):
@@ -256,7 +256,10 @@ def _digest(shared):
             flat = ids.astype("<u4").tobytes()
             out = [hashlib.sha256(flat[4 * a : 4 * b]).hexdigest() for a, b in zip(first[:-1], first[1:], strict=True)]
             back = [hashlib.sha256(x.encode()).hexdigest() for x in decode(v, ids, first)]
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(np.diff(first)), pa.array(out), pa.array(back)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            columns = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array(np.diff(first)), "ids_sha256": pa.array(out), "decoded_sha256": pa.array(back)}
+            if with_ids:
+                columns["ids"] = pa.ListArray.from_arrays(pa.array(first.astype(np.int32)), pa.array(ids, pa.int32()))
+            yield pa.RecordBatch.from_pydict(columns)
 
     return run
 
@@ -311,6 +314,7 @@ def decode_documents(encoded: DataFrame, path: str) -> DataFrame:
     return encoded.select("doc_id", F.coalesce("ids", F.array().cast("array<int>")).alias("ids")).mapInArrow(_texts(_shared(encoded, path)), "doc_id long, text string")
 
 
-def round_trip(docs: DataFrame, path: str) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256 (ids as little-endian 32-bit integers) and decoded_sha256 of each row's whole text."""
-    return docs.select("doc_id", whole_text().alias("text")).mapInArrow(_digest(_shared(docs, path)), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def round_trip(docs: DataFrame, path: str, with_ids: bool = False) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256 (ids as little-endian 32-bit integers) and decoded_sha256 of each row's whole text; ids too if wanted."""
+    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
+    return docs.select("doc_id", whole_text().alias("text")).mapInArrow(_digest(_shared(docs, path), with_ids), schema)

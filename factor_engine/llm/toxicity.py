@@ -195,16 +195,20 @@ def fit_field(table: pa.Table) -> dict:
 SCORED = "doc_id long, score double, n_toxic int, spans array<struct<from:int,to:int>>"
 
 
+def tagged(model: dict, column: pa.Array) -> tuple[Spans, np.ndarray, np.ndarray]:
+    """Tokens of a text column, their marginals, and the rows' scores."""
+    w, line = chains(column)
+    seen = {name: slots(codes) for name, codes in token_features(w).items()}
+    p, _, _ = marginals(emission(model, seen), Layout(line), model["trans"], model["opening"])
+    logit = model["slope"] * evidence(p, w.rows(), len(column)) + model["shift"]
+    return w, p, 1 / (1 + np.exp(-np.clip(logit, -35, 35)))
+
+
 def _tag(shared):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = shared.value
         for batch in pieces(batches):
-            w, line = chains(batch.column("text"))
-            seen = {name: slots(codes) for name, codes in token_features(w).items()}
-            p, _, _ = marginals(emission(model, seen), Layout(line), model["trans"], model["opening"])
+            w, p, score = tagged(shared.value, batch.column("text"))
             row = w.rows()
-            expected = evidence(p, row, batch.num_rows)
-            score = 1 / (1 + np.exp(-np.clip(model["slope"] * expected + model["shift"], -35, 35)))
             bad = np.flatnonzero(p >= 0.5)
             point = np.zeros(len(w.data) + 1, np.int64)
             point[1:] = np.cumsum((w.data & 0xC0) != 0x80)
@@ -217,6 +221,20 @@ def _tag(shared):
     return run
 
 
+def _reject(shared):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in pieces(batches):
+            _, _, score = tagged(shared.value, batch.column("text"))
+            yield batch.filter(pa.array(score < THRESHOLD))
+
+    return run
+
+
+def fitted(docs: DataFrame, labels: DataFrame, train_rows: int):
+    model = fit_in_one_task(labelled_sample(docs, labels, "toxic", FOLDS, HELD_OUT, train_rows), fit_field)
+    return docs.sparkSession.sparkContext.broadcast(model)
+
+
 def score_toxicity(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> DataFrame:
     """One row per row of docs: doc_id, held_out, score (0 to 1; higher: toxic likelier), predicted (1 from 0.5 on), n_toxic, spans.
 
@@ -224,7 +242,10 @@ def score_toxicity(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_R
     labelled rows outside the held-out fold, chosen by a hash of doc_id, each with its whole text. Only the text is an
     input of the score. Empty or null text has no spans and the score of no toxic token. Without usable labels the
     score is the prior of one half for all."""
-    model = fit_in_one_task(labelled_sample(docs, labels, "toxic", FOLDS, HELD_OUT, train_rows), fit_field)
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    scored = docs.select("doc_id", whole_text().alias("text")).mapInArrow(_tag(shared), SCORED)
+    scored = docs.select("doc_id", whole_text().alias("text")).mapInArrow(_tag(fitted(docs, labels, train_rows)), SCORED)
     return scored.select("doc_id", (fold(FOLDS) == HELD_OUT).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), "n_toxic", "spans")
+
+
+def without_toxic(docs: DataFrame, labels: DataFrame, train_rows: int = TRAIN_ROWS) -> DataFrame:
+    """The rows of docs whose score is below 0.5, all columns unchanged; texts don't move. See score_toxicity."""
+    return docs.mapInArrow(_reject(fitted(docs, labels, train_rows)), docs.schema)
