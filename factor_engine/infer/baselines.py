@@ -27,9 +27,9 @@ def _one_by_one(g: FactorGraph, salted: bool) -> tuple[DataFrame, DataFrame]:
         for (_, _, sender, _), targets in sorted(todo.items()):
             t = g.edges.sparkSession.createDataFrame(targets, "graph_id long, factor_id long, var_id long")
             if sender == "F":
-                waves.add(cut(factor_wave(work, t, waves.inbox("VF", t, "factor_id")), "node"))
+                waves.add(factor_wave(work, t, waves.inbox("VF", t, "factor_id")))
             else:
-                waves.add(cut(variable_wave(g, t, waves.inbox("FV", t, "var_id")), "node"))
+                waves.add(variable_wave(g, t, waves.inbox("FV", t, "var_id")))
     return waves.messages, roots
 
 

@@ -25,7 +25,7 @@ class Waves:
     """Messages so far; each is computed once, and lineage is cut every few waves."""
 
     def __init__(self, g: FactorGraph, rooted: DataFrame, granularity: str):
-        self.g, self.granularity, self.count = g, granularity, 0
+        self.g, self.granularity = g, granularity
         self.edges = cut(tree_edges(rooted), "tree-edges")
         self.height = self.edges.agg(F.max("depth")).first()[0] or 0
         self.messages: DataFrame | None = None
@@ -37,11 +37,12 @@ class Waves:
         return self.messages.where(F.col("dir") == direction).join(near.select("graph_id", key).distinct(), ["graph_id", key], "left_semi")
 
     def add(self, *new: DataFrame) -> None:
-        for m in new:
-            self.messages = m if self.messages is None else self.messages.unionByName(m)
-        self.count += 1
-        if self.count % CUT_EVERY == 0 or self.count == 2 * self.height:
-            self.messages = cut(self.messages, "messages")
+        """Every wave is written once: the next waves read rows, not plans that grow with the height."""
+        wave = new[0]
+        for m in new[1:]:
+            wave = wave.unionByName(m)
+        wave = cut(wave, "messages")
+        self.messages = wave if self.messages is None else self.messages.unionByName(wave)
 
     def step(self, depth: int, upward: bool) -> None:
         """Edges whose child is at `depth`: the child sends (upward), or its parent does."""

@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fk_forest
+from . import fk_forest, skeletons, tables, toy
 
-MODULES = (fk_forest,)
+MODULES = (fk_forest, toy, skeletons, tables)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
