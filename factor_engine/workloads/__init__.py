@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fk_forest, skeletons, tables, toy
+from . import fk_forest, skeletons, streams, tables, toy
 
-MODULES = (fk_forest, toy, skeletons, tables)
+MODULES = (fk_forest, toy, skeletons, tables, streams)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
