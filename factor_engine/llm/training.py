@@ -33,10 +33,12 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int
 def fit_in_one_task(sample: DataFrame, fit: Callable[[pa.Table], Any]) -> Any:
     """fit(table of the whole sample in rank order) run on an executor; its result comes back to the driver."""
 
+    none = pa.schema([("label", pa.int32()), ("rank", pa.int64()), ("text", pa.string())])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = list(batches)
-        table = pa.Table.from_batches(held, held[0].schema if held else pa.schema([("label", pa.int32()), ("rank", pa.int64()), ("text", pa.string())]))
-        model = fit(table.sort_by("rank"))
+        model = fit(pa.Table.from_batches(held, held[0].schema if held else none).sort_by("rank"))
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
 
-    return pickle.loads(sample.repartition(1).mapInArrow(run, "model binary").first()["model"])
+    made = sample.repartition(1).mapInArrow(run, "model binary").first()
+    return pickle.loads(made["model"]) if made else fit(none.empty_table())  # an empty sample may have no task
