@@ -60,10 +60,14 @@ def logsumexp_agg(df: DataFrame, keys: list[str], value: str) -> DataFrame:
     return top.groupBy(*keys).agg((F.max("_top") + F.log(F.sum(F.exp(F.col(value) - F.col("_top"))))).alias("logsumexp"))
 
 
-@F.pandas_udf("double")
-def logsumexp(values: pd.Series) -> float:
-    top = values.max()
-    return float(top + np.log(np.exp(values - top).sum()))
+def logsumexp_udf():
+    """The same as a grouped-aggregate function, for use beside other aggregates; needs a session."""
+
+    def logsumexp(values: pd.Series) -> float:
+        top = values.max()
+        return float(top + np.log(np.exp(values - top).sum()))
+
+    return F.pandas_udf(logsumexp, "double")
 
 
 def entropy(p: Column) -> Column:

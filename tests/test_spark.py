@@ -13,6 +13,7 @@ from factor_engine.infer.loopy import bp_loopy
 from factor_engine.infer.marginals import log_partition, variable_marginals
 from factor_engine.infer.wavefront import bp_delta, bp_wavefront
 from factor_engine.model.graph import build_graph
+from factor_engine.plans.rewrites import split_by_component, sum_out_leaves
 from factor_engine.sql import register
 from factor_engine.workloads.skeletons import small_graph
 from factor_engine.workloads.toy import toy_graph
@@ -89,3 +90,16 @@ def test_sql_surface(spark):
     register(spark)
     assert spark.sql("SELECT count(*) FROM skeleton('balanced', 2000, 4) WHERE kind = 'F'").first()[0] == 908
     assert spark.sql("SELECT count(*) FROM skeleton('slim', 2047, 128) WHERE kind = 'F'").first()[0] == 981
+
+
+def test_rewrites_keep_marginals(spark):
+    g = small_graph(spark, skeleton_balanced(spark, 11, 2), 4, 2)
+    keep = g.variables.where("var_id < 1048576").select("graph_id", "var_id")
+    small = sum_out_leaves(g, keep)
+    want = as_dict(bp_grouped(g).where("kind = 'V' and id < 1048576"), "id", "state")
+    assert close(want, as_dict(bp_grouped(small).where("kind = 'V'"), "id", "state"))
+    observed = spark.createDataFrame([(0, 1, 1)], "graph_id long, var_id long, state int")
+    parts = split_by_component(absorb_evidence(toy_graph(spark), observed, "slice"))
+    a = as_dict(bp_grouped(parts).where("kind = 'V'"), "id", "state")
+    b = as_dict(bp_grouped(absorb_evidence(toy_graph(spark), observed)).where("kind = 'V' and id > 1"), "id", "state")
+    assert close(a, b)
