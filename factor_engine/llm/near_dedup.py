@@ -24,6 +24,7 @@ SHINGLE = 5
 SIMILARITY = 0.8
 BANDS, BAND_ROWS = 24, 4
 STAR_ROUNDS = 2
+SMALL_BUCKET, BLOCK = 16, 512
 MISSING = -(2**63)
 GOLD = U64(0x9E3779B97F4A7C15)
 
@@ -151,14 +152,79 @@ def verified(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame
     return two.select("a", "b", "text_a", "text_b").mapInArrow(_verify, "a long, b long, similarity double").where(F.col("similarity") >= similarity - 1e-12)
 
 
+def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndarray, right: np.ndarray, similarity: float) -> list[tuple[int, int, float]]:
+    """One link for each two classes that some pair of left x right links. left, right: row numbers (may be equal).
+
+    A shingle of weight w counts as w columns, so overlaps are products of two 0/1 matrices, taken a few thousand
+    columns at a time; only columns that both sides have are looked at."""
+    row, code, weight = weighted(*shingles(words(text)))
+    size = np.bincount(row, weights=weight, minlength=len(label))
+    level = expand(np.zeros(len(weight), np.int64), weight)
+    row, code = np.repeat(row, weight), mix(np.repeat(code, weight) + level.astype(U64) * GOLD)
+    at_left, at_right = np.full(len(label), -1), np.full(len(label), -1)
+    at_left[left], at_right[right] = np.arange(len(left)), np.arange(len(right))
+    in_left, in_right = at_left[row] >= 0, at_right[row] >= 0
+    both = np.intersect1d(code[in_left], code[in_right])
+    shared = np.zeros((len(left), len(right)), np.float32)
+    column = np.searchsorted(both, code)
+    known = (column < len(both)) & (both[np.minimum(column, max(0, len(both) - 1))] == code) if len(both) else np.zeros(len(code), bool)
+    order = np.argsort(column[known], kind="stable")
+    column, row = column[known][order], row[known][order]
+    for a in range(0, len(both), 4096):
+        lo, hi = np.searchsorted(column, [a, a + 4096])
+        c, r = column[lo:hi] - a, row[lo:hi]
+        x, y = np.zeros((len(left), 4096), np.float32), np.zeros((len(right), 4096), np.float32)
+        x[at_left[r][at_left[r] >= 0], c[at_left[r] >= 0]] = 1
+        y[at_right[r][at_right[r] >= 0], c[at_right[r] >= 0]] = 1
+        shared += x @ y.T
+    near = shared / np.maximum(size[left][:, None] + size[right][None, :] - shared, 1)
+    i, j = np.nonzero((near >= similarity - 1e-6) & (label[left][:, None] != label[right][None, :]))
+    ids = docs.to_numpy()
+    found = {}
+    for k, m in zip(i.tolist(), j.tolist(), strict=True):
+        pair = (min(label[left[k]], label[right[m]]), max(label[left[k]], label[right[m]]))
+        if pair not in found:
+            found[pair] = (int(ids[left[k]]), int(ids[right[m]]), float(near[k, m]))
+    return list(found.values())
+
+
+def crowded_links(open_: DataFrame, sizes: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+    """Links across classes in large buckets. Buckets that share members form one crowd, so a pair is looked at once and
+    not in each of its buckets; a crowd's members are dealt to blocks, each pair of blocks is a task of bounded size.
+
+    No pair is written out but those that link two classes, one per pair of classes and blocks."""
+    large = open_.join(sizes.where(F.col("n") > SMALL_BUCKET), "band")
+    anchors = large.groupBy("band").agg(F.min("doc_id").alias("anchor"))
+    crowds = components(large.join(anchors, "band").select(F.col("doc_id").alias("a"), F.col("anchor").alias("b")))
+    members = large.select("doc_id", "component").distinct().join(crowds.select(F.col("node").alias("doc_id"), F.col("component").alias("crowd")), "doc_id")
+    count = members.groupBy("crowd").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).where("low < high")
+    many = members.join(count.select("crowd", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks")), "crowd")
+    mine = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
+    dealt = many.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    dealt = dealt.select("crowd", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "doc_id", "component").join(texts, "doc_id")
+
+    def solve(table: pa.Table) -> pa.Table:
+        side = table.column("mine").to_numpy()
+        i, j = table.column("i")[0].as_py(), table.column("j")[0].as_py()
+        label = table.column("component").to_numpy()
+        left, right = np.flatnonzero(side == i), np.flatnonzero(side == j)
+        found = []
+        if len(left) and len(right) and len(np.unique(label)) > 1:
+            found = block_links(table.column("doc_id").combine_chunks(), label, table.column("text").combine_chunks(), left, right, similarity)
+        a, b, near = ([x[k] for x in found] for k in range(3))
+        return pa.table({"a": pa.array(np.minimum(a, b) if found else [], pa.int64()), "b": pa.array(np.maximum(a, b) if found else [], pa.int64()), "similarity": pa.array(near, pa.float64())})
+
+    return dealt.groupBy("crowd", "i", "j").applyInArrow(solve, "a long, b long, similarity double")
+
+
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int = BANDS, band_rows: int = BAND_ROWS) -> DataFrame:
     """One row per row of docs: doc_id, class_id (smallest doc_id of its class), copy_of (smallest doc_id with an equal text).
 
     Texts are linked if their multisets of word 5-grams overlap by `similarity` or more; classes are the links'
     components. With 24 bands of 4 registers a pair of similarity 0.8 meets in some band but for 3 in a million.
     Members of a band's bucket are checked against its smallest member; classes are formed; buckets that still hold
-    several classes are starred again, and what then remains is checked pair by pair across classes only, so a group of
-    copies of any size costs work in proportion to its members. Texts without words link only to equal texts. A null
+    several classes are starred again, and what then remains is checked across classes only: pair by pair in small buckets,
+    by blocks of 512 members in large ones. Texts without words link only to equal texts. A null
     doc_id counts as the smallest. Rows that share a doc_id share a class."""
     rows = docs.select(F.coalesce("doc_id", F.lit(MISSING)).alias("doc_id"), whole_text().alias("text"), row_mark().alias("k1"), F.xxhash64(whole_text(), F.lit(1)).alias("k2"))
     signed = materialise(rows.mapInArrow(_sign(bands, band_rows), "doc_id long, k1 long, k2 long, size long, bands array<long>"), "signatures")
@@ -189,11 +255,16 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
             # Another star: from the smallest member of the bucket's last class to the members of other classes.
             center = open_.where("component = high").groupBy("band").agg(F.min(F.struct("doc_id", "size")).alias("center"))
             pairs = open_.where("component != high").join(center, "band").select("doc_id", "size", F.col("center.doc_id").alias("center"), F.col("center.size").alias("center_size")).where(alike)
+            more = None
         else:
-            other = open_.select("band", F.col("doc_id").alias("center"), F.col("size").alias("center_size"), F.col("component").alias("other"))
-            pairs = open_.join(other, "band").where("component < other").where(alike)
+            sizes = open_.groupBy("band").agg(F.count("*").alias("n"))
+            few = open_.join(sizes.where(F.col("n") <= SMALL_BUCKET), "band")
+            other = few.select("band", F.col("doc_id").alias("center"), F.col("size").alias("center_size"), F.col("component").alias("other"))
+            pairs = few.join(other, "band").where("component < other").where(alike)
+            more = crowded_links(open_, sizes, texts, similarity)
         pairs = pairs.select(F.least("doc_id", "center").alias("a"), F.greatest("doc_id", "center").alias("b")).distinct()
-        links = materialise(links.unionByName(verified(pairs, texts, similarity).select("a", "b", "similarity")).distinct(), "links")
+        found = verified(pairs, texts, similarity).select("a", "b", "similarity")
+        links = materialise(links.unionByName(found if more is None else found.unionByName(more)), "links")
     else:
         classes = components(links.select("a", "b"))
     named = copies.join(classes.withColumnRenamed("node", "copy_of"), "copy_of", "left").select("k1", "k2", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
