@@ -20,7 +20,7 @@ def line_suffixes(docs: DataFrame) -> DataFrame:
     """One row per line: where it stands and a 128-bit id of its content. Rows equal in doc_id and text count once."""
     lines = F.posexplode(F.split(whole_text(), NEWLINE, -1)).alias("pos", "line")
     rows = docs.select("doc_id", row_mark().alias("mark"), lines)
-    return rows.select(*PLACE, F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(1)).alias("k2"))
+    return rows.select(*PLACE, F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(1)).alias("k2"), F.rlike("line", F.lit(r"\S")).alias("worded"))
 
 
 def rank_keys(suffixes: DataFrame, label: str) -> DataFrame:
@@ -42,30 +42,39 @@ def rank_keys(suffixes: DataFrame, label: str) -> DataFrame:
     return pieces.select("k1", "k2", rank.alias("rank"), "first")
 
 
-def suffix_ranks(docs: DataFrame, depth: int) -> DataFrame:
+def suffix_ranks(docs: DataFrame, depth: int) -> tuple[DataFrame, DataFrame]:
     """Suffixes whose first `depth` lines stand elsewhere too: their place, rank at that depth, and the interval's first place.
+    And the places of single lines with text that stood earlier.
 
     Ranks follow the order of line ids. Suffixes that end before `depth` lines have no rank. A suffix that is alone at
     some depth is alone at all greater ones and drops out, so later rounds move only repeated material."""
     suffixes = line_suffixes(docs)
-    reached = 1
+    reached, lone = 1, None
     while True:
         ranks = rank_keys(suffixes, f"depth-{reached}")
-        named = suffixes.join(ranks, ["k1", "k2"]).select(*PLACE, "rank", "first")
+        named = suffixes.join(ranks, ["k1", "k2"])
+        late = F.struct(*PLACE) != F.col("first")
         if reached == depth:
-            return named
-        named = materialise(named.select(*PLACE, "rank").distinct(), f"suffixes-{reached}")
+            return named.select(*PLACE, "rank", "first"), named.where(late & F.col("worded")).select(*PLACE) if lone is None else lone
+        kept = named.select(*PLACE, "rank") if lone is not None else named.select(*PLACE, "rank", (late & F.col("worded")).alias("lone"))
+        named = materialise(kept.distinct(), f"suffixes-{reached}")
+        lone = named.where("lone").select(*PLACE) if lone is None else lone
         step = min(reached, depth - reached)
         ahead = Window.partitionBy("doc_id", "mark").orderBy("pos").rangeBetween(step, step)
         suffixes = named.select(*PLACE, F.col("rank").alias("k1"), F.max("rank").over(ahead).alias("k2")).where("k2 is not null")
         reached += step
 
 
-def later_copies(docs: DataFrame, min_lines: int = 2) -> DataFrame:
-    """Starts of runs of min_lines lines that stood earlier, by (doc_id, text mark, line): doc_id, mark, starts."""
-    ranked = suffix_ranks(docs, min_lines)
-    later = ranked.where(F.struct(*PLACE) != F.col("first"))
-    return later.groupBy("doc_id", "mark").agg(F.array_sort(F.collect_set("pos")).alias("starts"))
+def later_copies(docs: DataFrame, min_lines: int = 2, single: bool = False) -> DataFrame:
+    """Starts of runs of min_lines lines that stood earlier, by (doc_id, text mark, line): doc_id, mark, starts, alone.
+
+    alone holds the lines with text that stood earlier by themselves, if `single`; else it is empty."""
+    ranked, lone = suffix_ranks(docs, min_lines)
+    later = ranked.where(F.struct(*PLACE) != F.col("first")).select(*PLACE, F.lit(False).alias("lone"))
+    if single:
+        later = later.unionByName(lone.withColumn("lone", F.lit(True)))
+    places = lambda lone: F.array_sort(F.collect_set(F.when(F.col("lone") == lone, F.col("pos"))))
+    return later.groupBy("doc_id", "mark").agg(places(False).alias("starts"), places(True).alias("alone"))
 
 
 def repeated_runs(docs: DataFrame, min_lines: int = 2) -> DataFrame:
@@ -77,24 +86,25 @@ def repeated_runs(docs: DataFrame, min_lines: int = 2) -> DataFrame:
     return runs.groupBy("doc_id", "mark", "run").agg(F.min("pos").alias("first_line"), (F.max("pos") - F.min("pos") + min_lines).alias("n_lines")).drop("run")
 
 
-def kept_lines(lines: Column, starts: Column, min_lines: int) -> Column:
-    """The lines that no start covers; starts may be null."""
-    covered = F.array_distinct(F.flatten(F.transform(starts, lambda s: F.sequence(s, s + (min_lines - 1)))))
+def kept_lines(lines: Column, starts: Column, alone: Column, min_lines: int) -> Column:
+    """The lines that neither a start covers nor stood alone; both may be null."""
+    covered = F.array_union(F.flatten(F.transform(starts, lambda s: F.sequence(s, s + (min_lines - 1)))), alone)
     kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), covered), lambda i: F.get(lines, i))
     return F.when(starts.isNull(), lines).otherwise(kept)
 
 
-def dedup_lines(docs: DataFrame, min_lines: int = 2) -> DataFrame:
+def dedup_lines(docs: DataFrame, min_lines: int = 2, single: bool = False) -> DataFrame:
     """docs with later copies of repeated line runs taken out of text; adds n_lines and n_removed.
 
     Lines are split at newlines; a run is min_lines or more lines that stood, equal line by line, at a smaller
-    (doc_id, then text mark, then line). Runs are judged on the input. Null text has one empty line. Repeated rows are
-    one document. Other columns pass through; columns named mark, starts, n_lines or n_removed are replaced."""
-    base = docs.drop("mark", "starts", "n_lines", "n_removed").withColumn("mark", row_mark())
-    later = later_copies(docs.select("doc_id", "text"), min_lines)
-    joined = base.join(later, same_row(base, later, "doc_id", "mark"), "left").select(*[base[c] for c in base.columns], later["starts"])
+    (doc_id, then text mark, then line). With `single`, one line with text (anything but white space) is a run too, and
+    blank lines go only within longer runs. Runs are judged on the input. Null text has one empty line. Repeated rows are
+    one document. Other columns pass through; columns named mark, starts, alone, n_lines or n_removed are replaced."""
+    base = docs.drop("mark", "starts", "alone", "n_lines", "n_removed").withColumn("mark", row_mark())
+    later = later_copies(docs.select("doc_id", "text"), min_lines, single)
+    joined = base.join(later, same_row(base, later, "doc_id", "mark"), "left").select(*[base[c] for c in base.columns], later["starts"], later["alone"])
     lines = F.split(whole_text(), NEWLINE, -1)
-    out = joined.withColumn("lines", lines).withColumn("kept", kept_lines(F.col("lines"), F.col("starts"), min_lines))
+    out = joined.withColumn("lines", lines).withColumn("kept", kept_lines(F.col("lines"), F.col("starts"), F.col("alone"), min_lines))
     return out.select(
         *[F.when(F.col("starts").isNull(), F.col("text")).otherwise(F.array_join("kept", NEWLINE)).alias("text") if c == "text" else F.col(c) for c in base.columns if c != "mark"],
         F.size("lines").cast("long").alias("n_lines"),

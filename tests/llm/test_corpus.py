@@ -100,6 +100,21 @@ def test_repeated_runs(docs):
     assert (7, 1, 3) in runs and (8, 0, 2) in runs
 
 
+def test_single_lines(spark):
+    rows = [(1, "a\n\nb\nsame line"), (2, "c\n\nsame line\nd"), (3, "same line"), (4, "e\n \n\nb"), (5, "p\n\nb\nq")]
+    got = line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"), 2, single=True).collect()
+    assert {r["doc_id"]: (r["text"], r["n_removed"]) for r in got} == {1: (rows[0][1], 0), 2: ("c\n\nd", 1), 3: ("", 1), 4: ("e\n ", 2), 5: ("p\nq", 2)}
+
+
+def test_pipeline_removes_single_lines(spark):
+    import corpus_pipeline
+
+    boiler = "one passage on a line " * 12
+    rows = [(k, f"own {k}\n{boiler}\ntail {k}", 0) for k in range(3)]
+    got = corpus_pipeline.drop_repeated_lines(spark, spark.createDataFrame(rows, "doc_id long, text string, n_chars long"), "").collect()
+    assert {r["doc_id"]: r["text"] for r in got} == {0: rows[0][1], 1: "own 1\ntail 1", 2: "own 2\ntail 2"}
+
+
 def test_licenses(docs, empty):
     rows = {r["doc_id"]: r for r in licenses.scan_licenses(docs).collect()}
     assert rows[None]["base_labels"] == "cc-by,reserved" and rows[None]["n_base"] == 2 and rows[None]["score"] == 1.0
