@@ -2,6 +2,7 @@
 
 Sections are parted by blank lines, paragraphs by newlines; a paragraph's leaves are its pieces of 32 characters. The
 first 32 characters of a document form a head of their own with leaves of 4, so short texts have several leaves too.
+A section ends with its blank lines; unless they are just two newlines, their characters are a paragraph of leaves.
 Each inner node hashes its children; the root tests equality, and differing branches show where two texts differ.
 The fingerprint is the root and, after a colon, 8 hex digits of each leaf in order.
 """
@@ -20,9 +21,14 @@ BLANK = r"\n[ \t]*\n\s*"
 def tree(text: Column) -> Column:
     """Leaf hashes as sections of paragraphs of leaves: array<array<array<bigint>>>; the head is section 0."""
     head = F.transform(F.regexp_extract_all(F.substring(text, 1, HEAD), F.lit(rf"(?s).{{1,{HEAD_PIECE}}}"), F.lit(0)), lambda x, i: F.xxhash64(i, x))
-    leaves = lambda p: F.transform(F.regexp_extract_all(p, F.lit(rf".{{1,{PIECE}}}"), F.lit(0)), lambda x: F.xxhash64(x))
+    pieces_of = lambda p: F.regexp_extract_all(p, F.lit(rf"(?s).{{1,{PIECE}}}"), F.lit(0))
+    leaves = lambda p: F.transform(pieces_of(p), lambda x: F.xxhash64(x))
+    none = F.array().cast("array<array<bigint>>")
+    # Leaves of separators are salted, so no paragraph of the same characters has them.
+    ending = lambda s: F.when(s == "\n\n", none).otherwise(F.array(F.transform(pieces_of(s), lambda x: F.xxhash64(F.lit(-1), x))))
     rest = F.substring(text, HEAD + 1, 2**31 - 1)
-    body = F.transform(F.split(rest, BLANK, -1), lambda s: F.transform(F.split(s, "\n", -1), leaves))
+    ends = F.transform(F.regexp_extract_all(rest, F.lit(BLANK), F.lit(0)), ending)
+    body = F.transform(F.split(rest, BLANK, -1), lambda s, i: F.concat(F.transform(F.split(s, "\n", -1), leaves), F.coalesce(F.get(ends, i), none)))
     return F.concat(F.array(F.array(head)), body)
 
 

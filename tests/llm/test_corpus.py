@@ -142,6 +142,17 @@ def test_merkle(docs, empty):
     assert merkle.edit_study(empty).count() == 0
 
 
+def test_merkle_hashes_all_characters(spark):
+    tails = ["abc\ndef", "abc\r\ndef", "abc\rdef", "abc\r\rdef", "abc\u2028def", "abc\u0085def", "p\n\nq", "p\n \nq", "p\n\n\n\n q", "p\n\n\tq", "p\n\nq\n\n", "p\n\nq\n\n\n", "p\n\n", "p\n\n\n", "\n\n", "\n\n\n", ""]
+    df = spark.createDataFrame([(k, "x" * 32 + t) for k, t in enumerate(tails)], "doc_id long, text string")
+    made = [r["fingerprint"] for r in merkle.fingerprints(df).collect()]
+    assert len({f.split(":")[0] for f in made}) == len(tails)
+    long = ["x" * 32 + t for t in ("abc\r\n\ndef", "abc\n\n  def")]
+    pair = spark.createDataFrame([tuple(long)], "a string, b string")
+    alike = pair.select(merkle.likeness(merkle.leaf_codes(merkle.tree(pair["a"])), merkle.leaf_codes(merkle.tree(pair["b"])))).first()[0]
+    assert alike < 1
+
+
 def test_differing_branches(spark):
     df = spark.createDataFrame([("a" * 40 + "\nb\nc", "a" * 40 + "\nb\nX")], "a string, b string")
     found = df.select(merkle.differing_branches(merkle.tree(df["a"]), merkle.tree(df["b"])).alias("d")).first()["d"]
