@@ -145,10 +145,15 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b"), near], names=["a", "b", "similarity"])
 
 
-def verified(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+def with_text(df: DataFrame, node: str, text: str, heads: DataFrame, texts: DataFrame) -> DataFrame:
+    """df with the text of each node, read from the row that stands for it: heads has node and doc_id, texts also text."""
+    named = df.join(heads.select(F.col("node").alias(node), F.col("doc_id").alias("head")), node)
+    return named.join(texts.select(F.col("node").alias(node), F.col("doc_id").alias("head"), F.col("text").alias(text)), [node, "head"]).drop("head")
+
+
+def verified(pairs: DataFrame, heads: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     """Of the pairs (a, b), those whose texts overlap enough, with their similarity. Both texts are read whole."""
-    one = pairs.join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")), "a")
-    two = one.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+    two = with_text(with_text(pairs, "a", "text_a", heads, texts), "b", "text_b", heads, texts)
     return two.select("a", "b", "text_a", "text_b").mapInArrow(_verify, "a long, b long, similarity double").where(F.col("similarity") >= similarity - 1e-12)
 
 
@@ -188,20 +193,21 @@ def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndar
     return list(found.values())
 
 
-def crowded_links(open_: DataFrame, sizes: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+def crowded_links(open_: DataFrame, sizes: DataFrame, heads: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     """Links across classes in large buckets. Buckets that share members form one crowd, so a pair is looked at once and
     not in each of its buckets; a crowd's members are dealt to blocks, each pair of blocks is a task of bounded size.
 
     No pair is written out but those that link two classes, one per pair of classes and blocks."""
     large = open_.join(sizes.where(F.col("n") > SMALL_BUCKET), "band")
-    anchors = large.groupBy("band").agg(F.min("doc_id").alias("anchor"))
-    crowds = components(large.join(anchors, "band").select(F.col("doc_id").alias("a"), F.col("anchor").alias("b")))
-    members = large.select("doc_id", "component").distinct().join(crowds.select(F.col("node").alias("doc_id"), F.col("component").alias("crowd")), "doc_id")
+    anchors = large.groupBy("band").agg(F.min("node").alias("anchor"))
+    crowds = components(large.join(anchors, "band").select(F.col("node").alias("a"), F.col("anchor").alias("b")))
+    members = large.select("node", "component").distinct().join(crowds.select("node", F.col("component").alias("crowd")), "node")
     count = members.groupBy("crowd").agg(F.count("*").alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).where("low < high")
     many = members.join(count.select("crowd", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks")), "crowd")
-    mine = F.pmod(F.xxhash64("doc_id"), F.col("blocks")).cast("int")
+    mine = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
     dealt = many.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    dealt = dealt.select("crowd", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "doc_id", "component").join(texts, "doc_id")
+    dealt = dealt.select("crowd", F.least("mine", "other").alias("i"), F.greatest("mine", "other").alias("j"), "mine", "node", "component")
+    dealt = with_text(dealt, "node", "text", heads, texts)
 
     def solve(table: pa.Table) -> pa.Table:
         side = table.column("mine").to_numpy()
@@ -210,7 +216,7 @@ def crowded_links(open_: DataFrame, sizes: DataFrame, texts: DataFrame, similari
         left, right = np.flatnonzero(side == i), np.flatnonzero(side == j)
         found = []
         if len(left) and len(right) and len(np.unique(label)) > 1:
-            found = block_links(table.column("doc_id").combine_chunks(), label, table.column("text").combine_chunks(), left, right, similarity)
+            found = block_links(table.column("node").combine_chunks(), label, table.column("text").combine_chunks(), left, right, similarity)
         a, b, near = ([x[k] for x in found] for k in range(3))
         return pa.table({"a": pa.array(np.minimum(a, b) if found else [], pa.int64()), "b": pa.array(np.maximum(a, b) if found else [], pa.int64()), "similarity": pa.array(near, pa.float64())})
 
@@ -218,65 +224,74 @@ def crowded_links(open_: DataFrame, sizes: DataFrame, texts: DataFrame, similari
 
 
 def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int = BANDS, band_rows: int = BAND_ROWS) -> DataFrame:
-    """One row per row of docs: doc_id, class_id (smallest doc_id of its class), copy_of (smallest doc_id with an equal text).
+    """One row per row of docs: doc_id, class_id (smallest doc_id of its class), copy_of (smallest doc_id with an equal text),
+    mark and class_mark (text marks of the row and of its class's first text; (class_id, class_mark) names a class).
 
     Texts are linked if their multisets of word 5-grams overlap by `similarity` or more; classes are the links'
     components. With 24 bands of 4 registers a pair of similarity 0.8 meets in some band but for 3 in a million.
     Members of a band's bucket are checked against its smallest member; classes are formed; buckets that still hold
     several classes are starred again, and what then remains is checked across classes only: pair by pair in small buckets,
     by blocks of 512 members in large ones. Texts without words link only to equal texts. A null
-    doc_id counts as the smallest. Rows that share a doc_id share a class."""
+    doc_id counts as the smallest. Texts are told apart by their hashes, so rows that only share a doc_id stay apart."""
     rows = docs.select(F.coalesce("doc_id", F.lit(MISSING)).alias("doc_id"), whole_text().alias("text"), row_mark().alias("k1"), F.xxhash64(whole_text(), F.lit(1)).alias("k2"))
     signed = materialise(rows.mapInArrow(_sign(bands, band_rows), "doc_id long, k1 long, k2 long, size long, bands array<long>"), "signatures")
     copies = materialise(signed.groupBy("k1", "k2").agg(F.min("doc_id").alias("copy_of")), "copies")
-    heads = signed.join(copies, ["k1", "k2"]).where("doc_id = copy_of")
-    members = heads.select(F.explode("bands").alias("band"), "doc_id", "size").distinct()
-    crowded = members.groupBy("band").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).where("a < b").select("band")
+    firsts = signed.join(copies, ["k1", "k2"]).where("doc_id = copy_of").withColumnRenamed("k1", "node")
+    members = firsts.select(F.explode("bands").alias("band"), "node", "size").distinct()
+    crowded = members.groupBy("band").agg(F.min("node").alias("a"), F.max("node").alias("b")).where("a < b").select("band")
     members = materialise(members.join(crowded, "band"), "buckets")
-    texts = rows.select("doc_id", "text")
+    heads = copies.select(F.col("k1").alias("node"), F.col("copy_of").alias("doc_id"))
+    texts = rows.select("doc_id", F.col("k1").alias("node"), "text")
+    if not signed.groupBy("doc_id", "k1").count().where("count > 1").isEmpty():
+        texts = texts.dropDuplicates(["doc_id", "node"])
     alike = F.least("size", "center_size") >= similarity * F.greatest("size", "center_size") - 1e-9
 
     def starred(held: DataFrame) -> DataFrame:
         """Each member with the smallest member of each bucket."""
-        center = held.groupBy("band").agg(F.min(F.struct("doc_id", "size")).alias("center"))
-        pairs = held.join(center, "band").select("doc_id", "size", F.col("center.doc_id").alias("center"), F.col("center.size").alias("center_size"))
-        return pairs.where("doc_id != center").where(alike).select(F.least("doc_id", "center").alias("a"), F.greatest("doc_id", "center").alias("b")).distinct()
+        center = held.groupBy("band").agg(F.min(F.struct("node", "size")).alias("center"))
+        pairs = held.join(center, "band").select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size"))
+        return pairs.where("node != center").where(alike).select(F.least("node", "center").alias("a"), F.greatest("node", "center").alias("b")).distinct()
 
-    links = materialise(verified(starred(members), texts, similarity).select("a", "b", "similarity"), "links")
+    links = materialise(verified(starred(members), heads, texts, similarity).select("a", "b", "similarity"), "links")
     classes = None
     for round_ in range(1, STAR_ROUNDS + 1):
         classes = components(links.select("a", "b"))
-        labelled = members.join(classes.withColumnRenamed("node", "doc_id"), "doc_id", "left").withColumn("component", F.coalesce("component", "doc_id"))
+        labelled = members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
         mixed = labelled.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band", "high")
         open_ = materialise(labelled.join(mixed, "band"), "open-buckets")
         if open_.isEmpty():
             break
         if round_ < STAR_ROUNDS:
             # Another star: from the smallest member of the bucket's last class to the members of other classes.
-            center = open_.where("component = high").groupBy("band").agg(F.min(F.struct("doc_id", "size")).alias("center"))
-            pairs = open_.where("component != high").join(center, "band").select("doc_id", "size", F.col("center.doc_id").alias("center"), F.col("center.size").alias("center_size")).where(alike)
+            center = open_.where("component = high").groupBy("band").agg(F.min(F.struct("node", "size")).alias("center"))
+            pairs = open_.where("component != high").join(center, "band").select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where(alike)
             more = None
         else:
             sizes = open_.groupBy("band").agg(F.count("*").alias("n"))
             few = open_.join(sizes.where(F.col("n") <= SMALL_BUCKET), "band")
-            other = few.select("band", F.col("doc_id").alias("center"), F.col("size").alias("center_size"), F.col("component").alias("other"))
+            other = few.select("band", F.col("node").alias("center"), F.col("size").alias("center_size"), F.col("component").alias("other"))
             pairs = few.join(other, "band").where("component < other").where(alike)
-            more = crowded_links(open_, sizes, texts, similarity)
-        pairs = pairs.select(F.least("doc_id", "center").alias("a"), F.greatest("doc_id", "center").alias("b")).distinct()
-        found = verified(pairs, texts, similarity).select("a", "b", "similarity")
+            more = crowded_links(open_, sizes, heads, texts, similarity)
+        pairs = pairs.select(F.least("node", "center").alias("a"), F.greatest("node", "center").alias("b")).distinct()
+        found = verified(pairs, heads, texts, similarity).select("a", "b", "similarity")
         links = materialise(links.unionByName(found if more is None else found.unionByName(more)), "links")
     else:
         classes = components(links.select("a", "b"))
-    named = copies.join(classes.withColumnRenamed("node", "copy_of"), "copy_of", "left").select("k1", "k2", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
-    out = signed.select("doc_id", "k1", "k2").join(named, ["k1", "k2"]).select("doc_id", "class_id", "copy_of")
-    return out.select(*[F.nullif(c, F.lit(MISSING)).alias(c) for c in ("doc_id", "class_id", "copy_of")])
+    linked = copies.join(classes.withColumnRenamed("node", "k1"), "k1")
+    first = linked.groupBy("component").agg(F.min(F.struct("copy_of", "k1")).alias("first"))
+    linked = linked.join(first, "component").select("k1", F.col("first.copy_of").alias("class_id"), F.col("first.k1").alias("class_mark")).distinct()
+    named = copies.join(linked, "k1", "left").select("k1", "k2", "copy_of", F.coalesce("class_id", "copy_of").alias("class_id"), F.coalesce("class_mark", "k1").alias("class_mark"))
+    out = signed.select("doc_id", "k1", "k2").join(named, ["k1", "k2"])
+    return out.select(*[F.nullif(c, F.lit(MISSING)).alias(c) for c in ("doc_id", "class_id", "copy_of")], F.col("k1").alias("mark"), "class_mark")
 
 
 def keep_one(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """docs without all but the smallest doc_id of each class; one of several rows with that doc_id stays."""
-    heads = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("head")).distinct()
-    kept = docs.join(heads, docs["doc_id"].eqNullSafe(heads["head"])).drop("head")
-    twice = kept.groupBy("doc_id").count().where("count > 1")
-    if twice.isEmpty():
-        return kept
-    return kept.dropDuplicates(["doc_id"])
+    """docs without all but the first (doc_id, text mark) of each class; one of several rows equal in both stays."""
+    heads = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id")) & (F.col("mark") == F.col("class_mark")))
+    heads = heads.select(F.col("doc_id").alias("head"), F.col("mark").alias("head_mark")).distinct()
+    marked = docs.withColumn("own_mark", row_mark())
+    kept = marked.join(heads, marked["doc_id"].eqNullSafe(heads["head"]) & (marked["own_mark"] == heads["head_mark"])).drop("head", "head_mark")
+    twice = kept.groupBy("doc_id", "own_mark").count().where("count > 1")
+    if not twice.isEmpty():
+        kept = kept.dropDuplicates(["doc_id", "own_mark"])
+    return kept.drop("own_mark")

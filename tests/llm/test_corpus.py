@@ -197,6 +197,18 @@ def test_near_duplicates(spark, docs, empty, monkeypatch):
     assert near_dedup.near_duplicates(empty).count() == 0
 
 
+def test_rows_that_only_share_an_id_stay_apart(spark):
+    a, b, c = ("".join(f"{x}{k} " for k in range(60)) for x in "abc")
+    rows = [(None, a), (None, b), (None, b), (5, a), (7, b + "end"), (9, c), (9, a + "end"), (9, c)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    found = near_dedup.near_duplicates(df)
+    groups = collections.defaultdict(set)
+    for r in found.join(df.select(near_dedup.row_mark().alias("mark"), "text").distinct(), "mark").collect():
+        groups[r["class_id"], r["class_mark"]].add((r["doc_id"], r["text"]))
+    assert sorted(map(len, groups.values())) == [1, 2, 3]
+    assert collections.Counter(tuple(r) for r in near_dedup.keep_one(df, found).collect()) == collections.Counter([(None, a), (None, b), (9, c)])
+
+
 def test_bag_signatures_estimate_weighted_similarity():
     rng, gaps = np.random.default_rng(4), []
     for _ in range(20):
