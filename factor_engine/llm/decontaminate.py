@@ -129,14 +129,74 @@ def leaks(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, most: int =
     return lines.select("doc_id", "mark", "item_id", "offset", F.size("words").alias("covered"), "n_words", ((F.size("pairs") - F.size(values)) / F.greatest(F.size("pairs"), F.lit(1))).alias("conflicts"))
 
 
+def whole_items(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
+    """Items with words but without an admitted window: item_id, n_words, and the code of all their words."""
+    for batch in pieces(batches):
+        w = template(batch.column("text"))[0]
+        own, n = w.hashes(), w.counts
+        found = np.bincount(windows(batch.column("text"), size)[0], minlength=batch.num_rows)
+        at = np.flatnonzero((n > 0) & (found == 0))
+        code = np.array([mix(grams(own[w.first[i] : w.first[i + 1]], int(n[i])) + U64(n[i]))[0] for i in at], U64)
+        yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(at)), pa.array(n[at].astype(np.int32)), pa.array(code.view(np.int64))], names=["item_id", "n_words", "code"])
+
+
+def _exact(lengths: list[int], known):
+    """Codes of runs of words of these lengths, once a row; known: broadcast sorted codes, other runs are not emitted. None: all are."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in pieces(batches):
+            w = template(batch.column("text"))[0]
+            own = w.hashes()
+            for size in lengths:
+                code = grams(own, size)
+                if not len(code):
+                    continue
+                code = mix(code + U64(size))
+                at = np.arange(len(code))
+                if known is not None:
+                    codes = known.value
+                    at = np.flatnonzero(codes[np.minimum(np.searchsorted(codes, code), len(codes) - 1)] == code)
+                row = np.searchsorted(w.first, at, "right") - 1
+                fits = at + size <= w.first[row + 1]
+                row, code = row[fits], code[at[fits]]
+                order = np.lexsort((code, row))
+                row, code = row[order], code[order]
+                fresh = np.ones(len(row), bool)
+                fresh[1:] = (row[1:] != row[:-1]) | (code[1:] != code[:-1])
+                row, code = row[fresh], code[fresh]
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(row)), batch.column("mark").take(pa.array(row)), pa.array(code.view(np.int64))], names=["doc_id", "mark", "code"])
+
+    return run
+
+
+def exact_leaks(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, most: int = BROADCAST_WINDOWS) -> DataFrame | None:
+    """doc_id, mark, item_id, covered of items without an admitted window whose case-folded words stand in the text in a
+    row, all of them; None if there are no such items. There is no least length: an item of one word is found wherever
+    that word stands."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_mark().alias("mark"), whole_text().alias("text"))
+    items = benchmark.where("item_id is not null").select(F.col("item_id").cast("long").alias("doc_id"), whole_text().alias("text"))
+    whole = items.mapInArrow(lambda batches: whole_items(batches, size), "item_id long, n_words int, code long")
+    lengths = sorted(r["n_words"] for r in whole.select("n_words").distinct().collect())
+    if not lengths:
+        return None
+    codes = whole.select("code").distinct().limit(most + 1).toPandas()["code"].to_numpy().view(np.uint64)
+    known = docs.sparkSession.sparkContext.broadcast(np.sort(codes)) if len(codes) <= most else None
+    hits = rows.mapInArrow(_exact(lengths, known), "doc_id long, mark long, code long").join(whole, "code")
+    return hits.select("doc_id", "mark", "item_id", F.col("n_words").cast("long").alias("covered")).distinct()
+
+
 def contaminated(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, most: int = BROADCAST_WINDOWS) -> DataFrame:
     """Documents that hold benchmark items: doc_id, mark, items (sorted ids), covered (most words of one item).
 
     An item counts as leaked if consistent diagonals (conflicting placeholder values at most a fifth) cover 13 of its
-    words or half of them, at least one window. Items or texts of fewer than `size` words, and null ones, match nothing."""
+    words or half of them, at least one window. Items without an admitted window (shorter ones, and those of numbers and
+    names) count if all their words stand in the text in a row. Null texts, and those without words, match nothing."""
     good = leaks(docs, benchmark, size, most).where(F.col("conflicts") <= CONFLICTS)
     items = good.groupBy("doc_id", "mark", "item_id").agg(F.sum("covered").alias("covered"), F.max("n_words").alias("n_words"))
     leaked = items.where((F.col("covered") >= COVERED) | (F.col("covered") >= SHARE * F.col("n_words")))
+    leaked = leaked.select("doc_id", "mark", "item_id", F.col("covered").cast("long").alias("covered"))
+    exact = exact_leaks(docs, benchmark, size, most)
+    leaked = leaked if exact is None else leaked.unionByName(exact)
     return leaked.groupBy("doc_id", "mark").agg(F.array_sort(F.collect_set("item_id")).alias("items"), F.max("covered").alias("covered"))
 
 

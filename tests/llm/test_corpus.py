@@ -234,6 +234,15 @@ def test_decontamination(spark, docs, empty):
     assert decontaminate.mark_documents(empty, bench).count() == 0
 
 
+@pytest.mark.parametrize("most", [0, 1000])
+def test_short_and_placeholder_items(spark, most):
+    items = [(1, "What is 7 times 8?"), (2, "Rome Paris Oslo Bern Riga Kyiv Bonn Lima Cork"), (3, None), (4, " ?"), (5, "3 4 5 6 7 8 9 10 11 12")]
+    texts = [(1, "he asked: what is 7 times 8? nobody knew"), (2, "so Rome Paris Oslo Bern Riga Kyiv Bonn Lima Cork end"), (3, "What is 9 times 8?"), (4, None), (5, "x 3 4 5 6 7 8 9 10 11 12"), (6, "What is 7 times"), (7, "8?"), (8, "What is 7 times 8")]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    found = decontaminate.contaminated(spark.createDataFrame(texts, "doc_id long, text string"), bench, most=most)
+    assert {r["doc_id"]: r["items"] for r in found.collect()} == {1: [1], 2: [2], 5: [5], 8: [1]}
+
+
 def labelled(spark, n=300):
     rng = np.random.default_rng(0)
     plain = ["river", "stone", "walks", "under", "green", "light"]
