@@ -16,8 +16,9 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Later copies of single lines with text and of line runs leave the texts; n_chars follows. A document that loses all its lines goes."""
-    out = line_dedup.dedup_lines(docs, LINE_RUN, single=True).where("n_removed < n_lines")
+    """Later copies of single lines with text and of line runs leave the texts; n_chars follows. Of documents that lose
+    lines, those whose whole text an earlier one has go; others stay, if need be with an empty text."""
+    out = line_dedup.dedup_lines(docs, LINE_RUN, single=True, copies=True)
     n_chars = F.when(F.col("n_removed") > 0, F.char_length("text")).otherwise(F.col("n_chars")).cast("long")
     return out.withColumn("n_chars", n_chars).select(*docs.columns)
 

@@ -93,16 +93,30 @@ def kept_lines(lines: Column, starts: Column, alone: Column, min_lines: int) ->
     return F.when(starts.isNull(), lines).otherwise(kept)
 
 
-def dedup_lines(docs: DataFrame, min_lines: int = 2, single: bool = False) -> DataFrame:
+def later_texts(docs: DataFrame) -> DataFrame:
+    """doc_id and mark of documents whose whole text an earlier doc_id has; ids and hashes travel, texts don't."""
+    keyed = docs.select("doc_id", row_mark().alias("mark"), F.xxhash64(whole_text(), F.lit(1)).alias("k2"))
+    place = F.struct("doc_id")
+    shared = keyed.groupBy("mark", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first != last").drop("last")
+    return keyed.join(shared, ["mark", "k2"]).where(F.struct("doc_id") != F.col("first")).select("doc_id", "mark").distinct()
+
+
+def dedup_lines(docs: DataFrame, min_lines: int = 2, single: bool = False, copies: bool = False) -> DataFrame:
     """docs with later copies of repeated line runs taken out of text; adds n_lines and n_removed.
 
     Lines are split at newlines; a run is min_lines or more lines that stood, equal line by line, at a smaller
     (doc_id, then text mark, then line). With `single`, one line with text (anything but white space) is a run too, and
     blank lines go only within longer runs. Runs are judged on the input. Null text has one empty line. Repeated rows are
-    one document. Other columns pass through; columns named mark, starts, alone, n_lines or n_removed are replaced."""
+    one document. With `copies`, documents that lose lines and whose whole text an earlier doc_id has are left out. Other
+    columns pass through; columns named mark, starts, alone, n_lines or n_removed are replaced."""
     base = docs.drop("mark", "starts", "alone", "n_lines", "n_removed").withColumn("mark", row_mark())
     later = later_copies(docs.select("doc_id", "text"), min_lines, single)
-    joined = base.join(later, same_row(base, later, "doc_id", "mark"), "left").select(*[base[c] for c in base.columns], later["starts"], later["alone"])
+    if copies:
+        whole = later_texts(docs)
+        later = later.join(whole.withColumn("copy", F.lit(True)), same_row(later, whole, "doc_id", "mark"), "left").select(*[later[c] for c in later.columns], "copy")
+    joined = base.join(later, same_row(base, later, "doc_id", "mark"), "left").select(*[base[c] for c in base.columns], *[later[c] for c in later.columns if c not in ("doc_id", "mark")])
+    if copies:
+        joined = joined.where("copy is null").drop("copy")
     lines = F.split(whole_text(), NEWLINE, -1)
     out = joined.withColumn("lines", lines).withColumn("kept", kept_lines(F.col("lines"), F.col("starts"), F.col("alone"), min_lines))
     return out.select(

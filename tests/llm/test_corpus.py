@@ -115,6 +115,14 @@ def test_pipeline_removes_single_lines(spark):
     assert {r["doc_id"]: r["text"] for r in got} == {0: rows[0][1], 1: "own 1\ntail 1", 2: "own 2\ntail 2"}
 
 
+def test_pipeline_drops_only_whole_copies(spark):
+    import corpus_pipeline
+
+    rows = [(None, "z\ny"), (1, "a\nb"), (2, "c\nd"), (3, "a\nb\nc\nd"), (4, "a\nb"), (5, "\n\n"), (6, "b\n\n"), (7, "z\ny"), (8, "")]
+    got = corpus_pipeline.drop_repeated_lines(spark, spark.createDataFrame([(*r, len(r[1])) for r in rows], "doc_id long, text string, n_chars long"), "").collect()
+    assert {r["doc_id"]: (r["text"], r["n_chars"]) for r in got} == {None: ("z\ny", 3), 1: ("a\nb", 3), 2: ("c\nd", 3), 3: ("", 0), 5: ("", 0), 6: ("", 0), 8: ("", 0)}
+
+
 def test_licenses(docs, empty):
     rows = {r["doc_id"]: r for r in licenses.scan_licenses(docs).collect()}
     assert rows[None]["base_labels"] == "cc-by,reserved" and rows[None]["n_base"] == 2 and rows[None]["score"] == 1.0
