@@ -13,7 +13,7 @@ from collections import defaultdict
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import materialise, whole_text
+from .base import materialise, sorted_pieces, whole_text
 
 KEY_BITS = 63
 
@@ -72,35 +72,32 @@ def part_of(key: Column, splitters: list[int]) -> Column:
     return part
 
 
-def shard_documents(docs: DataFrame, shards: int = 40, tolerance: float = 0.005, piece_rows: int = 4_000_000) -> DataFrame:
+def shard_documents(docs: DataFrame, shards: int = 40, tolerance: float = 0.005) -> DataFrame:
     """All rows of docs in `shards` shards of nearly equal bytes: doc_id, size, text_crc32, shard, slot.
 
     size is the UTF-8 length of the text (null: none) plus 16. Slots count 0, 1, ... in a shard, in key order; ties on
-    the key follow doc_id. Rows that agree in doc_id and text are never cut apart. An empty table gives no rows.
-    Shards of more than piece_rows rows are sorted in several pieces, cut by the same histogram sort, so no task
-    sorts more than about piece_rows rows."""
+    the key follow doc_id. Rows that agree in doc_id and text are never cut apart. Other columns are left out. An empty
+    table gives no rows. The driver holds `shards` splitters and a row count per sorted piece and shard, as many as
+    there are shuffle partitions and shards together."""
     slim = materialise(
         docs.select(
             "doc_id", (F.octet_length(whole_text()) + 16).cast("long").alias("size"), F.crc32(whole_text()).alias("text_crc32"), text_order_key().alias("key")
         ),
         "shard-keys",
     )
-    weighted = slim.select("key", F.col("size").alias("weight"))
-    n_rows = slim.count()
-    fine = max(1, -(-n_rows // (shards * piece_rows)))
-    cuts = histogram_splitters(weighted, shards * fine, tolerance)
-    placed = slim.withColumn("shard", part_of(F.col("key"), cuts[fine - 1 :: fine]))
-    if fine == 1:
-        placed = placed.withColumn("piece", F.lit(0))
-    else:
-        own = [cuts[s * fine : s * fine + fine - 1] for s in range(shards)]
-        within = F.element_at(F.array(*[F.array(*[F.lit(x) for x in c]) for c in own]), F.col("shard") + 1)
-        placed = placed.withColumn("piece", F.size(F.filter(within, lambda s: s <= F.col("key"))))
-    counts = {(r["shard"], r["piece"]): r["count"] for r in placed.groupBy("shard", "piece").count().collect()}
-    starts = [[sum(counts.get((s, q), 0) for q in range(p)) for p in range(fine)] for s in range(shards)]
-    start = F.element_at(F.element_at(F.array(*[F.array(*[F.lit(x).cast("long") for x in row]) for row in starts]), F.col("shard") + 1), F.col("piece") + 1)
-    order = Window.partitionBy("shard", "piece").orderBy("key", "doc_id")
-    return placed.select("doc_id", "size", "text_crc32", "shard", (start + F.row_number().over(order) - 1).alias("slot"))
+    cuts = histogram_splitters(slim.select("key", F.col("size").alias("weight")), shards, tolerance)
+    # The one exchange: ranges of the key are sorted pieces, each within a shard or over the edge of some.
+    pieces = sorted_pieces(slim.withColumn("shard", part_of(F.col("key"), cuts)), F.col("key"), F.col("doc_id"), F.col("size"), F.col("text_crc32"), label="shard-pieces")
+    counts = sorted((r["shard"], r["piece"], r["count"]) for r in pieces.groupBy("shard", "piece").count().collect())
+    starts: dict[int, int] = {}
+    held = []
+    for shard, piece, many in counts:
+        held.append((shard, piece, starts.get(shard, 0)))
+        starts[shard] = starts.get(shard, 0) + many
+    start = docs.sparkSession.createDataFrame(held, "shard int, piece int, start long")
+    order = Window.partitionBy("piece", "shard").orderBy("key", "doc_id", "size", "text_crc32")
+    numbered = pieces.withColumn("place", F.row_number().over(order)).join(F.broadcast(start), ["piece", "shard"])
+    return numbered.select("doc_id", "size", "text_crc32", "shard", (F.col("start") + F.col("place") - 1).alias("slot"))
 
 
 def balance(sharded: DataFrame) -> DataFrame:
