@@ -3,8 +3,8 @@
 Words become a template: numbers, names (capitalised words inside a sentence) and units after numbers turn into typed
 placeholders, other words are case-folded. Windows of a template are hash-joined with those of the benchmark items;
 matches on one diagonal (document place minus item place) belong together. Along a diagonal each value of a placeholder
-in the item must stand for one value in the document; so a question with other numbers or names is caught, and a chance
-likeness of shape is not.
+in the item must stand for one value in the document, and each value in the document for one in the item; so a question
+with other numbers or names is caught, and a chance likeness of shape is not.
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import row_mark, same_row, whole_text
+from .base import row_mark, whole_text
 from .tokens import BYTE_CODE, FOLD, KIND, U64, Spans, _bounded, grams, mix, pieces, place_codes, text_bytes
 
 WINDOW = 8
@@ -125,8 +125,11 @@ def leaks(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, most: int =
         F.array_distinct(F.flatten(F.collect_list(pairs))).alias("pairs"),
         F.max("n_words").alias("n_words"),
     )
-    values = F.array_distinct(F.transform("pairs", lambda p: p["item_filled"]))
-    return lines.select("doc_id", "mark", "item_id", "offset", F.size("words").alias("covered"), "n_words", ((F.size("pairs") - F.size(values)) / F.greatest(F.size("pairs"), F.lit(1))).alias("conflicts"))
+    # One value of the item must stand for one value of the text and the other way round: of the distinct pairs, those
+    # beyond the number of distinct values on either side are conflicts.
+    one_sided = lambda side: F.size(F.array_distinct(F.transform("pairs", lambda p: p[side])))
+    consistent = F.least(one_sided("item_filled"), one_sided("filled"))
+    return lines.select("doc_id", "mark", "item_id", "offset", F.size("words").alias("covered"), "n_words", ((F.size("pairs") - consistent) / F.greatest(F.size("pairs"), F.lit(1))).alias("conflicts"))
 
 
 def whole_items(batches: Iterator[pa.RecordBatch], size: int) -> Iterator[pa.RecordBatch]:
@@ -201,8 +204,9 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, size: int = WINDOW, most
 
 
 def mark_documents(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs with leaked_items (array, empty if clean); a column of that name or named mark is replaced. Repeated rows each stay."""
-    base = docs.drop("leaked_items", "mark").withColumn("mark", row_mark())
-    found = contaminated(docs.select("doc_id", "text"), benchmark)
-    joined = base.join(found, same_row(base, found, "doc_id", "mark"), "left")
-    return joined.select(*[base[c] for c in base.columns if c != "mark"], F.coalesce(found["items"], F.array().cast("array<long>")).alias("leaked_items"))
+    """docs with leaked_items (array, empty if clean); a column of that name is replaced, all others pass through.
+    Repeated rows each stay; null and empty texts are clean; an empty table gives no rows."""
+    base = docs.drop("leaked_items").withColumn("_leak_mark", row_mark())
+    found = contaminated(docs.select("doc_id", "text"), benchmark).select(F.col("doc_id").alias("_leak_id"), F.col("mark").alias("_found_mark"), F.col("items").alias("_leaked"))
+    joined = base.join(found, base["doc_id"].eqNullSafe(found["_leak_id"]) & (base["_leak_mark"] == found["_found_mark"]), "left")
+    return joined.select(*[base[c] for c in base.columns if c != "_leak_mark"], F.coalesce("_leaked", F.array().cast("array<long>")).alias("leaked_items"))
