@@ -286,12 +286,14 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
 
 
 def keep_one(docs: DataFrame, classes: DataFrame) -> DataFrame:
-    """docs without all but the first (doc_id, text mark) of each class; one of several rows equal in both stays."""
+    """docs without all but the first (doc_id, text mark) of each class; of several rows equal in both, the one whose
+    columns have the smallest digest stays. classes has a row for each row of docs. All columns pass through, whatever
+    their names; an empty table gives no rows."""
     heads = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id")) & (F.col("mark") == F.col("class_mark")))
-    heads = heads.select(F.col("doc_id").alias("head"), F.col("mark").alias("head_mark")).distinct()
-    marked = docs.withColumn("own_mark", row_mark())
-    kept = marked.join(heads, marked["doc_id"].eqNullSafe(heads["head"]) & (marked["own_mark"] == heads["head_mark"])).drop("head", "head_mark")
-    twice = kept.groupBy("doc_id", "own_mark").count().where("count > 1")
-    if not twice.isEmpty():
-        kept = kept.dropDuplicates(["doc_id", "own_mark"])
-    return kept.drop("own_mark")
+    heads = heads.groupBy(F.col("doc_id").alias("_head_id"), F.col("mark").alias("_head_mark")).agg(F.count("*").alias("_many"))
+    marked = docs.select(F.struct("*").alias("_row"), F.col("doc_id").alias("_id"), row_mark().alias("_mark"))
+    kept = marked.join(heads, marked["_id"].eqNullSafe(heads["_head_id"]) & (marked["_mark"] == heads["_head_mark"])).select("_id", "_mark", "_row")
+    if not heads.where("_many > 1").isEmpty():
+        digest = F.struct(F.xxhash64(F.to_json("_row")), F.xxhash64(F.to_json("_row"), F.lit(1)))
+        kept = kept.groupBy("_id", "_mark").agg(F.min_by("_row", digest).alias("_row"))
+    return kept.select("_row.*")
