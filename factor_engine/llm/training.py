@@ -7,10 +7,12 @@ from collections.abc import Callable, Iterator
 from typing import Any
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import whole_text
+from .base import row_mark
+
+FIT_BYTES = 128 << 20  # text that one fitting task may hold
 
 
 def fold(modulus: int) -> Column:
@@ -18,16 +20,21 @@ def fold(modulus: int) -> Column:
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))) % modulus
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int, rows: int) -> DataFrame:
-    """Up to `rows` labelled rows outside the held-out fold: label, rank, text; chosen by a hash of doc_id.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int, rows: int, most_bytes: int = FIT_BYTES) -> DataFrame:
+    """Up to `rows` labelled rows, and `most_bytes` bytes of text, outside the held-out fold: label, rank, text.
 
-    Ids are chosen first, so only the chosen texts move. Rows with a null label or text are left out; of several
-    labels of one doc_id the largest counts."""
+    Chosen in order of a hash of doc_id. Ids and lengths are chosen first, so only the chosen texts move. Rows with a null
+    label or text, and texts longer than a 64th of `most_bytes`, are left out; of several labels of one doc_id the largest
+    counts, of several texts the one of the smallest hash."""
     marked = labels.select("doc_id", F.col(label).cast("int").alias("label")).where("label is not null and doc_id is not null").groupBy("doc_id").agg(F.max("label").alias("label"))
     marked = marked.where(fold(modulus) != held_out).withColumn("rank", F.xxhash64(F.col("doc_id"), F.lit(11)))
-    known = docs.where("text is not null").select("doc_id")
-    chosen = marked.join(known, "doc_id", "left_semi").orderBy("rank", "doc_id").limit(rows)
-    return docs.select("doc_id", whole_text().alias("text")).join(chosen, "doc_id").dropDuplicates(["doc_id"]).select("label", "rank", "text")
+    known = docs.where("text is not null").groupBy("doc_id").agg(F.min(F.struct(F.xxhash64("text").alias("mark"), F.octet_length("text").cast("long").alias("bytes"))).alias("one"))
+    first = marked.join(known, "doc_id").where(F.col("one.bytes") <= most_bytes // 64).orderBy("rank", "doc_id").limit(rows)
+    # At most `rows` rows stand in this one window.
+    so_far = F.sum("one.bytes").over(Window.partitionBy(F.lit(0)).orderBy("rank", "doc_id"))
+    chosen = first.withColumn("so_far", so_far).where(F.col("so_far") <= most_bytes).select("doc_id", "label", "rank", F.col("one.mark").alias("mark"))
+    texts = docs.where("text is not null").select("doc_id", "text", row_mark().alias("mark"))
+    return texts.join(F.broadcast(chosen), ["doc_id", "mark"]).groupBy("doc_id", "label", "rank").agg(F.min("text").alias("text")).select("label", "rank", "text")
 
 
 def fit_in_one_task(sample: DataFrame, fit: Callable[[pa.Table], Any]) -> Any:
