@@ -63,3 +63,24 @@ def sorted_pieces(df: DataFrame, *order: Column, label: str) -> DataFrame:
 def chosen(values: list, index: Column, kind: str) -> Column:
     """values[index] for a short driver-side list, as an expression."""
     return F.element_at(F.array(*[F.lit(v).cast(kind) for v in values]), (index + 1).cast("int"))
+
+
+HOT_ROWS, HOT_KEYS = 10_000, 10_000
+
+
+def spread_join(big: DataFrame, small: DataFrame, keys: list[str], by: tuple[str, ...], n: str = "n", counted: tuple[int, int] | None = None) -> DataFrame:
+    """big joined with small (materialised, one row per key; n counts the key's rows in big), without hot tasks.
+
+    A key of more than HOT_ROWS rows, and of more than a part in HOT_KEYS of all rows, is dealt over several tasks by a
+    hash of the columns `by`; at most HOT_KEYS keys can be so large, so their list is broadcast. counted: the sum and
+    the maximum of n, if known."""
+    total, most = counted or small.agg(F.sum(n), F.max(n)).first()
+    limit = max(HOT_ROWS, -(-(total or 0) // HOT_KEYS))
+    if (most or 0) <= limit:
+        return big.join(small.drop(n), keys)
+    parts = F.ceil(F.col(n) / limit).cast("int")
+    hot = small.where(F.col(n) > limit).select(*keys, parts.alias("_parts"))
+    dealt = big.join(F.broadcast(hot), keys, "left")
+    dealt = dealt.withColumn("_part", F.when(F.col("_parts").isNull(), 0).otherwise(F.pmod(F.xxhash64(*by), F.col("_parts")).cast("int"))).drop("_parts")
+    copies = small.withColumn("_part", F.explode(F.sequence(F.lit(0), F.when(F.col(n) > limit, parts - 1).otherwise(0)))).drop(n)
+    return dealt.join(copies, [*keys, "_part"]).drop("_part")
