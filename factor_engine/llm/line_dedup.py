@@ -1,8 +1,10 @@
 """Line deduplication by a suffix array over line ids, built by prefix doubling.
 
-A suffix starts at a line. Its rank at depth k orders suffixes by their first k lines; equal ranks are an interval
-whose longest common prefix is at least k lines. Depths double until the wanted run length, so ranks at that depth
-are all the intervals that matter. The first suffix of an interval stays, the run of every other one is deleted.
+A suffix starts at a line. Its rank at depth k orders suffixes by their first k lines; suffixes of one rank are an
+interval of the suffix array whose longest common prefix is at least k lines. Depths double until every interval is a
+single suffix, so the deepest interval of a suffix holds its longest repeats. The first suffix of an interval is its
+origin; how far a later one agrees with it is found by going down the depths again. What agrees is a repeated run: the
+first copy stays, the lines of every later one are deleted.
 """
 
 from __future__ import annotations
@@ -10,10 +12,11 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import chosen, materialise, row_mark, same_row, sorted_pieces, whole_text
+from .base import chosen, materialise, row_mark, sorted_pieces, spread_join, whole_text
 
 NEWLINE = "\n"
 PLACE = ("doc_id", "mark", "pos")
+CUT_EVERY = 4
 
 
 def line_suffixes(docs: DataFrame) -> DataFrame:
@@ -23,104 +26,148 @@ def line_suffixes(docs: DataFrame) -> DataFrame:
     return rows.select(*PLACE, F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(1)).alias("k2"), F.rlike("line", F.lit(r"\S")).alias("worded"))
 
 
-def rank_keys(suffixes: DataFrame, label: str) -> DataFrame:
-    """Dense ranks of the keys (k1, k2) that at least two suffixes have: k1, k2, rank and the first suffix.
+def rank_keys(suffixes: DataFrame, label: str) -> tuple[DataFrame, tuple[int, int]] | None:
+    """Dense ranks of the keys (k1, k2) that at least two suffixes have: k1, k2, rank, the first suffix, and n suffixes.
+    With it the sum and the largest of n.
 
-    Counts combine on the map side, so a key that a third of all lines share is one row per task here."""
+    None if all suffixes differ. Counts combine on the map side, so a key that a third of all lines share is one row per
+    task here."""
     place = F.struct(*PLACE)
-    shared = suffixes.groupBy("k1", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first != last").drop("last")
+    shared = suffixes.groupBy("k1", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("n")).where("first != last").drop("last")
     pieces = sorted_pieces(shared, F.col("k1"), F.col("k2"), label=f"ranks-{label}")
-    sizes = {r["piece"]: r["count"] for r in pieces.groupBy("piece").count().collect()}
+    counted = pieces.groupBy("piece").agg(F.count("*").alias("keys"), F.sum("n").alias("total"), F.max("n").alias("most")).collect()
+    sizes = {r["piece"]: r["keys"] for r in counted}
     if not sizes:
-        return pieces.select("k1", "k2", F.lit(0).cast("long").alias("rank"), "first")
+        return None
     starts, at = [], 0
     for p in range(max(sizes) + 1):
         starts.append(at)
         at += sizes.get(p, 0)
     order = Window.partitionBy("piece").orderBy("k1", "k2")
     rank = chosen(starts, F.col("piece"), "long") + F.row_number().over(order)
-    return pieces.select("k1", "k2", rank.alias("rank"), "first")
+    return pieces.select("k1", "k2", rank.alias("rank"), "first", "n"), (sum(r["total"] for r in counted), max(r["most"] for r in counted))
 
 
-def suffix_ranks(docs: DataFrame, depth: int) -> tuple[DataFrame, DataFrame]:
-    """Suffixes whose first `depth` lines stand elsewhere too: their place, rank at that depth, and the interval's first place.
-    And the places of single lines with text that stood earlier.
+def suffix_levels(docs: DataFrame, min_lines: int) -> list[tuple[int, DataFrame]]:
+    """The suffix array's intervals at depths 1, 2, 4, ... min_lines, 2 min_lines, 4 min_lines, ... until none is shared.
 
-    Ranks follow the order of line ids. Suffixes that end before `depth` lines have no rank. A suffix that is alone at
-    some depth is alone at all greater ones and drops out, so later rounds move only repeated material."""
-    suffixes = line_suffixes(docs)
-    reached, lone = 1, None
+    Per depth the suffixes whose first lines stand elsewhere too: place, rank, the interval's first place, and whether
+    the line has text. Ranks follow the order of line ids. A suffix that is alone at some depth, or ends before it, is
+    alone at all greater ones and drops out, so later rounds move only repeated material."""
+    levels, depth, suffixes = [], 1, line_suffixes(docs)
     while True:
-        ranks = rank_keys(suffixes, f"depth-{reached}")
-        named = suffixes.join(ranks, ["k1", "k2"])
-        late = F.struct(*PLACE) != F.col("first")
-        if reached == depth:
-            return named.select(*PLACE, "rank", "first"), named.where(late & F.col("worded")).select(*PLACE) if lone is None else lone
-        kept = named.select(*PLACE, "rank") if lone is not None else named.select(*PLACE, "rank", (late & F.col("worded")).alias("lone"))
-        named = materialise(kept.distinct(), f"suffixes-{reached}")
-        lone = named.where("lone").select(*PLACE) if lone is None else lone
-        step = min(reached, depth - reached)
+        found = rank_keys(suffixes, f"depth-{depth}")
+        if found is None:
+            return levels
+        named = spread_join(suffixes, found[0], ["k1", "k2"], PLACE, counted=found[1])
+        level = materialise(named.select(*PLACE, "rank", "first", "worded").distinct(), f"suffixes-{depth}")
+        levels.append((depth, level))
+        step = depth if depth >= min_lines else min(depth, min_lines - depth)
         ahead = Window.partitionBy("doc_id", "mark").orderBy("pos").rangeBetween(step, step)
-        suffixes = named.select(*PLACE, F.col("rank").alias("k1"), F.max("rank").over(ahead).alias("k2")).where("k2 is not null")
-        reached += step
+        suffixes = level.select(*PLACE, F.col("rank").alias("k1"), F.max("rank").over(ahead).alias("k2"), "worded").where("k2 is not null")
+        depth += step
 
 
-def later_copies(docs: DataFrame, min_lines: int = 2, single: bool = False) -> DataFrame:
-    """Starts of runs of min_lines lines that stood earlier, by (doc_id, text mark, line): doc_id, mark, starts, alone.
+def later(level: DataFrame) -> DataFrame:
+    return level.where(F.struct(*PLACE) != F.col("first"))
 
-    alone holds the lines with text that stood earlier by themselves, if `single`; else it is empty."""
-    ranked, lone = suffix_ranks(docs, min_lines)
-    later = ranked.where(F.struct(*PLACE) != F.col("first")).select(*PLACE, F.lit(False).alias("lone"))
-    if single:
-        later = later.unionByName(lone.withColumn("lone", F.lit(True)))
-    places = lambda lone: F.array_sort(F.collect_set(F.when(F.col("lone") == lone, F.col("pos"))))
-    return later.groupBy("doc_id", "mark").agg(places(False).alias("starts"), places(True).alias("alone"))
 
+RUN = "doc_id, mark, pos as first_line, length as n_lines, o_id as origin_id, o_mark as origin_mark, o_pos as origin_line".split(", ")
 
-def repeated_runs(docs: DataFrame, min_lines: int = 2) -> DataFrame:
-    """Maximal deleted runs: doc_id, mark, first_line, n_lines. Overlapping or adjacent starts make one run."""
-    starts = later_copies(docs, min_lines).select("doc_id", "mark", F.explode("starts").alias("pos"))
+
+def runs_of(levels: list[tuple[int, DataFrame]], min_lines: int) -> DataFrame | None:
+    """Maximal repeated runs of min_lines lines or more, later copies only: the columns of RUN; None if there are none.
+
+    A suffix's origin is the first place of its deepest shared interval. A suffix that carries on its predecessor's run
+    starts none of its own; of the runs left in a document, those inside an earlier one go."""
+    deep = [later(level).select(*PLACE, F.struct(F.lit(depth).alias("depth"), "first").alias("top")) for depth, level in levels if depth >= min_lines]
+    if not deep:
+        return None
+    late = deep[0]
+    for more in deep[1:]:
+        late = late.unionByName(more)
     by_doc = Window.partitionBy("doc_id", "mark").orderBy("pos")
-    fresh = (F.col("pos") > F.lag("pos").over(by_doc) + min_lines).cast("int")
-    runs = starts.withColumn("run", F.sum(F.coalesce(fresh, F.lit(1))).over(by_doc))
-    return runs.groupBy("doc_id", "mark", "run").agg(F.min("pos").alias("first_line"), (F.max("pos") - F.min("pos") + min_lines).alias("n_lines")).drop("run")
+    late = late.groupBy(*PLACE).agg(F.max("top").alias("top")).select(*PLACE, F.col("top.depth").alias("length"), F.col("top.first.doc_id").alias("o_id"), F.col("top.first.mark").alias("o_mark"), F.col("top.first.pos").alias("o_pos"))
+    before = F.first(F.struct(F.col("o_id"), F.col("o_mark"), (F.col("o_pos") + 1).alias("o_pos"))).over(by_doc.rangeBetween(-1, -1))
+    late = late.withColumn("before", before)
+    runs = materialise(late.where(~F.col("before").eqNullSafe(F.struct("o_id", "o_mark", "o_pos"))).drop("before"), "run-starts")
+    for k, (depth, level) in enumerate(reversed(levels)):
+        own, origin = (level.select(*(F.col(c).alias(f"{side}_{c}") for c in (*PLACE, "rank"))) for side in ("x", "y"))
+        at = lambda side, i, m, p: F.col(i).eqNullSafe(F.col(f"{side}_doc_id")) & (F.col(m) == F.col(f"{side}_mark")) & (F.col(p) + F.col("length") == F.col(f"{side}_pos"))
+        both = runs.join(own, at("x", "doc_id", "mark", "pos"), "left").join(origin, at("y", "o_id", "o_mark", "o_pos"), "left")
+        length = F.col("length") + F.when(F.col("x_rank") == F.col("y_rank"), depth).otherwise(0)
+        runs = both.select(*PLACE, length.alias("length"), "o_id", "o_mark", "o_pos")
+        if (k + 1) % CUT_EVERY == 0:
+            runs = materialise(runs, "run-lengths")
+    reached = F.max(F.col("pos") + F.col("length")).over(by_doc.rowsBetween(Window.unboundedPreceding, -1))
+    return runs.withColumn("reached", reached).where("reached is null or pos + length > reached").selectExpr(*RUN)
 
 
-def kept_lines(lines: Column, starts: Column, alone: Column, min_lines: int) -> Column:
-    """The lines that neither a start covers nor stood alone; both may be null."""
-    covered = F.array_union(F.flatten(F.transform(starts, lambda s: F.sequence(s, s + (min_lines - 1)))), alone)
-    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), covered), lambda i: F.get(lines, i))
-    return F.when(starts.isNull(), lines).otherwise(kept)
+def repeated_runs(docs: DataFrame, min_lines: int = 2) -> DataFrame:
+    """Maximal runs of lines that stood earlier, with their origin: doc_id, mark, first_line, n_lines, origin_id,
+    origin_mark, origin_line. Runs may overlap; each is as long as it agrees with its origin. Null text is one empty
+    line, repeated rows count once, an empty table gives no rows."""
+    found = runs_of(suffix_levels(docs, min_lines), min_lines)
+    if found is None:
+        types = dict(docs.dtypes)["doc_id"]
+        return docs.sparkSession.createDataFrame([], f"doc_id {types}, mark long, first_line int, n_lines int, origin_id {types}, origin_mark long, origin_line int")
+    return found
 
 
 def later_texts(docs: DataFrame) -> DataFrame:
     """doc_id and mark of documents whose whole text an earlier doc_id has; ids and hashes travel, texts don't."""
     keyed = docs.select("doc_id", row_mark().alias("mark"), F.xxhash64(whole_text(), F.lit(1)).alias("k2"))
     place = F.struct("doc_id")
-    shared = keyed.groupBy("mark", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first != last").drop("last")
-    return keyed.join(shared, ["mark", "k2"]).where(F.struct("doc_id") != F.col("first")).select("doc_id", "mark").distinct()
+    shared = keyed.groupBy("mark", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("n")).where("first != last").drop("last")
+    shared = materialise(shared, "shared-texts")
+    return spread_join(keyed, shared, ["mark", "k2"], ("doc_id",)).where(F.struct("doc_id") != F.col("first")).select("doc_id", "mark").distinct()
+
+
+def kept_lines(lines: Column, gone: Column) -> Column:
+    return F.transform(F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), gone), lambda i: F.get(lines, i))
 
 
 def dedup_lines(docs: DataFrame, min_lines: int = 2, single: bool = False, copies: bool = False) -> DataFrame:
-    """docs with later copies of repeated line runs taken out of text; adds n_lines and n_removed.
+    """docs with later copies of repeated line runs taken out of text; adds n_lines, n_removed, n_runs and longest_run.
 
     Lines are split at newlines; a run is min_lines or more lines that stood, equal line by line, at a smaller
-    (doc_id, then text mark, then line). With `single`, one line with text (anything but white space) is a run too, and
-    blank lines go only within longer runs. Runs are judged on the input. Null text has one empty line. Repeated rows are
-    one document. With `copies`, documents that lose lines and whose whole text an earlier doc_id has are left out. Other
-    columns pass through; columns named mark, starts, alone, n_lines or n_removed are replaced."""
-    base = docs.drop("mark", "starts", "alone", "n_lines", "n_removed").withColumn("mark", row_mark())
-    later = later_copies(docs.select("doc_id", "text"), min_lines, single)
-    if copies:
-        whole = later_texts(docs)
-        later = later.join(whole.withColumn("copy", F.lit(True)), same_row(later, whole, "doc_id", "mark"), "left").select(*[later[c] for c in later.columns], "copy")
-    joined = base.join(later, same_row(base, later, "doc_id", "mark"), "left").select(*[base[c] for c in base.columns], *[later[c] for c in later.columns if c not in ("doc_id", "mark")])
-    if copies:
-        joined = joined.where("copy is null").drop("copy")
-    lines = F.split(whole_text(), NEWLINE, -1)
-    out = joined.withColumn("lines", lines).withColumn("kept", kept_lines(F.col("lines"), F.col("starts"), F.col("alone"), min_lines))
+    (doc_id, then text mark, then line). n_runs counts the maximal runs of `repeated_runs`, longest_run is the lines of
+    the longest. With `single`, one line with text (anything but white space) is deleted too where it stood earlier, and
+    blank lines go only within longer runs. Runs are judged on the input. Null text has one empty line and stays null
+    unless that goes. Repeated rows are one document. With `copies`, documents that lose lines and whose whole text an
+    earlier doc_id has are left out. Columns of the four names are replaced, all others pass through; an empty table
+    gives no rows."""
+    added = ("n_lines", "n_removed", "n_runs", "longest_run")
+    base = docs.drop(*added).withColumn("_mark", row_mark())
+    keep = [c for c in base.columns if c != "_mark"]
+    levels = suffix_levels(docs.select("doc_id", "text"), min_lines)
+    runs = runs_of(levels, min_lines)
+    none = F.array().cast("array<int>")
+    spans = []
+    if runs is not None:
+        spans.append(runs.select("doc_id", "mark", F.col("first_line").alias("a"), F.col("n_lines").alias("n"), F.lit(True).alias("run")))
+    if single and levels:
+        spans.append(later(levels[0][1]).where("worded").select("doc_id", "mark", F.col("pos").alias("a"), F.lit(1).alias("n"), F.lit(False).alias("run")))
+    if spans:
+        found = spans[0] if len(spans) == 1 else spans[0].unionByName(spans[1])
+        own = F.struct("a", "n")
+        found = found.groupBy(F.col("doc_id").alias("_id"), F.col("mark").alias("_found")).agg(
+            F.collect_set(own).alias("_spans"), F.count_if("run").alias("_runs"), F.coalesce(F.max(F.when(F.col("run"), F.col("n"))), F.lit(0)).alias("_longest")
+        )
+        if copies:
+            whole = later_texts(docs).select(F.col("doc_id").alias("_copy_id"), F.col("mark").alias("_copy_mark"), F.lit(True).alias("_copy"))
+            found = found.join(whole, found["_id"].eqNullSafe(whole["_copy_id"]) & (found["_found"] == whole["_copy_mark"]), "left").drop("_copy_id", "_copy_mark")
+        base = base.join(found, base["doc_id"].eqNullSafe(found["_id"]) & (base["_mark"] == found["_found"]), "left")
+        base = base.where("_copy is null") if copies else base
+    else:
+        base = base.withColumn("_spans", F.lit(None).cast("array<struct<a:int,n:int>>")).withColumn("_runs", F.lit(0)).withColumn("_longest", F.lit(0))
+    gone = F.array_distinct(F.flatten(F.transform("_spans", lambda s: F.sequence(s["a"], s["a"] + s["n"] - 1))))
+    out = base.withColumn("_lines", F.split(whole_text(), NEWLINE, -1)).withColumn("_gone", F.coalesce(gone, none))
+    text = F.when(F.col("_spans").isNull(), F.col("text")).otherwise(F.array_join(kept_lines(F.col("_lines"), F.col("_gone")), NEWLINE))
     return out.select(
-        *[F.when(F.col("starts").isNull(), F.col("text")).otherwise(F.array_join("kept", NEWLINE)).alias("text") if c == "text" else F.col(c) for c in base.columns if c != "mark"],
-        F.size("lines").cast("long").alias("n_lines"),
-        (F.size("lines") - F.size("kept")).cast("long").alias("n_removed"),
+        *[text.alias("text") if c == "text" else F.col(c) for c in keep],
+        F.size("_lines").cast("long").alias("n_lines"),
+        F.size("_gone").cast("long").alias("n_removed"),
+        F.coalesce("_runs", F.lit(0)).cast("long").alias("n_runs"),
+        F.coalesce("_longest", F.lit(0)).cast("long").alias("longest_run"),
     )

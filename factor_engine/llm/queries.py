@@ -17,7 +17,7 @@ LICENSE_THRESHOLD = 0.8
 
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = substring.dedup_substrings(documents_of(spark, sf_dir, "doc_id", "text"), digest=True)
-    return out.withColumnRenamed("kept", "kept_sha256")
+    return out.select("doc_id", "n_words", "n_removed", F.col("kept").alias("kept_sha256"))
 
 
 OP1_SQL = r"""
@@ -57,23 +57,45 @@ def op3_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Runs of two or more lines stay where they stand first."""
     out = line_dedup.dedup_lines(documents_of(spark, sf_dir, "doc_id", "text"), LINE_RUN)
-    return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
+    return out.select("doc_id", "n_lines", "n_removed", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"), "n_runs", "longest_run")
 
 
 OP4_SQL = """
-WITH lines AS (
-  SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS pos
-  FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS parts FROM documents)
+WITH texts AS (
+  SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS parts FROM documents
+), lines AS (
+  SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS pos FROM texts
 ), pairs AS (
   SELECT doc_id, pos, line, lead(line) OVER (PARTITION BY doc_id ORDER BY pos) AS follower FROM lines
 ), marked AS (
   SELECT *, follower IS NOT NULL AND row_number() OVER (PARTITION BY line, follower ORDER BY doc_id, pos) > 1 AS late FROM pairs
 ), judged AS (
   SELECT *, late OR coalesce(lag(late) OVER (PARTITION BY doc_id ORDER BY pos), false) AS gone FROM marked
+), removed AS (
+  SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (gone)::BIGINT AS n_removed,
+         sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS kept_sha256
+  FROM judged GROUP BY doc_id
+), keyed AS (
+  SELECT doc_id, pos, depth, md5(array_to_string(parts[pos + 1 : pos + depth], chr(10))) AS key
+  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) - 1 AS pos, unnest(parts) AS line FROM texts), (SELECT 2 ** i AS depth FROM generate_series(1, 24) g(i))
+  WHERE pos + depth <= len(parts)
+), ranked AS (
+  SELECT *, first_value(doc_id) OVER w AS o_id, first_value(pos) OVER w AS o_pos FROM keyed WINDOW w AS (PARTITION BY depth, key ORDER BY doc_id, pos)
+), deepest AS (
+  SELECT doc_id, pos, arg_max(o_id, depth) AS o_id, arg_max(o_pos, depth) AS o_pos FROM ranked WHERE (doc_id, pos) != (o_id, o_pos) GROUP BY doc_id, pos
+), starts AS (
+  SELECT d.* FROM deepest d LEFT JOIN deepest b ON b.doc_id = d.doc_id AND b.pos = d.pos - 1 AND b.o_id = d.o_id AND b.o_pos = d.o_pos - 1 WHERE b.doc_id IS NULL
+), compared AS (
+  SELECT s.doc_id, s.pos, o.parts[o_pos + 1 :] AS theirs, t.parts[pos + 1 :] AS ours FROM starts s JOIN texts t ON t.doc_id = s.doc_id JOIN texts o ON o.doc_id = s.o_id
+), measured AS (
+  SELECT doc_id, pos, coalesce(min(k) FILTER (theirs[k] IS DISTINCT FROM ours[k]) - 1, max(k)) AS length
+  FROM (SELECT *, unnest(range(1, 1 + least(len(theirs), len(ours)))) AS k FROM compared) GROUP BY doc_id, pos
+), maximal AS (
+  SELECT *, max(pos + length) OVER (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS reached FROM measured
+), runs AS (
+  SELECT doc_id, count(*) AS n_runs, max(length) AS longest_run FROM maximal WHERE reached IS NULL OR pos + length > reached GROUP BY doc_id
 )
-SELECT doc_id, count(*)::BIGINT AS n_lines, count(*) FILTER (gone)::BIGINT AS n_removed,
-       sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (NOT gone), '')) AS kept_sha256
-FROM judged GROUP BY doc_id
+SELECT removed.*, coalesce(n_runs, 0)::BIGINT AS n_runs, coalesce(longest_run, 0)::BIGINT AS longest_run FROM removed LEFT JOIN runs USING (doc_id)
 """
 
 

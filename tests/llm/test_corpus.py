@@ -3,12 +3,13 @@
 import collections
 import hashlib
 import re
+import zlib
 
 import numpy as np
 import pyarrow as pa
 import pytest
 
-from factor_engine.llm import bpe, decontaminate, licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity
+from factor_engine.llm import bpe, decontaminate, licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity, training
 from factor_engine.llm.tokens import words
 
 WORD = re.compile(r"[^\x20\x09-\x0d]+")
@@ -49,12 +50,41 @@ def test_substring_dedup(docs, empty):
             if first[tuple(w[k : k + 50])] < (-1 if i is None else i):
                 gone.update(range(k, k + 50))
         want[(i, len(w), len(gone), " ".join(x for k, x in enumerate(w) if k not in gone))] += 1
-    for rows in (50_000, 0):  # 0: every group takes long prefixes
-        got = collections.Counter(tuple(r) for r in substring.dedup_substrings(docs, group_rows=rows).collect())
-        assert got == want
+    for rows in (50_000, 3, 0):  # 0: every group takes whole windows as prefixes
+        found = substring.dedup_substrings(docs, group_rows=rows).collect()
+        assert collections.Counter(tuple(r)[:4] for r in found) == want
+        assert all(sum(p["to"] - p["from"] for p in r["passages"]) == r["n_removed"] for r in found)
+    assert [tuple(p) for r in found if r["doc_id"] == 2 for p in r["passages"]] == [(1, 131)]
     assert substring.dedup_substrings(empty).count() == 0
 
 
+def test_substrings_around_one_anchor(spark):
+    """Passages that share their middle but not what stands around it, so that one prefix has many contexts."""
+    rng = np.random.default_rng(1)
+    core = [f"c{k}" for k in range(12)]
+    sides = [[f"{s}{j}-{k}" for k in range(45)] for j in range(4) for s in "lr"]
+    texts = []
+    for i in range(60):
+        left, right = sides[2 * int(rng.integers(0, 4))], sides[2 * int(rng.integers(0, 4)) + 1]
+        a, b = int(rng.integers(0, 45)), int(rng.integers(1, 46))
+        texts.append((i, " ".join([f"own{i}", *left[a:], *core, *right[:b], f"end{i}"])))
+    first = {}
+    split = {i: WORD.findall(t) for i, t in texts}
+    for i, w in split.items():
+        for k in range(len(w) - 49):
+            first.setdefault(tuple(w[k : k + 50]), i)
+    want = {}
+    for i, w in split.items():
+        gone = set()
+        for k in range(len(w) - 49):
+            if first[tuple(w[k : k + 50])] < i:
+                gone.update(range(k, k + 50))
+        want[i] = " ".join(x for k, x in enumerate(w) if k not in gone)
+    df = spark.createDataFrame(texts, "doc_id long, text string")
+    for rows in (50_000, 20, 5, 0):
+        assert {r["doc_id"]: r["kept"] for r in substring.dedup_substrings(df, group_rows=rows).collect()} == want
+
+
 def test_sharding(docs, empty):
     rows = sharding.shard_documents(docs, 4).collect()
     assert len(rows) == len(TEXTS) and all(0 <= r["shard"] < 4 for r in rows)
@@ -62,9 +92,24 @@ def test_sharding(docs, empty):
         slots = sorted(r["slot"] for r in rows if r["shard"] == s)
         assert slots == list(range(len(slots)))
     assert sharding.shard_documents(empty, 4).count() == 0
-    fine = sharding.shard_documents(docs, 2, piece_rows=2).collect()
-    for s in range(2):
-        assert sorted(r["slot"] for r in fine if r["shard"] == s) == list(range(sum(r["shard"] == s for r in fine)))
+    want = collections.Counter((i, len((t or "").encode()) + 16, zlib.crc32((t or "").encode())) for i, t in TEXTS)
+    assert collections.Counter((r["doc_id"], r["size"], r["text_crc32"]) for r in rows) == want
+
+
+def test_shards_of_the_documents(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    texts = {r["doc_id"]: (r["text"] or "").encode() for r in docs.select("doc_id", "text").collect()}
+    rows = sharding.shard_documents(docs.select("doc_id", "text").repartition(7), 40).collect()
+    assert {(r["doc_id"], r["size"], r["text_crc32"]) for r in rows} == {(i, len(t) + 16, zlib.crc32(t)) for i, t in texts.items()} and len(rows) == len(texts)
+    held, slots = collections.Counter(), collections.defaultdict(list)
+    for r in rows:
+        held[r["shard"]] += r["size"]
+        slots[r["shard"]].append(r["slot"])
+    share, longest = sum(held.values()) / 40, max(r["size"] for r in rows)
+    assert set(held) == set(range(40)) and all(abs(x - share) <= longest + 0.01 * share for x in held.values())
+    assert all(sorted(x) == list(range(len(x))) for x in slots.values())
+    again = {(r["doc_id"], r["shard"], r["slot"]) for r in sharding.shard_documents(docs.select("doc_id", "text"), 40).collect()}
+    assert again == {(r["doc_id"], r["shard"], r["slot"]) for r in rows}
 
 
 def test_splitters_meet_the_tolerance(spark):
@@ -90,14 +135,57 @@ def test_line_dedup(docs, empty, run):
             seen.add(key)
         want[i, t] = "\n".join(x for k, x in enumerate(lines) if k not in gone)
     got = line_dedup.dedup_lines(docs, run)
-    assert set(got.columns) == {"doc_id", "text", "leaked_items", "n_lines", "n_removed"}
+    assert set(got.columns) == {*docs.columns, "n_lines", "n_removed", "n_runs", "longest_run"}
     assert collections.Counter((r["doc_id"], r["text"] or "") for r in got.collect()) == collections.Counter((i, want[i, t or ""]) for i, t in TEXTS)
     assert line_dedup.dedup_lines(empty, run).count() == 0
 
 
-def test_repeated_runs(docs):
-    runs = {(r["doc_id"], r["first_line"], r["n_lines"]) for r in line_dedup.repeated_runs(docs, 2).collect()}
-    assert (7, 1, 3) in runs and (8, 0, 2) in runs
+def test_repeated_runs(docs, empty):
+    runs = {(r["doc_id"], r["first_line"], r["n_lines"], r["origin_id"], r["origin_line"]) for r in line_dedup.repeated_runs(docs, 2).collect()}
+    assert runs == {(7, 1, 3, 6, 0), (8, 0, 2, 6, 0)}
+    assert line_dedup.repeated_runs(empty, 2).count() == 0
+
+
+@pytest.mark.parametrize("least", [2, 3])
+def test_runs_are_as_long_as_they_agree(spark, least):
+    rng = np.random.default_rng(3)
+    texts, pool = [], [f"l{k}" for k in range(6)]
+    for i in range(40):
+        lines = [str(x) for x in rng.choice(pool, 12)] if i % 2 else [f"u{i}-{k}" for k in range(30)]
+        if i > 4 and i % 2 == 0:
+            a, n = int(rng.integers(0, 20)), int(rng.integers(2, 11))
+            source = texts[int(rng.integers(0, i))][1].split("\n")
+            lines[a : a + n] = source[a : a + n]
+        texts.append((i, "\n".join(lines)))
+    split = {i: t.split("\n") for i, t in texts}
+    got = line_dedup.repeated_runs(spark.createDataFrame(texts, "doc_id long, text string"), least).collect()
+    covered = collections.defaultdict(set)
+    for r in got:
+        own, origin = split[r["doc_id"]][r["first_line"] :], split[r["origin_id"]][r["origin_line"] :]
+        n = 0
+        while n < min(len(own), len(origin)) and own[n] == origin[n]:
+            n += 1
+        assert n == r["n_lines"] >= least and (r["origin_id"], r["origin_line"]) < (r["doc_id"], r["first_line"])
+        covered[r["doc_id"]].update(range(r["first_line"], r["first_line"] + n))
+    seen, want = set(), collections.defaultdict(set)
+    for i, lines in split.items():
+        for k in range(len(lines) - least + 1):
+            key = tuple(lines[k : k + least])
+            if key in seen:
+                want[i].update(range(k, k + least))
+            seen.add(key)
+    assert covered == want
+
+
+def test_hot_lines_are_spread(spark, monkeypatch):
+    from factor_engine.llm import base
+
+    monkeypatch.setattr(base, "HOT_ROWS", 10)
+    rows = [(i, "hot\nhot\nx" + "\nhot" * (i % 5)) for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    hot = {tuple(r) for r in line_dedup.dedup_lines(df).collect()}
+    monkeypatch.setattr(base, "HOT_ROWS", 10_000)
+    assert hot == {tuple(r) for r in line_dedup.dedup_lines(df).collect()}
 
 
 def test_single_lines(spark):
@@ -242,6 +330,22 @@ def test_decontamination(spark, docs, empty):
     assert decontaminate.mark_documents(empty, bench).count() == 0
 
 
+def test_slot_consistency(spark):
+    item = "A shop sells 12 red apples and 7 green pears and 3 yellow plums to the man at the door"
+    bench = spark.createDataFrame([(1, item)], "item_id long, text string")
+    fill = lambda *x: item.replace("12", x[0]).replace("7", x[1]).replace("3", x[2])
+    rows = [(1, fill("45", "9", "8")), (2, fill("5", "5", "5")), (3, item), (4, "x " + fill("8", "12", "7") + " y")]
+    texts = spark.createDataFrame(rows, "doc_id long, text string")
+    full = {r["doc_id"]: r["conflicts"] for r in decontaminate.leaks(texts, bench).where("offset in (0, 1) and covered > 12").collect()}
+    assert full[1] == 0 and full[3] == 0 and full[4] == 0 and full[2] > decontaminate.CONFLICTS
+    assert {r["doc_id"] for r in decontaminate.contaminated(texts, bench).collect()} == {1, 3, 4}
+    twice = "one 4 two 4 three 4 four five six seven eight nine"
+    bench = spark.createDataFrame([(1, twice)], "item_id long, text string")
+    rows = [(1, twice.replace("4", "6")), (2, "one 4 two 5 three 6 four five six seven eight nine")]
+    found = decontaminate.contaminated(spark.createDataFrame(rows, "doc_id long, text string"), bench)
+    assert {r["doc_id"] for r in found.collect()} == {1}
+
+
 @pytest.mark.parametrize("most", [0, 1000])
 def test_short_and_placeholder_items(spark, most):
     items = [(1, "What is 7 times 8?"), (2, "Rome Paris Oslo Bern Riga Kyiv Bonn Lima Cork"), (3, None), (4, " ?"), (5, "3 4 5 6 7 8 9 10 11 12")]
@@ -297,6 +401,44 @@ def test_bpe_equals_the_library(spark, docs, empty):
     assert bpe.round_trip(empty, path).count() == 0
 
 
+CLASHES = "kept lines head mark blocks starts alone _row heads own_mark items covered size shard slot low words tree codes place span spans score label rank k1 k2 n_lines_".split()
+
+
+def test_user_columns_pass_through(spark):
+    """Names that operators use inside, a text of two megabytes, repeated ids with other texts, nulls."""
+    import corpus_pipeline
+
+    texts = [(1, "a\nb\nc"), (1, "other text\nof one id"), (2, "x\na\nb"), (None, None), (3, ""), (4, "word " * 400_000), (5, "a\nb\nc")]
+    rows = [(i, t, len(t or ""), *(f"{c} of {k}" for c in CLASHES)) for k, (i, t) in enumerate(texts)]
+    df = spark.createDataFrame(rows, ["doc_id", "text", "n_chars", *CLASHES]).coalesce(2)
+    bench = spark.createDataFrame([(1, "no such item in any of these texts at all here")], "item_id long, text string")
+    whole = {tuple(r[c] for c in CLASHES): r["doc_id"] for r in df.collect()}
+    lines = line_dedup.dedup_lines(df, 2)
+    kept = near_dedup.keep_one(df, near_dedup.near_duplicates(df.select("doc_id", "text")))
+    marked = decontaminate.mark_documents(df, bench)
+    stage = corpus_pipeline.drop_repeated_lines(spark, df, "")
+    for got, many in ((lines, 7), (kept, 5), (marked, 7), (stage, 6)):
+        assert set(df.columns) <= set(got.columns)
+        found = got.collect()
+        assert len(found) == many and all(whole[tuple(r[c] for c in CLASHES)] == r["doc_id"] for r in found)
+    assert near_dedup.keep_one(df, near_dedup.near_duplicates(df.select("doc_id", "text"))).columns == df.columns
+
+
+def test_one_of_several_rows_is_always_the_same(spark):
+    rows = [(1, "same text", f"c{k}") for k in range(20)] + [(2, f"text {k}", "d") for k in range(20)]
+    marks = spark.createDataFrame([(1, 1, 1), (2, 0, 0)], "doc_id long, quality int, toxic int")
+    seen = set()
+    for parts in (1, 3, 5):
+        df = spark.createDataFrame(rows, "doc_id long, text string, extra string").repartition(parts)
+        kept = near_dedup.keep_one(df, near_dedup.near_duplicates(df.select("doc_id", "text"))).where("doc_id = 1").collect()
+        sample = training.labelled_sample(df, marks, "quality", 4, 9, 10).collect()
+        assert len(kept) == 1 and len(sample) == 2
+        seen.add((kept[0]["extra"], tuple(sorted((r["label"], r["text"]) for r in sample))))
+    assert len(seen) == 1
+    assert training.labelled_sample(df, marks, "quality", 4, 9, 10, most_bytes=640).count() == 2
+    assert training.labelled_sample(df, marks, "quality", 4, 9, 10, most_bytes=64).count() == 0
+
+
 def test_word_spans():
     texts = ["a  b c\n", None, "", "x\x0by", "z" * 9000]
     w = words(pa.array(texts))
