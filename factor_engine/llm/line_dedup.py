@@ -3,8 +3,8 @@
 A suffix starts at a line. Its rank at depth k orders suffixes by their first k lines; suffixes of one rank are an
 interval of the suffix array whose longest common prefix is at least k lines. Depths double until every interval is a
 single suffix, so the deepest interval of a suffix holds its longest repeats. The first suffix of an interval is its
-origin; how far a later one agrees with it is found by going down the depths again. What agrees is a repeated run: the
-first copy stays, the lines of every later one are deleted.
+origin; a later one agrees with it for that depth and less than four times as far, which a comparison of line ids settles.
+What agrees is a repeated run: the first copy stays, the lines of every later one are deleted.
 """
 
 from __future__ import annotations
@@ -12,11 +12,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .base import chosen, materialise, row_mark, sorted_pieces, spread_join, whole_text
+from .base import materialise, row_mark, spread_join, whole_text
 
 NEWLINE = "\n"
 PLACE = ("doc_id", "mark", "pos")
-CUT_EVERY = 4
 
 
 def line_suffixes(docs: DataFrame) -> DataFrame:
@@ -26,46 +25,41 @@ def line_suffixes(docs: DataFrame) -> DataFrame:
     return rows.select(*PLACE, F.xxhash64("line").alias("k1"), F.xxhash64("line", F.lit(1)).alias("k2"), F.rlike("line", F.lit(r"\S")).alias("worded"))
 
 
-def rank_keys(suffixes: DataFrame, label: str) -> tuple[DataFrame, tuple[int, int]] | None:
-    """Dense ranks of the keys (k1, k2) that at least two suffixes have: k1, k2, rank, the first suffix, and n suffixes.
-    With it the sum and the largest of n.
+def rank_keys(suffixes: DataFrame, keys: list[str], label: str) -> tuple[DataFrame, tuple[int, int]] | None:
+    """Ranks of the keys that at least two suffixes have, in their order: keys, rank, the first suffix, and n suffixes.
+    With it the sum and the largest of n. None if all suffixes differ.
 
-    None if all suffixes differ. Counts combine on the map side, so a key that a third of all lines share is one row per
+    Ranges of keys are sorted, and a rank is the range's number and the place in it; they are written at once, so a lost
+    task can't number them anew. Counts combine on the map side: a key that a third of all lines share is one row per
     task here."""
     place = F.struct(*PLACE)
-    shared = suffixes.groupBy("k1", "k2").agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("n")).where("first != last").drop("last")
-    pieces = sorted_pieces(shared, F.col("k1"), F.col("k2"), label=f"ranks-{label}")
-    counted = pieces.groupBy("piece").agg(F.count("*").alias("keys"), F.sum("n").alias("total"), F.max("n").alias("most")).collect()
-    sizes = {r["piece"]: r["keys"] for r in counted}
-    if not sizes:
-        return None
-    starts, at = [], 0
-    for p in range(max(sizes) + 1):
-        starts.append(at)
-        at += sizes.get(p, 0)
-    order = Window.partitionBy("piece").orderBy("k1", "k2")
-    rank = chosen(starts, F.col("piece"), "long") + F.row_number().over(order)
-    return pieces.select("k1", "k2", rank.alias("rank"), "first", "n"), (sum(r["total"] for r in counted), max(r["most"] for r in counted))
+    shared = suffixes.groupBy(*keys).agg(F.min(place).alias("first"), F.max(place).alias("last"), F.count("*").alias("n")).where("first != last").drop("last")
+    ranked = materialise(shared.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("rank", F.monotonically_increasing_id()), f"ranks-{label}")
+    total, most = ranked.agg(F.sum("n"), F.max("n")).first()
+    return (ranked, (total, most)) if total else None
 
 
 def suffix_levels(docs: DataFrame, min_lines: int) -> list[tuple[int, DataFrame]]:
-    """The suffix array's intervals at depths 1, 2, 4, ... min_lines, 2 min_lines, 4 min_lines, ... until none is shared.
+    """The suffix array's intervals at depths 1, 2, ... min_lines, 4 min_lines, 16 min_lines, ... until none is shared:
+    from min_lines on, each round doubles twice, as its sort compares four ranks in a row.
 
     Per depth the suffixes whose first lines stand elsewhere too: place, rank, the interval's first place, and whether
     the line has text. Ranks follow the order of line ids. A suffix that is alone at some depth, or ends before it, is
     alone at all greater ones and drops out, so later rounds move only repeated material."""
-    levels, depth, suffixes = [], 1, line_suffixes(docs)
+    levels, depth, suffixes, keys = [], 1, line_suffixes(docs), ["k1", "k2"]
+    by_doc = Window.partitionBy("doc_id", "mark").orderBy("pos")
     while True:
-        found = rank_keys(suffixes, f"depth-{depth}")
+        found = rank_keys(suffixes, keys, f"depth-{depth}")
         if found is None:
             return levels
-        named = spread_join(suffixes, found[0], ["k1", "k2"], PLACE, counted=found[1])
-        level = materialise(named.select(*PLACE, "rank", "first", "worded").distinct(), f"suffixes-{depth}")
+        named = spread_join(suffixes, found[0], keys, PLACE, counted=found[1]).select(*PLACE, "rank", "first", "worded")
+        level = materialise(named.distinct() if depth == 1 else named, f"suffixes-{depth}")  # repeated rows
         levels.append((depth, level))
-        step = depth if depth >= min_lines else min(depth, min_lines - depth)
-        ahead = Window.partitionBy("doc_id", "mark").orderBy("pos").rangeBetween(step, step)
-        suffixes = level.select(*PLACE, F.col("rank").alias("k1"), F.max("rank").over(ahead).alias("k2"), "worded").where("k2 is not null")
-        depth += step
+        steps = [depth, 2 * depth, 3 * depth] if depth >= min_lines else [min(depth, min_lines - depth)]
+        keys = [f"k{k}" for k in range(1, len(steps) + 2)]
+        ahead = [F.max("rank").over(by_doc.rangeBetween(step, step)).alias(key) for step, key in zip(steps, keys[1:], strict=True)]
+        suffixes = level.select(*PLACE, F.col("rank").alias("k1"), *ahead, "worded").na.drop(subset=keys)
+        depth += steps[-1]
 
 
 def later(level: DataFrame) -> DataFrame:
@@ -91,14 +85,14 @@ def runs_of(levels: list[tuple[int, DataFrame]], min_lines: int) -> DataFrame |
     before = F.first(F.struct(F.col("o_id"), F.col("o_mark"), (F.col("o_pos") + 1).alias("o_pos"))).over(by_doc.rangeBetween(-1, -1))
     late = late.withColumn("before", before)
     runs = materialise(late.where(~F.col("before").eqNullSafe(F.struct("o_id", "o_mark", "o_pos"))).drop("before"), "run-starts")
-    for k, (depth, level) in enumerate(reversed(levels)):
-        own, origin = (level.select(*(F.col(c).alias(f"{side}_{c}") for c in (*PLACE, "rank"))) for side in ("x", "y"))
-        at = lambda side, i, m, p: F.col(i).eqNullSafe(F.col(f"{side}_doc_id")) & (F.col(m) == F.col(f"{side}_mark")) & (F.col(p) + F.col("length") == F.col(f"{side}_pos"))
-        both = runs.join(own, at("x", "doc_id", "mark", "pos"), "left").join(origin, at("y", "o_id", "o_mark", "o_pos"), "left")
-        length = F.col("length") + F.when(F.col("x_rank") == F.col("y_rank"), depth).otherwise(0)
-        runs = both.select(*PLACE, length.alias("length"), "o_id", "o_mark", "o_pos")
-        if (k + 1) % CUT_EVERY == 0:
-            runs = materialise(runs, "run-lengths")
+    # A run agrees for its depth and for less than four times that: the lines in between are compared one by one.
+    line = levels[0][1]
+    own, origin = (line.select(*(F.col(c).alias(f"{side}_{c}") for c in (*PLACE, "rank"))) for side in ("x", "y"))
+    steps = runs.withColumn("t", F.explode(F.sequence(F.col("length"), 4 * F.col("length") - 1)))
+    at = lambda side, i, m, p: F.col(i).eqNullSafe(F.col(f"{side}_doc_id")) & (F.col(m) == F.col(f"{side}_mark")) & (F.col(p) + F.col("t") == F.col(f"{side}_pos"))
+    both = steps.join(own, at("x", "doc_id", "mark", "pos"), "left").join(origin, at("y", "o_id", "o_mark", "o_pos"), "left")
+    parted = F.min(F.when(~F.coalesce(F.col("x_rank") == F.col("y_rank"), F.lit(False)), F.col("t")))
+    runs = both.groupBy(*PLACE, "o_id", "o_mark", "o_pos").agg(parted.alias("length"))
     reached = F.max(F.col("pos") + F.col("length")).over(by_doc.rowsBetween(Window.unboundedPreceding, -1))
     return runs.withColumn("reached", reached).where("reached is null or pos + length > reached").selectExpr(*RUN)
 

@@ -77,7 +77,7 @@ WITH texts AS (
   FROM judged GROUP BY doc_id
 ), keyed AS (
   SELECT doc_id, pos, depth, md5(array_to_string(parts[pos + 1 : pos + depth], chr(10))) AS key
-  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) - 1 AS pos, unnest(parts) AS line FROM texts), (SELECT 2 ** i AS depth FROM generate_series(1, 24) g(i))
+  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) - 1 AS pos, unnest(parts) AS line FROM texts), (SELECT 2 * 4 ** i AS depth FROM generate_series(0, 12) g(i))
   WHERE pos + depth <= len(parts)
 ), ranked AS (
   SELECT *, first_value(doc_id) OVER w AS o_id, first_value(pos) OVER w AS o_pos FROM keyed WINDOW w AS (PARTITION BY depth, key ORDER BY doc_id, pos)
