@@ -1,10 +1,11 @@
 """License scan: exact set-similarity join of text blocks with license templates.
 
-A block is a line of the text; both sides are sets of words. A block meets a template T when it holds at least
-ceil(threshold x |T|) of T's words (containment). Words are ordered by their frequency over all documents, rarest
-first, and three exact filters leave few pairs to verify: a block must hold one of T's first |T| - need + 1 words
-(prefix), at least `need` template words at all (length), and enough words at or after its first match (position).
-The templates are constants of this module, so the side kept in the expressions has a fixed size.
+A block is a run of BLOCK_LINES lines in a row (all of a shorter text), as notices are wrapped over lines; both sides are
+sets of words. A block meets a template T when it holds at least ceil(threshold x |T|) of T's words (containment). Words
+are ordered by their frequency over all documents, rarest first. The first |T| - need + 1 words of each template are its
+postings: a block without one of them can't meet it (prefix). Words of lines are joined with the postings; of the
+candidates those go on whose lines hold `need` template words at all (length) and enough words at or after the first one
+that matches (position); they are then counted.
 """
 
 from __future__ import annotations
@@ -14,10 +15,11 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .base import whole_text
+from .base import row_mark, same_row, whole_text
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+BLOCK_LINES = 4
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 # Base phrases and their labels.
@@ -62,21 +64,6 @@ def word_frequencies(docs: DataFrame, vocabulary: list[str]) -> dict[str, int]:
     return {r["word"]: r["count"] for r in hits.groupBy("word").count().collect()}
 
 
-def block_containment(words: Column, template: list[str], need: int) -> Column:
-    """Share of the template in one block, given the block's template words; 0 below `need`. template: rarest word first."""
-    size = len(template)
-    prefix = F.array(*[F.lit(w) for w in template[: size - need + 1]])
-    ordered = F.array(*[F.lit(w) for w in template])
-    common = F.array_intersect(ordered, words)
-    first = F.array_position(ordered, F.get(common, F.lit(0)))
-    fits = F.arrays_overlap(words, prefix) & (F.size(words) >= need) & (F.lit(size) - first + 1 >= need)
-    return F.when(fits & (F.size(common) >= need), F.size(common) / F.lit(float(size))).otherwise(F.lit(0.0))
-
-
-def best_containment(blocks: Column, template: list[str], need: int) -> Column:
-    return F.array_max(F.transform(blocks, lambda b: block_containment(b, template, need)))
-
-
 def phrase_starts(words: Column, parts: list[str]) -> Column:
     """Positions in words, from 0, at which all parts follow one another."""
 
@@ -89,49 +76,87 @@ def phrase_starts(words: Column, parts: list[str]) -> Column:
     return F.array_compact(F.transform(words, start))
 
 
-def scan_licenses(docs: DataFrame, threshold: float = 0.8) -> DataFrame:
-    """One row per document: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, best.
+def with_words(text: Column, words: list[str]) -> Column:
+    """Whether the text holds all the words as strings: a cheap test before a dear one."""
+    out = F.lit(True)
+    for w in words:
+        out = out & text.contains(w)
+    return out
 
-    Words are runs of 0-9, a-z and characters from U+0080 on after lower-casing A-Z. n_base counts all places of base
-    phrases; first_word and last_word are their smallest and largest start (else null). labels adds those of templates
-    that some block contains to `threshold` or more. score is 1 with a base phrase, else the best containment that
-    meets the threshold, else 0. Null or empty text: no words, no labels, score 0. Repeated rows each give a row."""
-    split = {label: template_words(text) for label, text in TEMPLATES.items()}
+
+def any_of(conditions: list[Column]) -> Column:
+    out = F.lit(False)
+    for c in conditions:
+        out = out | c
+    return out
+
+
+def template_matches(docs: DataFrame, templates: dict[str, str], threshold: float, block_lines: int) -> DataFrame:
+    """The join: doc_id, mark, label, containment (best block) of all documents with a block that meets a template.
+
+    The templates are an argument held on the driver; their words are the one side that is broadcast."""
+    split = {label: words for label, text in templates.items() if (words := template_words(text))}
     vocabulary = sorted({w for ws in split.values() for w in ws})
     seen = word_frequencies(docs, vocabulary)
     ranked = {label: sorted(ws, key=lambda w: (seen.get(w, 0), w)) for label, ws in split.items()}
-    needs = {label: math.ceil(threshold * len(ws) - 1e-9) for label, ws in ranked.items()}
-    out = docs.select("doc_id", lowered().alias("low"))
+    rows = []
+    for label, ws in ranked.items():
+        need = max(1, math.ceil(threshold * len(ws) - 1e-9))
+        rows += [(word, label, ws, need) for word in ws[: len(ws) - need + 1]]
+    postings = docs.sparkSession.createDataFrame(rows, "word string, label string, template array<string>, need int")
+    heads = sorted({r[0] for r in rows})
+    known = F.array(*[F.lit(w) for w in vocabulary]).cast("array<string>")
+    first = F.array(*[F.lit(w) for w in heads]).cast("array<string>")
+    low = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low")).where(any_of([F.col("low").contains(h) for h in heads]))
+    lines = low.select("doc_id", "mark", F.transform(F.split("low", "\n", -1), lambda line: F.array_intersect(F.split(line, GAP, -1), known)).alias("lines"))
+    # Each line with a word of some posting, and the lines that can share a block with it.
+    at = lines.select("doc_id", "mark", "lines", F.posexplode("lines").alias("at", "line")).where(F.arrays_overlap("line", first))
+    back = F.least(F.col("at"), F.lit(block_lines - 1))
+    at = at.select("doc_id", "mark", back.alias("back"), F.slice("lines", F.col("at") - back + 1, back + block_lines).alias("near"), F.explode(F.array_intersect("line", first)).alias("word"))
+    pairs = at.join(F.broadcast(postings), "word")
+    block = lambda s: F.flatten(F.slice("near", s + 1, F.lit(block_lines)))
+    common = F.array_intersect("template", F.flatten("near"))
+    place = F.array_position("template", F.get(common, F.lit(0)))
+    pairs = pairs.where((F.size(common) >= F.col("need")) & (F.size("template") - place + 1 >= F.col("need")))
+    held = F.array_max(F.transform(F.sequence(F.lit(0), F.col("back")), lambda s: F.size(F.array_intersect("template", block(s)))))
+    met = pairs.withColumn("held", held).where("held >= need").withColumn("containment", F.col("held") / F.size("template").cast("double"))
+    return met.groupBy("doc_id", "mark", "label").agg(F.max("containment").alias("containment"))
+
+
+def scan_licenses(docs: DataFrame, threshold: float = 0.8, templates: dict[str, str] | None = None, block_lines: int = BLOCK_LINES) -> DataFrame:
+    """One row per document: doc_id, n_words, n_base, first_word, last_word, base_labels, labels, score, best.
 
+    Words are runs of 0-9, a-z and characters from U+0080 on after lower-casing A-Z. n_base counts all places of base
+    phrases; first_word and last_word are their smallest and largest start (else null). labels adds those of templates
+    that some block contains to `threshold` or more; best maps them to their best containment. score is 1 with a base
+    phrase, else the best containment that meets the threshold, else 0. Null or empty text: no words, no labels, score 0.
+    Repeated rows each give a row; other columns are left out; an empty table gives no rows."""
+    out = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low"))
     # Base phrases. Only texts in which the words follow one another, with any gap, need word positions.
     loose = "|".join(GAP.join(p.split()) for p in BASE_PHRASES)
+    likely = any_of([with_words(F.col("low"), p.split()) for p in BASE_PHRASES]) & F.rlike("low", F.lit(loose))
     words = F.col("words")
     out = out.withColumn("n_words", F.regexp_count("low", F.lit(WORD)).cast("long"))
-    out = out.withColumn("words", F.when(F.rlike("low", F.lit(loose)), words_of(F.col("low"))))
+    out = out.withColumn("words", F.when(likely, words_of(F.col("low")))).drop("low")
     for k, phrase in enumerate(BASE_PHRASES):
         out = out.withColumn(f"at{k}", F.coalesce(phrase_starts(words, phrase.split()), F.array().cast("array<int>")))
     starts = [F.col(f"at{k}") for k in range(len(BASE_PHRASES))]
-
-    # Blocks: only lines that hold the rarest words of some template can meet it.
-    heads = sorted({w for label, ws in ranked.items() for w in ws[: len(ws) - needs[label] + 1]})
-    known = F.array(*[F.lit(w) for w in vocabulary])
-    blocks = F.filter(F.split("low", "\n", -1), lambda line: F.rlike(line, F.lit("|".join(heads))))
-    out = out.withColumn("blocks", F.transform(blocks, lambda b: F.array_intersect(F.split(b, GAP, -1), known)))
-    best = []
-    for label, ws in ranked.items():
-        best.append(F.coalesce(best_containment(F.col("blocks"), ws, needs[label]), F.lit(0.0)).alias(label))
-    out = out.withColumn("best", F.when(F.size("blocks") > 0, F.struct(*best)).otherwise(F.struct(*[F.lit(0.0).alias(label) for label in ranked])))
     base_names = F.array_compact(F.array(*[F.when(F.size(s) > 0, F.lit(label)) for s, label in zip(starts, BASE_PHRASES.values(), strict=True)]))
-    own_names = F.array_compact(F.array(*[F.when(F.col("best")[label] > 0, F.lit(label)) for label in ranked]))
-    all_starts = F.concat(*starts)
-    return out.select(
+    every = F.concat(*starts)
+    out = out.select(
+        "doc_id", "mark", "n_words", F.size(every).cast("long").alias("n_base"), F.array_min(every).cast("long").alias("first_word"), F.array_max(every).cast("long").alias("last_word"), F.array_sort(F.array_distinct(base_names)).alias("base")
+    )
+    found = template_matches(docs, TEMPLATES if templates is None else templates, threshold, block_lines)
+    found = found.groupBy("doc_id", "mark").agg(F.map_from_entries(F.collect_list(F.struct("label", "containment"))).alias("best"))
+    joined = out.join(found, same_row(out, found, "doc_id", "mark"), "left").select(*[out[c] for c in out.columns if c != "mark"], F.coalesce(found["best"], F.create_map().cast("map<string,double>")).alias("best"))
+    return joined.select(
         "doc_id",
         "n_words",
-        F.size(all_starts).cast("long").alias("n_base"),
-        F.array_min(all_starts).cast("long").alias("first_word"),
-        F.array_max(all_starts).cast("long").alias("last_word"),
-        F.array_join(F.array_sort(F.array_distinct(base_names)), ",").alias("base_labels"),
-        F.array_join(F.array_sort(F.array_distinct(F.concat(base_names, own_names))), ",").alias("labels"),
-        F.when(F.size(all_starts) > 0, F.lit(1.0)).otherwise(F.greatest(*[F.col("best")[label] for label in ranked])).alias("score"),
+        "n_base",
+        "first_word",
+        "last_word",
+        F.array_join("base", ",").alias("base_labels"),
+        F.array_join(F.array_sort(F.array_distinct(F.concat("base", F.map_keys("best")))), ",").alias("labels"),
+        F.when(F.col("n_base") > 0, F.lit(1.0)).otherwise(F.coalesce(F.array_max(F.map_values("best")), F.lit(0.0))).alias("score"),
         "best",
     )

@@ -105,7 +105,7 @@ def op5_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_sql() -> str:
-    """Brute force: every line against every template, every word against every phrase."""
+    """Brute force: every block of lines against every template, every word against every phrase."""
     quoted = lambda ws: "[" + ", ".join(f"'{w}'" for w in ws) + "]"
     templates = ", ".join(f"('{label}', {quoted(licenses.template_words(text))})" for label, text in licenses.TEMPLATES.items())
     phrases = ", ".join(f"('{label}', {quoted(phrase.split())})" for phrase, label in licenses.BASE_PHRASES.items())
@@ -120,8 +120,8 @@ places AS (
 ), base AS (
   SELECT doc_id, label, place - 1 AS start FROM places, phrases WHERE word = parts[1] AND words[place : place + len(parts) - 1] = parts
 ), blocks AS (
-  SELECT doc_id, list_distinct(regexp_extract_all(line, '{licenses.WORD}')) AS words
-  FROM (SELECT doc_id, unnest(string_split(low, chr(10))) AS line FROM low)
+  SELECT doc_id, list_distinct(regexp_extract_all(array_to_string(parts[at : at + {licenses.BLOCK_LINES - 1}], ' '), '{licenses.WORD}')) AS words
+  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) AS at, unnest(parts) FROM (SELECT doc_id, string_split(low, chr(10)) AS parts FROM low))
 ), held AS (
   SELECT doc_id, label, len(list_intersect(words, parts)) AS shared, len(parts) AS size FROM blocks, templates
 ), own AS (
