@@ -102,7 +102,10 @@ def edit_study(docs: DataFrame) -> DataFrame:
     """Fingerprints before and after an edit, and their likeness: see op6 in queries.py.
 
     The edit replaces the last third of a text by the start of the next document's. Texts are dealt once by row; what
-    travels to the row before is the wanted start and the leaves only."""
+    travels to the row before is the wanted start and the leaves only. n_differing counts the paragraphs in which the
+    trees of the text and its edit part, walked from the root down; first_section and first_paragraph are the first such
+    place (null: none). Null text counts as empty, whose edit is empty too; repeated rows each give a row; a row alone is
+    its own next; other columns are left out; an empty table gives no rows."""
     near = neighbours(docs)
     texts = docs.select("doc_id", whole_text().alias("text")).withColumn("mark", row_mark())
     ahead = materialise(near.select(F.col("next_id").alias("doc_id"), F.col("next_mark").alias("mark"), F.col("doc_id").alias("to_id"), F.col("mark").alias("to_mark"), "take"), "edit-requests")
@@ -117,7 +120,8 @@ def edit_study(docs: DataFrame) -> DataFrame:
     own = own.select("doc_id", length.cast("long").alias("n_chars"), tree(F.col("text")).alias("tree"), "next_codes", edited.alias("edited"))
     own = own.withColumn("edited_tree", tree(F.col("edited")))
     codes, after = leaf_codes(F.col("tree")), leaf_codes(F.col("edited_tree"))
-    own = own.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "tree", "edited_tree", codes.alias("codes"), after.alias("after"), "next_codes")
+    parted = differing_branches(F.col("tree"), F.col("edited_tree"))
+    own = own.select("doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"), "tree", "edited_tree", codes.alias("codes"), after.alias("after"), "next_codes", parted.alias("parted"))
     return own.select(
         "doc_id",
         "n_chars",
@@ -126,4 +130,7 @@ def edit_study(docs: DataFrame) -> DataFrame:
         fingerprint(F.col("edited_tree"), F.col("after")).alias("edited_fingerprint"),
         likeness(F.col("codes"), F.col("after")).alias("near_edited"),
         likeness(F.col("codes"), F.col("next_codes")).alias("near_next"),
+        F.size("parted").alias("n_differing"),
+        F.get("parted", F.lit(0))["section"].alias("first_section"),
+        F.get("parted", F.lit(0))["paragraph"].alias("first_paragraph"),
     )
