@@ -16,14 +16,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .base import materialise, row_mark, whole_text
+from .base import materialise, row_mark, spread_join, whole_text
 from .components import components
 from .tokens import U64, Spans, expand, grams, mix, pieces, words
 
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS, BAND_ROWS = 24, 4
-STAR_ROUNDS = 2
+STAR_ROUNDS = 3
+SLACK = 1e-9  # of similarities, for rounding
 SMALL_BUCKET, BLOCK = 16, 512
 MISSING = -(2**63)
 GOLD = U64(0x9E3779B97F4A7C15)
@@ -154,7 +155,7 @@ def with_text(df: DataFrame, node: str, text: str, heads: DataFrame, texts: Data
 def verified(pairs: DataFrame, heads: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     """Of the pairs (a, b), those whose texts overlap enough, with their similarity. Both texts are read whole."""
     two = with_text(with_text(pairs, "a", "text_a", heads, texts), "b", "text_b", heads, texts)
-    return two.select("a", "b", "text_a", "text_b").mapInArrow(_verify, "a long, b long, similarity double").where(F.col("similarity") >= similarity - 1e-12)
+    return two.select("a", "b", "text_a", "text_b").mapInArrow(_verify, "a long, b long, similarity double").where(F.col("similarity") >= similarity - SLACK)
 
 
 def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndarray, right: np.ndarray, similarity: float) -> list[tuple[int, int, float]]:
@@ -170,7 +171,7 @@ def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndar
     at_left[left], at_right[right] = np.arange(len(left)), np.arange(len(right))
     in_left, in_right = at_left[row] >= 0, at_right[row] >= 0
     both = np.intersect1d(code[in_left], code[in_right])
-    shared = np.zeros((len(left), len(right)), np.float32)
+    shared = np.zeros((len(left), len(right)))
     column = np.searchsorted(both, code)
     known = (column < len(both)) & (both[np.minimum(column, max(0, len(both) - 1))] == code) if len(both) else np.zeros(len(code), bool)
     order = np.argsort(column[known], kind="stable")
@@ -183,7 +184,7 @@ def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndar
         y[at_right[r][at_right[r] >= 0], c[at_right[r] >= 0]] = 1
         shared += x @ y.T
     near = shared / np.maximum(size[left][:, None] + size[right][None, :] - shared, 1)
-    i, j = np.nonzero((near >= similarity - 1e-6) & (label[left][:, None] != label[right][None, :]))
+    i, j = np.nonzero((near >= similarity - SLACK) & (label[left][:, None] != label[right][None, :]))
     ids = docs.to_numpy()
     found = {}
     for k, m in zip(i.tolist(), j.tolist(), strict=True):
@@ -235,36 +236,39 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
     doc_id counts as the smallest. Texts are told apart by their hashes, so rows that only share a doc_id stay apart."""
     rows = docs.select(F.coalesce("doc_id", F.lit(MISSING)).alias("doc_id"), whole_text().alias("text"), row_mark().alias("k1"), F.xxhash64(whole_text(), F.lit(1)).alias("k2"))
     signed = materialise(rows.mapInArrow(_sign(bands, band_rows), "doc_id long, k1 long, k2 long, size long, bands array<long>"), "signatures")
-    copies = materialise(signed.groupBy("k1", "k2").agg(F.min("doc_id").alias("copy_of")), "copies")
-    firsts = signed.join(copies, ["k1", "k2"]).where("doc_id = copy_of").withColumnRenamed("k1", "node")
+    copies = materialise(signed.groupBy("k1", "k2").agg(F.min("doc_id").alias("copy_of"), F.count("*").alias("n")), "copies")
+    counted = tuple(copies.agg(F.sum("n"), F.max("n")).first())
+    firsts = spread_join(signed, copies, ["k1", "k2"], ("doc_id",), counted=counted).where("doc_id = copy_of").withColumnRenamed("k1", "node")
     members = firsts.select(F.explode("bands").alias("band"), "node", "size").distinct()
-    crowded = members.groupBy("band").agg(F.min("node").alias("a"), F.max("node").alias("b")).where("a < b").select("band")
-    members = materialise(members.join(crowded, "band"), "buckets")
+    crowded = members.groupBy("band").agg(F.min("node").alias("a"), F.max("node").alias("b"), F.min(F.struct("node", "size")).alias("center"), F.count("*").alias("n")).where("a < b")
+    crowded = materialise(crowded.select("band", "center", "n"), "bucket-sizes")
+    members = materialise(spread_join(members, crowded, ["band"], ("node",)), "buckets")
     heads = copies.select(F.col("k1").alias("node"), F.col("copy_of").alias("doc_id"))
     texts = rows.select("doc_id", F.col("k1").alias("node"), "text")
     if not signed.groupBy("doc_id", "k1").count().where("count > 1").isEmpty():
         texts = texts.dropDuplicates(["doc_id", "node"])
     alike = F.least("size", "center_size") >= similarity * F.greatest("size", "center_size") - 1e-9
 
-    def starred(held: DataFrame) -> DataFrame:
-        """Each member with the smallest member of each bucket."""
-        center = held.groupBy("band").agg(F.min(F.struct("node", "size")).alias("center"))
-        pairs = held.join(center, "band").select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size"))
-        return pairs.where("node != center").where(alike).select(F.least("node", "center").alias("a"), F.greatest("node", "center").alias("b")).distinct()
-
-    links = materialise(verified(starred(members), heads, texts, similarity).select("a", "b", "similarity"), "links")
+    # Each member with the smallest member of each bucket.
+    starred = members.select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where("node != center").where(alike)
+    starred = starred.select(F.least("node", "center").alias("a"), F.greatest("node", "center").alias("b")).distinct()
+    members = members.drop("center")
+    links = materialise(verified(starred, heads, texts, similarity).select("a", "b", "similarity"), "links")
     classes = None
     for round_ in range(1, STAR_ROUNDS + 1):
         classes = components(links.select("a", "b"))
         labelled = members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        mixed = labelled.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("band", "high")
-        open_ = materialise(labelled.join(mixed, "band"), "open-buckets")
+        labelled = materialise(labelled, "labelled-buckets")
+        mixed = labelled.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("n")).where("low < high").select("band", "high", "n")
+        mixed = materialise(mixed, "mixed-buckets")
+        open_ = materialise(spread_join(labelled, mixed, ["band"], ("node",)), "open-buckets")
         if open_.isEmpty():
             break
         if round_ < STAR_ROUNDS:
             # Another star: from the smallest member of the bucket's last class to the members of other classes.
             center = open_.where("component = high").groupBy("band").agg(F.min(F.struct("node", "size")).alias("center"))
-            pairs = open_.where("component != high").join(center, "band").select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where(alike)
+            center = materialise(center.join(mixed.select("band", "n"), "band"), "bucket-centers")
+            pairs = spread_join(open_.where("component != high"), center, ["band"], ("node",)).select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where(alike)
             more = None
         else:
             sizes = open_.groupBy("band").agg(F.count("*").alias("n"))
@@ -280,8 +284,8 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
     linked = copies.join(classes.withColumnRenamed("node", "k1"), "k1")
     first = linked.groupBy("component").agg(F.min(F.struct("copy_of", "k1")).alias("first"))
     linked = linked.join(first, "component").select("k1", F.col("first.copy_of").alias("class_id"), F.col("first.k1").alias("class_mark")).distinct()
-    named = copies.join(linked, "k1", "left").select("k1", "k2", "copy_of", F.coalesce("class_id", "copy_of").alias("class_id"), F.coalesce("class_mark", "k1").alias("class_mark"))
-    out = signed.select("doc_id", "k1", "k2").join(named, ["k1", "k2"])
+    named = copies.join(linked, "k1", "left").select("k1", "k2", "n", "copy_of", F.coalesce("class_id", "copy_of").alias("class_id"), F.coalesce("class_mark", "k1").alias("class_mark"))
+    out = spread_join(signed.select("doc_id", "k1", "k2"), named, ["k1", "k2"], ("doc_id",), counted=counted)
     return out.select(*[F.nullif(c, F.lit(MISSING)).alias(c) for c in ("doc_id", "class_id", "copy_of")], F.col("k1").alias("mark"), "class_mark")
 
 
