@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import itertools
 import re
 import zlib
 
@@ -219,6 +220,58 @@ def test_licenses(docs, empty):
     assert licenses.scan_licenses(empty).count() == 0
 
 
+def test_wrapped_notices(spark):
+    mit = "Permission is hereby granted, free of charge, to any person obtaining a copy\nof this software and associated documentation files (the 'Software'), to deal"
+    bsd = " * Redistribution and use in source and binary forms, with or without\n * modification, are permitted provided that the following conditions\n * are met:"
+    far = "Permission is hereby granted, free of charge\n" + "x\n" * 9 + "to any person obtaining a copy of this software and associated documentation files"
+    rows = [(1, "first line\n" + mit + "\nlast"), (2, bsd), (3, far), (4, mit.replace("\n", " ")), (4, mit.replace("\n", " ")), (None, bsd)]
+    got = licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted((r["doc_id"] or 0, r["labels"], r["score"]) for r in got) == [(0, "bsd", 1.0), (1, "mit", 1.0), (2, "bsd", 1.0), (3, "", 0.0), (4, "mit", 1.0), (4, "mit", 1.0)]
+
+
+def test_license_join_against_all_pairs(spark):
+    rng = np.random.default_rng(2)
+    pool = [f"w{k}" for k in range(14)]
+    templates = {f"t{k}": " ".join(rng.choice(pool, 3 + k)) for k in range(6)}
+    rows = [(i, "\n".join(" ".join(rng.choice(pool, int(rng.integers(0, 5)))) for _ in range(int(rng.integers(1, 9))))) for i in range(80)]
+    got = {r["doc_id"]: r["best"] for r in licenses.scan_licenses(spark.createDataFrame(rows, "doc_id long, text string"), 0.7, templates, 3).collect()}
+    for i, t in rows:
+        lines, want = t.split("\n"), {}
+        for label, text in templates.items():
+            own = set(text.split())
+            held = max(len(own & set(" ".join(lines[k : k + 3]).split())) for k in range(len(lines)))
+            if held >= np.ceil(0.7 * len(own) - 1e-9):
+                want[label] = held / len(own)
+        assert got[i] == pytest.approx(want)
+
+
+def leaves_of(t):
+    """Sections of paragraphs of leaves, by content."""
+    out = [[[("head", i, t[:32][4 * i : 4 * i + 4]) for i in range(-(-len(t[:32]) // 4))]]]
+    rest, at, cut = t[32:], 0, lambda x, kind: [(kind, x[k : k + 32]) for k in range(0, len(x), 32)]
+    for gap in re.finditer(r"\n[ \t]*\n\s*", rest, re.ASCII):
+        out.append([cut(p, "text") for p in rest[at : gap.start()].split("\n")] + ([] if gap.group() == "\n\n" else [cut(gap.group(), "gap")]))
+        at = gap.end()
+    return [*out, [cut(p, "text") for p in rest[at:].split("\n")]]
+
+
+def test_merkle_against_leaves(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    texts = sorted(((r["doc_id"], r["text"] or "") for r in docs.collect()), reverse=True)
+    follow = dict(zip(texts, texts[1:] + texts[:1], strict=True))
+    got = {r["doc_id"]: r for r in merkle.edit_study(docs).collect()}
+    flat = lambda tree: {x for s in tree for p in s for x in p}
+    near = lambda a, b: len(flat(a) & flat(b)) / max(len(flat(a)), len(flat(b)), 1)
+    for i, t in texts:
+        take, after = len(t) // 3, follow[i, t][1]
+        tree, edited = leaves_of(t), leaves_of(t[: len(t) - take] + after[:take])
+        row, at = got[i], lambda tree, j, k: tree[j][k] if j < len(tree) and k < len(tree[j]) else None
+        assert row["near_edited"] == pytest.approx(near(tree, edited)) and row["near_next"] == pytest.approx(near(tree, leaves_of(after)))
+        parted = [(j, k) for j in range(max(len(tree), len(edited))) for k in range(max(len(x[j]) if j < len(x) else 0 for x in (tree, edited))) if at(tree, j, k) != at(edited, j, k)]
+        assert row["n_differing"] == len(parted)
+        assert (row["first_section"], row["first_paragraph"]) == (parted[0] if parted else (None, None))
+
+
 def test_merkle(docs, empty):
     rows = merkle.edit_study(docs).collect()
     distinct = sorted({(i, t or "") for i, t in TEXTS}, key=lambda r: -1e9 if r[0] is None else r[0], reverse=True)
@@ -385,6 +438,56 @@ def test_classifiers(spark, empty):
     assert quality.score_quality(empty, none).count() == 0 and toxicity.score_toxicity(empty, labels).count() == 0
 
 
+def test_ftrl_steps(monkeypatch):
+    """The fit against the rule written out weight by weight."""
+    monkeypatch.setattr(quality, "EPOCHS", 2)
+    texts, label = ["good words here", "bad bad text", "good text", "", "bad here words"], [1, 0, 1, 0, 0]
+    got = quality.fit_ftrl(pa.table({"text": texts, "label": pa.array(label)}))
+    z, n = collections.defaultdict(float), collections.defaultdict(float)
+    bias = 1 << quality.BITS
+
+    def weight(f):
+        if abs(z[f]) <= quality.L1:
+            return 0.0
+        return -(z[f] - np.sign(z[f]) * quality.L1) / ((quality.BETA + np.sqrt(n[f])) / quality.ALPHA + quality.L2)
+
+    for _ in range(2):
+        for t, y in zip(texts, label, strict=True):
+            idx, _ = quality.features(quality.tokens(pa.array([t])))
+            x = {f: c * quality.SCALE / len(idx) for f, c in collections.Counter(idx.tolist()).items()} | {bias: 1.0}
+            w = {f: weight(f) for f in x}
+            p = 1 / (1 + np.exp(-sum(w[f] * v for f, v in x.items())))
+            for f, v in x.items():
+                g = (p - y) * v
+                z[f] += g - (np.sqrt(n[f] + g * g) - np.sqrt(n[f])) / quality.ALPHA * w[f]
+                n[f] += g * g
+    assert got["bias"] == pytest.approx(weight(bias))
+    assert all(got["weight"][f] == pytest.approx(weight(f), rel=1e-5) for f in z if f != bias)
+
+
+def test_field_marginals_by_enumeration():
+    """Marginals and expected transitions of short chains against all labelings."""
+    rng = np.random.default_rng(8)
+    line = np.repeat([0, 1, 2, 5], [4, 1, 6, 3])
+    odds, trans, opening = rng.normal(0, 2, len(line)), rng.normal(0, 1, (2, 2)), 0.4
+    lay = toxicity.Layout(line)
+    p, ahead, back = toxicity.marginals(odds, lay, trans, opening)
+    want, pairs = np.zeros(len(line)), np.zeros((2, 2))
+    for number in np.unique(line):
+        at = np.flatnonzero(line == number)
+        total, own, moves = 0.0, np.zeros(len(at)), np.zeros((2, 2))
+        for y in itertools.product((0, 1), repeat=len(at)):
+            steps = list(zip(y, y[1:], strict=False))
+            mass = np.exp(opening * y[0] + sum(odds[at] * y) + sum(trans[s] for s in steps))
+            total += mass
+            own += mass * np.array(y)
+            for s in steps:
+                moves[s] += mass
+        want[at] = own / total
+        pairs += moves / total
+    assert np.allclose(p, want) and np.allclose(toxicity.pair_marginals(odds, lay, trans, ahead, back), pairs)
+
+
 def test_bpe_equals_the_library(spark, docs, empty):
     tokenizers = pytest.importorskip("tokenizers")
     path = pytest.importorskip("factor_engine._tokenizer_assets").path("byte_bpe_50k.json")
