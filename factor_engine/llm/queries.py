@@ -120,8 +120,8 @@ places AS (
 ), base AS (
   SELECT doc_id, label, place - 1 AS start FROM places, phrases WHERE word = parts[1] AND words[place : place + len(parts) - 1] = parts
 ), blocks AS (
-  SELECT doc_id, list_distinct(regexp_extract_all(array_to_string(parts[at : at + {licenses.BLOCK_LINES - 1}], ' '), '{licenses.WORD}')) AS words
-  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) AS at, unnest(parts) FROM (SELECT doc_id, string_split(low, chr(10)) AS parts FROM low))
+  SELECT doc_id, list_distinct(regexp_extract_all(array_to_string(parts[spot : spot + {licenses.BLOCK_LINES - 1}], ' '), '{licenses.WORD}')) AS words
+  FROM (SELECT doc_id, parts, generate_subscripts(parts, 1) AS spot, unnest(parts) FROM (SELECT doc_id, string_split(low, chr(10)) AS parts FROM low))
 ), held AS (
   SELECT doc_id, label, len(list_intersect(words, parts)) AS shared, len(parts) AS size FROM blocks, templates
 ), own AS (
