@@ -8,29 +8,25 @@ from pyspark.sql import functions as F
 from ..graph.structure import choose_root, orient
 from ..model.graph import FactorGraph
 from ..sources.io import cut
-from .messages import EDGE, factor_wave, variable_wave
+from .messages import EDGE
 from .wavefront import Waves
 
 
 def _one_by_one(g: FactorGraph, salted: bool) -> tuple[DataFrame, DataFrame]:
     roots = cut(choose_root(g), "roots")
-    rooted = cut(orient(g, roots), "rooted")
-    waves = Waves(g, rooted, "edge")
-    cells = g.cells.repartition("cell") if salted else g.cells
-    work = FactorGraph(g.variables, g.factors, g.edges, cells)
-    order = [tuple(r) for r in waves.edges.select(*EDGE, "child", "depth").collect()]  # one job per node: few nodes by contract
+    waves = Waves(g, cut(orient(g, roots), "rooted"), "edge")
+    if salted:  # one table over all tasks
+        waves.levels.cells = cut(waves.levels.cells.repartition("cell"), "spread-cells")
+    order = [tuple(r) for r in waves.levels.edges.select(*EDGE, "child", "depth").collect()]  # one job per node: few nodes by contract
     for upward in (True, False):
         todo: dict[tuple, list[tuple]] = {}
         for gid, f, v, child, depth in order:
             sender = child if upward else ("V" if child == "F" else "F")
             todo.setdefault((-depth if upward else depth, gid, sender, f if sender == "F" else v), []).append((gid, f, v))
-        for (_, _, sender, _), targets in sorted(todo.items()):
+        for (depth, _, sender, _), targets in sorted(todo.items()):
             t = g.edges.sparkSession.createDataFrame(targets, "graph_id long, factor_id long, var_id long")
-            if sender == "F":
-                waves.add(factor_wave(work, t, waves.inbox("VF", t, "factor_id")))
-            else:
-                waves.add(variable_wave(g, t, waves.inbox("FV", t, "var_id")))
-    return waves.messages, roots
+            waves.messages.add(waves.wave(abs(depth), upward, sender, t), "up" if upward else "down", abs(depth))
+    return waves.messages.all(), roots
 
 
 def bp_node_parallel(g: FactorGraph) -> tuple[DataFrame, DataFrame]:

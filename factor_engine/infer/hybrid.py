@@ -2,42 +2,63 @@
 
 from __future__ import annotations
 
+from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph.structure import choose_root, orient
 from ..model.graph import FactorGraph, whole_tables
-from ..sources.io import cut
-from .kernels import kernel_messages
-from .messages import EDGE, factor_wave, inbox_by_factor, variable_wave
-from .wavefront import Waves
+from ..sources.io import clustered, cut
+from .kernels import stacked_messages
+from .messages import EDGE, factor_wave, inbox_by_factor
+from .wavefront import FACTOR, Waves
 
 BIG_CELLS = 1 << 16
 
 
-def _kernel(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    for pdf in batches:
-        rows = []
-        for r in pdf.itertuples():
-            shape = [int(c) for c in r.cards]
-            box = dict(r.box) if r.box is not None else {}
-            inbox = [np.asarray(box[k], float) if k in box else np.ones(n) for k, n in enumerate(shape)]
-            want = {int(t["pos"]): int(t["var_id"]) for t in r.targets}
-            for pos, x in kernel_messages(np.asarray(r.vals, float).reshape(shape), inbox, list(want)).items():
-                total = x.sum()
-                rows += [(r.graph_id, r.factor_id, want[pos], s, float(v / total) if total > 0 else None, float(np.log(total) + r.logz) if total > 0 else None) for s, v in enumerate(x)]
-        yield pd.DataFrame(rows, columns=["graph_id", "factor_id", "var_id", "state", "p", "logz"])
+SENT = "graph_id long, factor_id long, var_id long, state long, p double, logz double"
+
+
+def _kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Factors of one shape, with messages at the same positions and the same targets, are one stacked array."""
+    for batch in batches:
+        alike: dict[tuple, list[int]] = defaultdict(list)
+        rows = batch.select(["cards", "targets", "box"]).to_pylist()
+        for i, r in enumerate(rows):
+            alike[tuple(r["cards"]), tuple(sorted(t["pos"] for t in r["targets"])), tuple(sorted(k for k, _ in r["box"] or ()))].append(i)
+        ids = {n: batch.column(n).to_numpy(zero_copy_only=False) for n in ("graph_id", "factor_id", "logz")}
+        vals = batch.column("vals")
+        out: dict[str, list[np.ndarray]] = defaultdict(list)
+        for (cards, targets, held), at in alike.items():
+            table = vals.take(pa.array(at)).flatten().to_numpy().reshape(len(at), *cards)
+            boxes = [dict(rows[i]["box"] or ()) for i in at]
+            inbox = {k: np.array([b[k] for b in boxes]) for k in held}
+            to = [{t["pos"]: t["var_id"] for t in rows[i]["targets"]} for i in at]
+            for pos, x in stacked_messages(table, inbox, list(targets)).items():
+                total = x.sum(axis=1, keepdims=True)
+                with np.errstate(divide="ignore", invalid="ignore"):
+                    p, z = x / total, np.log(total[:, 0]) + ids["logz"][at]
+                states = cards[pos]
+                out["graph_id"].append(np.repeat(ids["graph_id"][at], states))
+                out["factor_id"].append(np.repeat(ids["factor_id"][at], states))
+                out["var_id"].append(np.repeat(np.array([t[pos] for t in to], np.int64), states))
+                out["state"].append(np.tile(np.arange(states), len(at)))
+                out["p"].append(p.ravel())
+                out["logz"].append(np.repeat(np.where(total[:, 0] > 0, z, np.nan), states))
+        if out:
+            whole = {n: np.concatenate(v) for n, v in out.items()}
+            yield pa.RecordBatch.from_arrays([pa.array(whole[n], from_pandas=n in ("p", "logz")) for n in ("graph_id", "factor_id", "var_id", "state", "p", "logz")], names=["graph_id", "factor_id", "var_id", "state", "p", "logz"])
 
 
 def kernel_wave(g: FactorGraph, tables: DataFrame, targets: DataFrame, inbox: DataFrame) -> DataFrame:
     """factor_wave for small tables: each factor is one row with its whole array."""
     t = targets.join(g.edges.select(*EDGE, "pos"), EDGE).groupBy("graph_id", "factor_id").agg(F.collect_list(F.struct("var_id", "pos")).alias("targets"))
     work = tables.join(t, ["graph_id", "factor_id"]).join(inbox_by_factor(g.edges, inbox), ["graph_id", "factor_id"], "left").withColumn("logz", F.coalesce("logz", F.lit(0.0)))
-    out = work.select("graph_id", "factor_id", "cards", "vals", "targets", "box", "logz").mapInPandas(_kernel, "graph_id long, factor_id long, var_id long, state long, p double, logz double")
+    out = work.select("graph_id", "factor_id", "cards", "vals", "targets", "box", "logz").mapInArrow(_kernel, SENT)
     return out.select(*EDGE, F.lit("FV").alias("dir"), "state", "p", "logz")
 
 
@@ -49,28 +70,29 @@ def routes(g: FactorGraph, big_cells: int = BIG_CELLS) -> DataFrame:
 class HybridWaves(Waves):
     def __init__(self, g: FactorGraph, rooted: DataFrame, big_cells: int):
         super().__init__(g, rooted, "node")
-        self.route = cut(routes(g, big_cells), "routes")
-        small = self.route.where("route = 'block'").select("graph_id", "factor_id")
-        part = FactorGraph(g.variables, g.factors.join(small, ["graph_id", "factor_id"], "left_semi"), g.edges, g.cells.join(small, ["graph_id", "factor_id"], "left_semi"))
-        self.tables = cut(whole_tables(part), "small-tables")
-
-    def step(self, depth: int, upward: bool) -> None:
-        here = self.edges.where(F.col("depth") == depth).join(self.route, ["graph_id", "factor_id"])
-        sender = "F" if upward else "V"
-        by_factor = here.where(F.col("child") == sender)
-        by_variable = here.where(F.col("child") != sender).select(*EDGE)
-        big, small = (by_factor.where(F.col("route") == r).select(*EDGE) for r in ("cells", "block"))
-        self.add(
-            factor_wave(self.g, big, self.inbox("VF", big, "factor_id"), "node"),
-            kernel_wave(self.g, self.tables, small, self.inbox("VF", small, "factor_id")),
-            variable_wave(self.g, by_variable, self.inbox("FV", by_variable, "var_id")),
-        )
+        self.big_cells, levels = big_cells, self.levels
+        sizes = levels.factors.select("n_cells", "level").groupBy("level").agg(F.max("n_cells").alias("most"), F.min("n_cells").alias("least"))
+        self.sizes = {r["level"]: (r["least"], r["most"]) for r in sizes.collect()}  # one row per level
+        small = levels.factors.where(F.col("n_cells") <= big_cells)
+        part = FactorGraph(levels.variables, small, levels.edges, levels.cells.join(small.select(*FACTOR), FACTOR, "left_semi"))
+        self.tables = clustered(whole_tables(part).join(small.select(*FACTOR, "level", "band"), FACTOR), FACTOR, "tables", "band")
+
+    def from_factors(self, level: int, targets: DataFrame, inbox: DataFrame) -> DataFrame:
+        """Large tables cell by cell, small ones as whole arrays; a level with tables of one kind takes one route."""
+        least, most = self.sizes[level]
+        g, sent = self.levels.view(level), []
+        if most > self.big_cells:
+            big = g.factors.where(F.col("n_cells") > self.big_cells).select(*FACTOR)
+            sent.append(factor_wave(g, targets.join(big, FACTOR, "left_semi"), inbox.join(big, FACTOR, "left_semi"), "node"))
+        if least <= self.big_cells:
+            sent.append(kernel_wave(g, self.levels.only(self.tables, level), targets, inbox))
+        return sent[0] if len(sent) == 1 else sent[0].unionByName(sent[1])
 
 
 def bp_hybrid(g: FactorGraph, big_cells: int = BIG_CELLS) -> tuple[DataFrame, DataFrame]:
     """Messages and roots as bp_wavefront gives them."""
     roots = cut(choose_root(g), "roots")
-    waves = HybridWaves(g, orient(g, roots), big_cells)
+    waves = HybridWaves(g, cut(orient(g, roots), "rooted"), big_cells)
     waves.upward()
     waves.downward()
-    return waves.messages, roots
+    return waves.messages.all(), roots

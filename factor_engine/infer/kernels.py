@@ -31,6 +31,17 @@ def kernel_messages(table: np.ndarray, inbox: list[np.ndarray], targets: list[in
     return out
 
 
+def stacked_messages(tables: np.ndarray, inbox: dict[int, np.ndarray], targets: list[int]) -> dict[int, np.ndarray]:
+    """kernel_messages for many factors of one shape at once: tables is factors x states..., inbox position -> factors x states."""
+    letters = [chr(98 + k) for k in range(tables.ndim - 1)]
+    out = {}
+    for t in targets:
+        others = {k: m for k, m in inbox.items() if k != t}
+        spec = ",".join([f"a{''.join(letters)}", *(f"a{letters[k]}" for k in others)])
+        out[t] = np.einsum(f"{spec}->a{letters[t]}", tables, *others.values(), optimize=True)
+    return out
+
+
 def solve_tree(cards: dict[int, int], factors: dict[int, tuple[list[int], np.ndarray]], evidence: dict[int, int] | None = None, log: bool = True) -> dict:
     """Two sweeps over each component, rooted at its smallest factor: every edge carries one message each way.
 

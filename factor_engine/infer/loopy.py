@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model.graph import FactorGraph
-from ..sources.io import cut
+from ..sources.io import clustered, cut
 from .marginals import variable_marginals
 from .messages import EDGE, factor_wave, variable_wave
 
@@ -30,6 +30,9 @@ def bp_loopy(g: FactorGraph, tol: float = 1e-9, max_iter: int = 50, damping: flo
     """All messages anew from the last round's, until none changes by tol or more. The driver sees one number a round.
 
     damping mixes that share of the last round into the new messages. Results on cyclic graphs are approximate."""
+    # Written once, bucketed by factor: a round moves messages only.
+    factor = ["graph_id", "factor_id"]
+    g = FactorGraph(cut(g.variables, "variables"), clustered(g.factors, factor, "factors"), clustered(g.edges, factor, "edges"), clustered(g.cells, factor, "cells"))
     edges = g.edges.select(*EDGE)
     now, trace = cut(start_messages(g), "loopy"), []
     for i in range(1, max_iter + 1):

@@ -1,17 +1,26 @@
-"""Propagation on large trees in waves: all ready nodes of a level at once, up to the roots and down again."""
+"""Propagation on large trees in waves: all ready nodes of a level at once, up to the roots and down again.
+
+Before the first wave the graph is written by level: the edges and tables of factors at one depth share a folder, and
+cells are bucketed by factor. A wave reads the folder of its level and the messages of the neighbouring levels, no
+others, so every table is read once on the way up and once on the way down, and the plan of a wave has the same size
+whatever the height of the tree.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..graph.structure import choose_root, orient
 from ..model.graph import FactorGraph
-from ..sources.io import cut
+from ..sources.io import clustered, cut, new_path
 from .marginals import log_partition, variable_marginals
 from .messages import EDGE, factor_wave, variable_wave
 
 CUT_EVERY = 4
+MOST_FOLDERS = 1000
+FACTOR = ["graph_id", "factor_id"]
+MESSAGES = "graph_id long, factor_id long, var_id long, dir string, state long, p double, logz double"
 
 
 def tree_edges(rooted: DataFrame) -> DataFrame:
@@ -21,39 +30,93 @@ def tree_edges(rooted: DataFrame) -> DataFrame:
     return f.unionByName(v)
 
 
+class Levels:
+    """A rooted graph written by the depth of its factors; `band` counts folders, several depths each in very high trees."""
+
+    def __init__(self, g: FactorGraph, rooted: DataFrame):
+        self.variables = g.variables
+        self.spark: SparkSession = g.edges.sparkSession
+        placed = tree_edges(rooted).withColumn("level", F.col("depth") - F.when(F.col("child") == "V", 1).otherwise(0))
+        placed = cut(placed.join(g.edges, EDGE), "tree-edges")
+        # One row per level and kind of child comes to the driver.
+        self.kinds = {(r["depth"], r["child"]) for r in placed.select("depth", "child").distinct().collect()}
+        self.height = max((depth for depth, _ in self.kinds), default=0)
+        self.per_folder = -(-(self.height + 1) // MOST_FOLDERS)
+        at = rooted.where("kind = 'F'").select("graph_id", F.col("id").alias("factor_id"), F.col("depth").alias("level"))
+        self.edges = clustered(self._banded(placed), FACTOR, "edges", "band")
+        self.factors = clustered(self._banded(g.factors.join(at, FACTOR)), FACTOR, "factors", "band")
+        self.cells = clustered(self._banded(g.cells.join(at, FACTOR)), FACTOR, "cells", "band")
+
+    def _banded(self, df: DataFrame) -> DataFrame:
+        return df.withColumn("band", F.expr(f"level div {self.per_folder}").cast("int"))
+
+    def only(self, df: DataFrame, level: int) -> DataFrame:
+        """The rows of one level: a folder, and within it the level where folders hold several."""
+        rows = df.where(F.col("band") == level // self.per_folder)
+        return (rows if self.per_folder == 1 else rows.where(F.col("level") == level)).drop("band", "level")
+
+    def view(self, level: int) -> FactorGraph:
+        """The factors of one level with all their edges and cells."""
+        return FactorGraph(self.variables, self.only(self.factors, level), self.only(self.edges, level), self.only(self.cells, level))
+
+
+class Messages:
+    """Messages in folders by sweep (up, down) and depth of the edge's child; each is written once."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.path = spark, new_path(spark, "messages")
+        self.held: set[tuple[str, int]] = set()
+
+    def add(self, rows: DataFrame, sweep: str, depth: int) -> None:
+        rows.write.mode("append").parquet(f"{self.path}/sweep={sweep}/depth={depth}")
+        self.held.add((sweep, depth))
+
+    def at(self, *places: tuple[str, int]) -> DataFrame:
+        paths = [f"{self.path}/sweep={sweep}/depth={depth}" for sweep, depth in places if (sweep, depth) in self.held]
+        return self.spark.read.schema(MESSAGES).parquet(*paths) if paths else self.spark.createDataFrame([], MESSAGES)
+
+    def all(self) -> DataFrame:
+        if not self.held:
+            return self.spark.createDataFrame([], MESSAGES)
+        columns = [f.split()[0] for f in MESSAGES.split(", ")]
+        return self.spark.read.schema(f"{MESSAGES}, sweep string, depth int").parquet(self.path).select(*columns)
+
+
 class Waves:
-    """Messages so far; each is computed once, and lineage is cut every few waves."""
+    """The two sweeps, wave by wave."""
 
     def __init__(self, g: FactorGraph, rooted: DataFrame, granularity: str):
-        self.g, self.granularity = g, granularity
-        self.edges = cut(tree_edges(rooted), "tree-edges")
-        self.height = self.edges.agg(F.max("depth")).first()[0] or 0
-        self.messages: DataFrame | None = None
-
-    def inbox(self, direction: str, near: DataFrame, key: str) -> DataFrame:
-        """Messages in one direction to the given nodes."""
-        if self.messages is None:
-            return self.g.edges.limit(0).select(*EDGE, F.lit("").alias("dir"), F.lit(0).cast("bigint").alias("state"), F.lit(0.0).alias("p"), F.lit(0.0).alias("logz"))
-        return self.messages.where(F.col("dir") == direction).join(near.select("graph_id", key).distinct(), ["graph_id", key], "left_semi")
-
-    def add(self, *new: DataFrame) -> None:
-        """Every wave is written once: the next waves read rows, not plans that grow with the height."""
-        wave = new[0]
-        for m in new[1:]:
-            wave = wave.unionByName(m)
-        wave = cut(wave, "messages")
-        self.messages = wave if self.messages is None else self.messages.unionByName(wave)
+        self.levels, self.granularity = Levels(g, rooted), granularity
+        self.messages, self.height = Messages(self.levels.spark), self.levels.height
+
+    def targets(self, depth: int, child: str) -> DataFrame:
+        """Edges whose child is of the given kind, at the given depth."""
+        level = depth - (child == "V")
+        return self.levels.only(self.levels.edges, level).where((F.col("depth") == depth) & (F.col("child") == child)).select(*EDGE)
+
+    def inbox(self, depth: int, upward: bool, direction: str) -> DataFrame:
+        """All that the senders of a wave have received in one direction: from the levels next to theirs."""
+        places = [("up", depth + 1)] if upward else [("up", depth), ("down", depth - 1)]
+        return self.messages.at(*places).where(F.col("dir") == direction)
+
+    def from_factors(self, level: int, targets: DataFrame, inbox: DataFrame) -> DataFrame:
+        return factor_wave(self.levels.view(level), targets, inbox, self.granularity)
+
+    def wave(self, depth: int, upward: bool, sender: str, targets: DataFrame | None = None) -> DataFrame | None:
+        """Messages of the senders of one kind along the edges whose child is at `depth`: the child sends, or its parent."""
+        child = sender if upward else ("V" if sender == "F" else "F")
+        if (depth, child) not in self.levels.kinds:
+            return None
+        targets = self.targets(depth, child) if targets is None else targets
+        level = depth - (child == "V")  # of the factors at these edges
+        if sender == "F":
+            return self.from_factors(level, targets, self.inbox(depth, upward, "VF"))
+        return variable_wave(self.levels.view(level), targets, self.inbox(depth, upward, "FV"))
 
     def step(self, depth: int, upward: bool) -> None:
-        """Edges whose child is at `depth`: the child sends (upward), or its parent does."""
-        here = self.edges.where(F.col("depth") == depth)
-        sender = "F" if upward else "V"
-        by_factor = here.where(F.col("child") == sender).select(*EDGE)
-        by_variable = here.where(F.col("child") != sender).select(*EDGE)
-        self.add(
-            factor_wave(self.g, by_factor, self.inbox("VF", by_factor, "factor_id"), self.granularity),
-            variable_wave(self.g, by_variable, self.inbox("FV", by_variable, "var_id")),
-        )
+        sent = [w for w in (self.wave(depth, upward, "F"), self.wave(depth, upward, "V")) if w is not None]
+        if sent:
+            self.messages.add(sent[0] if len(sent) == 1 else sent[0].unionByName(sent[1]), "up" if upward else "down", depth)
 
     def upward(self) -> None:
         for depth in range(self.height, 0, -1):
@@ -67,12 +130,10 @@ class Waves:
 def bp_wavefront(g: FactorGraph, roots: DataFrame | None = None, granularity: str = "node") -> tuple[DataFrame, DataFrame]:
     """All messages of a forest, two per edge, and the roots used. granularity: node or edge (one target per row)."""
     roots = cut(choose_root(g) if roots is None else roots, "roots")
-    waves = Waves(g, orient(g, roots), granularity)
+    waves = Waves(g, cut(orient(g, roots), "rooted"), granularity)
     waves.upward()
     waves.downward()
-    if waves.messages is None:
-        return waves.inbox("", g.edges, "var_id"), roots
-    return waves.messages, roots
+    return waves.messages.all(), roots
 
 
 def posterior(g: FactorGraph, granularity: str = "node") -> tuple[DataFrame, DataFrame]:
@@ -84,9 +145,9 @@ def posterior(g: FactorGraph, granularity: str = "node") -> tuple[DataFrame, Dat
 def marginal_of(g: FactorGraph, query: DataFrame) -> DataFrame:
     """Marginals of the queried variables (graph_id, var_id), at most one per component: only messages towards them."""
     roots = cut(choose_root(g, query=query.select("graph_id", F.lit("V").alias("kind"), F.col("var_id").alias("id"))), "roots")
-    waves = Waves(g, orient(g, roots), "edge")
+    waves = Waves(g, cut(orient(g, roots), "rooted"), "edge")
     waves.upward()
-    messages = waves.messages if waves.messages is not None else waves.inbox("", g.edges, "var_id")
+    messages = waves.messages.all()
     return variable_marginals(g, messages).join(query.select("graph_id", "var_id"), ["graph_id", "var_id"], "left_semi")
 
 
@@ -124,13 +185,19 @@ def bp_delta(g: FactorGraph, messages: DataFrame, changed: DataFrame, roots: Dat
     rooted = cut(orient(g, roots), "rooted")
     stale = cut(affected_by(rooted, changed), "stale")
     waves = Waves(g, rooted, "edge")
-    waves.messages = cut(messages.join(stale, [*EDGE, "dir"], "left_anti").select(*EDGE, "dir", "state", "p", "logz"), "kept-messages")
-    all_edges = waves.edges
-
+    placed = tree_edges(rooted).withColumn("dir", F.explode(F.array(F.lit("FV"), F.lit("VF"))))
+    placed = placed.withColumn("sweep", F.when((F.col("child") == "F") == (F.col("dir") == "FV"), "up").otherwise("down"))
+    kept = messages.join(stale, [*EDGE, "dir"], "left_anti").join(placed.select(*EDGE, "dir", "sweep", "depth"), [*EDGE, "dir"])
+    kept.select(*EDGE, "dir", "state", "p", "logz", "sweep", "depth").write.partitionBy("sweep", "depth").parquet(waves.messages.path)
+    waves.messages.held = {(r["sweep"], r["depth"]) for r in kept.select("sweep", "depth").distinct().collect()}
+    due = {(r["sweep"], r["depth"], r["child"]) for r in placed.join(stale, [*EDGE, "dir"], "left_semi").select("sweep", "depth", "child").distinct().collect()}
     for upward in (True, False):
-        depths = range(waves.height, 0, -1) if upward else range(1, waves.height + 1)
-        sent = all_edges.withColumn("dir", F.when((F.col("child") == "F") == F.lit(upward), "FV").otherwise("VF"))
-        waves.edges = cut(sent.join(stale, [*EDGE, "dir"], "left_semi").drop("dir"), "stale-edges")
-        for depth in depths:
-            waves.step(depth, upward)
-    return waves.messages
+        sweep = "up" if upward else "down"
+        for depth in range(waves.height, 0, -1) if upward else range(1, waves.height + 1):
+            for sender in "FV":
+                child = sender if upward else ("V" if sender == "F" else "F")
+                if (sweep, depth, child) in due:
+                    direction = "FV" if sender == "F" else "VF"
+                    targets = waves.targets(depth, child).join(stale.where(F.col("dir") == direction), EDGE, "left_semi")
+                    waves.messages.add(waves.wave(depth, upward, sender, targets), sweep, depth)
+    return waves.messages.all()

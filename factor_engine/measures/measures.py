@@ -32,12 +32,25 @@ def sensitivity(results: DataFrame, row: str, column: str, values: list, value:
     return results.groupBy(row).pivot(column, values).agg(F.avg(value))
 
 
-def stage_metrics(spark: SparkSession) -> list[dict]:
-    """Stages known to the status tracker: id, tasks, failures."""
-    tracker = spark.sparkContext.statusTracker()
+FIGURES = {
+    "tasks": "numCompleteTasks", "failed": "numFailedTasks", "run_ms": "executorRunTime", "cpu_ns": "executorCpuTime", "rows_read": "inputRecords", "rows_written": "outputRecords",
+    "shuffle_rows": "shuffleWriteRecords", "shuffle_bytes": "shuffleWriteBytes", "spilled_bytes": "diskBytesSpilled",
+}
+
+
+def stage_metrics(spark: SparkSession, after: int = -1) -> list[dict]:
+    """Completed stages with a number above `after`, from the session's own status store: tasks, times, rows, bytes."""
+    sc = spark.sparkContext
+    quantiles = sc._gateway.new_array(sc._jvm.double, 0)
+    found = sc._jsc.sc().statusStore().stageList(None, False, False, quantiles, sc._jvm.java.util.ArrayList())
     out = []
-    for stage in sorted({s for j in tracker.getJobIdsForGroup(None) for s in (tracker.getJobInfo(j).stageIds if tracker.getJobInfo(j) else [])}):
-        info = tracker.getStageInfo(stage)
-        if info:
-            out.append({"stage": stage, "name": info.name, "tasks": info.numTasks, "failed": info.numFailedTasks})
-    return out
+    for i in range(found.size()):
+        stage = found.apply(i)
+        if stage.stageId() > after and stage.status().toString() == "COMPLETE":
+            out.append({"stage": stage.stageId(), "name": stage.name()} | {k: int(getattr(stage, v)()) for k, v in FIGURES.items()})
+    return sorted(out, key=lambda r: r["stage"])
+
+
+def totals(stages: list[dict]) -> dict:
+    """Sums of the stages' figures."""
+    return {k: sum(s[k] for s in stages) for k in FIGURES}

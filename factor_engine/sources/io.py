@@ -18,16 +18,38 @@ def read_table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> Da
     return df.select(*columns) if columns else df
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder all executors share, from spark.checkpoint.dir. In local mode one is made if none is named."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
+        named = tempfile.mkdtemp(prefix="factor-engine-")
+        spark.conf.set("spark.checkpoint.dir", named)
+    return named.rstrip("/")
+
+
+def new_path(spark: SparkSession, label: str) -> str:
+    return f"{shared_folder(spark)}/tables/{label}-{uuid.uuid4().hex}"
+
+
 def cut(df: DataFrame, label: str = "cut") -> DataFrame:
     """df written to the shared checkpoint folder and read again: short lineage that survives lost executors."""
-    spark = df.sparkSession
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:  # tests and local runs
-        folder = tempfile.mkdtemp(prefix="factor-engine-")
-        spark.conf.set("spark.checkpoint.dir", folder)
-    path = f"{folder.rstrip('/')}/tables/{label}-{uuid.uuid4().hex}"
+    path = new_path(df.sparkSession, label)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def clustered(df: DataFrame, keys: list[str], label: str, by: str | None = None) -> DataFrame:
+    """df written once, bucketed by keys and in a folder per value of `by`: later joins and aggregates on the keys don't
+    move it, and a filter on `by` reads that folder only."""
+    spark = df.sparkSession
+    path = new_path(spark, label)
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    writer = df.repartition(parts, *keys).write.format("parquet").option("path", path).bucketBy(parts, *keys)
+    name = f"{label}_{uuid.uuid4().hex}".replace("-", "_")
+    (writer.partitionBy(by) if by else writer).saveAsTable(name)
+    return spark.table(name)
 
 
 def write_graph(g: FactorGraph, path: str, level: DataFrame | None = None) -> None:

@@ -12,29 +12,41 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..sources.io import cut
-from ..workloads.tables import EVENT_TRANSITION, event_emissions
 
 
-def filter_stream(emissions: DataFrame, transition: list[list[float]], states: int = 2) -> DataFrame:
+def filter_stream(emissions: DataFrame, transition: list[list[float]], states: int = 2, late: str = "1 hour", keep: str = "30 days") -> DataFrame:
     """Streaming rows user_id, ts, event_id, emission -> event_id, p1: the filtered probability of state 1.
 
-    Per key the state is one vector. Rows of a micro-batch are taken in (ts, event_id) order; a row that arrives after a
-    later one was filtered counts from then on, so order within a key is the source's business, bounded by its watermark."""
+    Per key the state is one vector and the time of the last row in it. Rows of a micro-batch are taken in (ts, event_id)
+    order. A row older than the last one filtered can't be put in its place any more: it comes out with a null p1 and
+    changes nothing; rows behind the watermark (`late` behind the newest time seen) are dropped by Spark. A key without
+    rows for `keep` of event time is forgotten and begins anew."""
     t = np.array(transition, float)
+    ttl = int(pd.Timedelta(keep).total_seconds() * 1000)
 
     def step(key, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut:
+            state.remove()
+            return
         rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
-        now = np.array(state.get, float) if state.exists else None
+        *held, last = state.get if state.exists else (None, -(2**62))
+        now = None if not state.exists else np.array(held, float)
+        at = ((rows["ts"] - pd.Timestamp(0)) // pd.Timedelta("1us")).to_numpy()
         out = []
-        for e in rows["emission"]:
+        for when, e in zip(at.tolist(), rows["emission"], strict=True):
+            if when < last:
+                out.append(None)
+                continue
             now = (np.ones(states) if now is None else now @ t) * np.asarray(e, float)
-            now = now / now.sum()
+            now, last = now / now.sum(), when
             out.append(float(now[1]))
-        state.update(tuple(now.tolist()))
-        yield pd.DataFrame({"event_id": rows["event_id"], "p1": out})
+        state.update((*now.tolist(), last))
+        state.setTimeoutTimestamp(max(last // 1000 + ttl, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame({"event_id": rows["event_id"], "p1": pd.Series(out, index=rows.index, dtype="float64")})
 
-    fields = ", ".join(f"s{k} double" for k in range(states))
-    return emissions.groupBy("user_id").applyInPandasWithState(step, "event_id long, p1 double", fields, "append", GroupStateTimeout.NoTimeout)
+    fields = ", ".join(f"s{k} double" for k in range(states)) + ", last long"
+    watched = emissions.withWatermark("ts", late)
+    return watched.groupBy("user_id").applyInPandasWithState(step, "event_id long, p1 double", fields, "append", GroupStateTimeout.EventTimeTimeout)
 
 
 def read_events_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -64,16 +76,3 @@ def evidence_windows(events: DataFrame, width: str = "1 hour", slide: str | None
 
 def evidence_sessions(events: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> DataFrame:
     return events.withWatermark("ts", late).groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("w.start").alias("start"), "n")
-
-
-def stream_filter(spark, sf_dir):
-    rows = run_available(filter_stream(event_emissions(read_events_stream(spark, sf_dir)), EVENT_TRANSITION))
-    return rows.select("event_id", F.round("p1", 6).alias("p1"))
-
-
-def stream_windows(spark, sf_dir):
-    rows = run_available(evidence_windows(read_events_stream(spark, sf_dir)), "complete")
-    return rows.select(F.date_format("start", "yyyy-MM-dd HH").alias("hour"), "event_type", "n")
-
-
-QUERIES = {"stream_filter": stream_filter, "stream_windows": stream_windows}
