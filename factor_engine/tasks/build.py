@@ -31,6 +31,11 @@ def task_weight_exact(kind: Column, cards: Column) -> Column:
     return F.when(kind.startswith("U"), up).otherwise(down)
 
 
+def message_cost(direction: Column, d: int, r: int) -> Column:
+    """Serial cost of one message: d r^d from a factor ('FV'), d r from a variable ('VF')."""
+    return F.when(direction == "FV", F.lit(str(d * r**d)).cast(WEIGHT)).when(direction == "VF", F.lit(str(d * r)).cast(WEIGHT))
+
+
 def overall_complexity(m: Column, d: int, r: int) -> Column:
     """m d^2 r^d."""
     return (m.cast(WEIGHT) * F.lit(str(d * d * r**d)).cast(WEIGHT)).cast(WEIGHT)

@@ -7,8 +7,9 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..infer.hierarchy import Level, beliefs, posterior_rows
-from ..sources.io import read_table
+from ..functions.logs import softmax
+from ..infer.hierarchy import Level, beliefs, posterior_rows, upward
+from ..sources.io import cut, read_table
 
 STATUS, FLAG = ["F", "O", "P"], ["A", "N", "R"]
 REGION_NATION = [[3.0, 1.0], [1.0, 3.0]]
@@ -25,8 +26,10 @@ def _number(column: str, values: list[str]):
     return (F.array_position(F.array(*[F.lit(v) for v in values]), F.col(column)) - 1).cast("int")
 
 
-def forest(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
-    """Beliefs of regions, nations, customers and orders. Lines enter as counts per order, so no row per line is joined upwards."""
+def forest_levels(spark: SparkSession, sf_dir: str) -> list[Level]:
+    """Orders, customers and nations with their pair tables. Lines enter as counts per order, so no row per line is joined upwards.
+
+    Orders with their lines' counts and their customer's segment are written once; the tables are counted from them."""
     line = read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_returnflag", "l_linestatus")
     order = read_table(spark, sf_dir, "orders", "o_orderkey", "o_custkey", "o_orderstatus")
     customer = read_table(spark, sf_dir, "customer", "c_custkey", "c_nationkey", "c_mktsegment")
@@ -38,10 +41,11 @@ def forest(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
         F.sum((F.col("l_linestatus") == "O").cast("bigint")).alias("hidden"),
     )
     lined = order.join(per_order, F.col("o_orderkey") == F.col("l_orderkey"), "left")
+    lined = cut(lined.join(customer.select("c_custkey", "c_mktsegment"), F.col("o_custkey") == F.col("c_custkey"), "left"), "lined-orders")
     by_status = lined.groupBy(F.col("o_orderstatus").alias("a")).agg(*[F.sum(f"all_{f}").alias(f"n_{f}") for f in FLAG])
     flat = by_status.select("a", F.explode(F.array(*[F.struct(F.lit(f).alias("b"), F.coalesce(f"n_{f}", F.lit(0).cast("bigint")).alias("n")) for f in FLAG])).alias("x")).select("a", "x.b", "x.n")
     order_line = _table(flat, STATUS, FLAG)
-    customer_order = _table(order.join(customer, F.col("o_custkey") == F.col("c_custkey")).groupBy(F.col("c_mktsegment").alias("a"), F.col("o_orderstatus").alias("b")).agg(F.count("*").alias("n")), segments, STATUS)
+    customer_order = _table(lined.where("c_mktsegment is not null").groupBy(F.col("c_mktsegment").alias("a"), F.col("o_orderstatus").alias("b")).agg(F.count("*").alias("n")), segments, STATUS)
     nation_customer = _table(customer.groupBy((F.col("c_nationkey") % 2).alias("a"), F.col("c_mktsegment").alias("b")).agg(F.count("*").alias("n")), [0, 1], segments)
     weight = []
     for row in order_line:
@@ -51,7 +55,18 @@ def forest(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
     orders = lined.select(F.col("o_orderkey").alias("key"), F.col("o_custkey").alias("parent"), F.when(F.col("o_orderkey") % 3 != 0, _number("o_orderstatus", STATUS)).alias("state"), F.array(*weight).alias("ll"))
     customers = customer.select(F.col("c_custkey").alias("key"), F.col("c_nationkey").cast("bigint").alias("parent"), F.when(F.col("c_custkey") % 4 != 0, _number("c_mktsegment", segments)).alias("state"), nothing)
     nations = nation.select(F.col("n_nationkey").cast("bigint").alias("key"), F.col("n_regionkey").cast("bigint").alias("parent"), F.lit(None).cast("int").alias("state"), nothing)
-    return beliefs([Level(orders, customer_order), Level(customers, nation_customer), Level(nations, REGION_NATION)], PRIOR)
+    return [Level(orders, customer_order), Level(customers, nation_customer), Level(nations, REGION_NATION)]
+
+
+def forest(spark: SparkSession, sf_dir: str) -> list[DataFrame]:
+    """Beliefs of regions, nations, customers and orders."""
+    return beliefs(forest_levels(spark, sf_dir), PRIOR)
+
+
+def hierarchy_upward(spark, sf_dir):
+    """What each customer tells its nation after the upward sweep, over the nation's two states."""
+    sent = upward(forest_levels(spark, sf_dir))[1]
+    return sent.select(F.col("key").alias("c_custkey"), F.posexplode(softmax(F.col("up"))).alias("state", "p")).select("c_custkey", "state", F.round("p", 6).alias("p"))
 
 
 def hierarchy_region(spark, sf_dir):
@@ -144,6 +159,7 @@ SEG = "(SELECT count(*) FROM segs WHERE segs.seg < t.seg)"
 _CUSTOMER = _posterior("(SELECT t.*, " + SEG + " AS k FROM custb t)", "c_custkey", "BIGINT", "k", "hidden")
 
 ORACLES = {
+    "hierarchy_upward": _BASE + "SELECT c_custkey::BIGINT AS c_custkey, n::INTEGER AS state, round(exp(up - m) / sum(exp(up - m)) OVER (PARTITION BY c_custkey), 6) AS p FROM (SELECT *, max(up) OVER (PARTITION BY c_custkey) AS m FROM custup)",
     "hierarchy_region": _posterior("reg", "r_regionkey", "BIGINT", "r"),
     "hierarchy_nation": _posterior("natb", "n_nationkey", "BIGINT", "n"),
     "hierarchy_customer": _CUSTOMER,
@@ -153,4 +169,4 @@ ORACLES = {
 FROM ({_CUSTOMER}) q JOIN customer USING (c_custkey) JOIN nation ON c_nationkey = n_nationkey WHERE state = 0 GROUP BY ROLLUP (n_regionkey, n_nationkey)""",
 }
 
-QUERIES = {f.__name__: f for f in (hierarchy_region, hierarchy_nation, hierarchy_customer, hierarchy_order_status, hierarchy_loglik, posterior_rollup)}
+QUERIES = {f.__name__: f for f in (hierarchy_upward, hierarchy_region, hierarchy_nation, hierarchy_customer, hierarchy_order_status, hierarchy_loglik, posterior_rollup)}

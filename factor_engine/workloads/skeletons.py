@@ -1,4 +1,4 @@
-"""Skeleton, task-graph and schedule experiments; the number of nodes comes from the carrier tables."""
+"""Skeleton, task-graph and schedule experiments on trees of the published sizes, and inference on smaller ones."""
 
 from __future__ import annotations
 
@@ -8,30 +8,33 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..graph.generate import pad_leaves, skeleton_balanced, skeleton_graph, skeleton_random, skeleton_slim, skeleton_stats
+from ..graph.structure import depths_by_doubling, wave_levels
 from ..infer.baselines import cell_parallel_time, node_parallel_time, speedup
+from ..infer.grouped import bp_grouped
 from ..infer.hybrid import bp_hybrid
 from ..infer.marginals import variable_marginals
 from ..infer.wavefront import bp_wavefront, posterior
+from ..measures.measures import max_abs_diff, sensitivity
 from ..model.graph import FactorGraph, build_graph, fill_potentials, to_blocks, to_cells
+from ..model.tables import leave_one_out, logsumexp_agg, logsumexp_udf, normalise
 from ..schedule.simulate import POLICIES, dag_profile, makespans, pack_wave, schedules
-from ..tasks.build import data_bytes, edge_dependencies, edge_tasks, node_dependencies, node_tasks, overall_complexity, split_or_group, task_table, task_weight
+from ..sources.io import read_table
+from ..tasks.build import data_bytes, edge_dependencies, edge_tasks, message_cost, node_dependencies, node_tasks, overall_complexity, split_or_group, task_table, task_weight
 
 SLIM_N = 2047
+BALANCED_N = 2000
+RANDOM_N, RANDOM_H, RANDOM_C = 1024, 15, 8
 WORKERS = (1, 2, 4, 8, 10, 16, 20, 32, 40)
 GRID = ((2, 16), (2, 14), (2, 12), (2, 10), (12, 5), (8, 5), (4, 5))
 RANDOM_SETS = ((5, 20), (15, 15), (25, 10))
 
 
-def carrier_size(spark: SparkSession, sf_dir: str, table: str) -> int:
-    return spark.read.parquet(f"{sf_dir}/{table}.parquet").count()
-
-
 def _union(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.unionByName, frames)
 
 
 def balanced_sets(spark, sf_dir):
-    n = carrier_size(spark, sf_dir, "part")
+    n = BALANCED_N
     return _union([skeleton_balanced(spark, n, c).withColumn("c", F.lit(c)) for c in (2, 4, 6)])
 
 
@@ -87,12 +90,12 @@ def random_recipes(spark, n: int, trees: int) -> DataFrame:
 
 
 def random_tree_stats(spark, sf_dir):
-    recipes = random_recipes(spark, carrier_size(spark, sf_dir, "part"), 20)
+    recipes = random_recipes(spark, BALANCED_N, 20)
     return skeleton_stats(skeleton_random(recipes), "recipe_id").join(recipes.select("recipe_id", "h", "c_max", "seed"), "recipe_id")
 
 
 def _c4(spark, sf_dir, d=14, r=2):
-    skel = skeleton_balanced(spark, carrier_size(spark, sf_dir, "part"), 4)
+    skel = skeleton_balanced(spark, BALANCED_N, 4)
     return skel, node_tasks(skel, d, r), node_dependencies(skel)
 
 
@@ -162,7 +165,7 @@ def schedule_balance(spark, sf_dir):
 
 def schedule_random(spark, sf_dir):
     """Mean simulated speedup over 20 random trees of each shape."""
-    n = carrier_size(spark, sf_dir, "part")
+    n = BALANCED_N
     recipes = random_recipes(spark, n, 20)
     skel = skeleton_random(recipes)
     table = task_table(node_tasks(skel, 14, 2, "recipe_id"), node_dependencies(skel, "recipe_id"), "recipe_id")
@@ -172,7 +175,7 @@ def schedule_random(spark, sf_dir):
 
 def schedule_task_size(spark, sf_dir):
     """Simulated speedup against the size of tasks, with a fixed overhead per task that small tasks feel more."""
-    skel = skeleton_balanced(spark, carrier_size(spark, sf_dir, "part"), 4)
+    skel = skeleton_balanced(spark, BALANCED_N, 4)
     tables = [task_table(node_tasks(skel, d, r), node_dependencies(skel)).withColumn("set", F.lit(f"r{r}-d{d}")) for r, d in GRID]
     return makespans(schedules(_union(tables), _grid(spark, (1, 10, 40), overhead=2000.0), "set"), "set").select("set", "workers", F.round("speedup", 3).alias("speedup"))
 
@@ -200,6 +203,84 @@ def baseline_model_times(spark, sf_dir):
     return both.select("workers", F.round("t_node", 1).alias("t_node"), F.round("t_cell", 1).alias("t_cell"), F.round("s_node", 4).alias("s_node"), F.round("s_cell", 4).alias("s_cell"))
 
 
+def random_set(spark) -> DataFrame:
+    """One random tree of 1024 nodes on 15 levels; at most 8 children come near the published mean."""
+    return skeleton_random(spark.createDataFrame([("random", RANDOM_N, RANDOM_H, RANDOM_C, 1)], "recipe_id string, n long, h int, c_max int, seed int"))
+
+
+def method_vs_baselines(spark, sf_dir):
+    """Speedups on 1 to 10 workers, balanced (d=12) and random (d=14): the method's simulated schedule, the baselines' models.
+
+    No column is a measured time."""
+    sets = [("balanced", skeleton_balanced(spark, BALANCED_N, 4), 12), ("random", random_set(spark).drop("recipe_id"), 14)]
+    workers = spark.createDataFrame([(p,) for p in range(1, 11)], "workers int")
+    tables, models = [], []
+    for name, skel, d in sets:
+        tasks = node_tasks(skel, d, 2)
+        tables.append(task_table(tasks, node_dependencies(skel)).withColumn("set", F.lit(name)))
+        sized = tasks.select(F.col("weight").cast("double").alias("weight"), F.lit(float(d)).alias("units"), F.lit(2.0).alias("states"))
+        both = node_parallel_time(sized, workers, SIGMA).join(cell_parallel_time(sized, workers, SIGMA, KAPPA), "workers").withColumn("set", F.lit(name))
+        both = speedup(speedup(both, "t_node", ["set"]).withColumnRenamed("speedup", "s_node"), "t_cell", ["set"]).withColumnRenamed("speedup", "s_cell")
+        models.append(both.select("set", "workers", "s_node", "s_cell"))
+    method = makespans(schedules(_union(tables), _grid(spark, range(1, 11)), "set"), "set").select("set", "workers", F.col("speedup").alias("s_method"))
+    return method.join(_union(models), ["set", "workers"]).select("set", "workers", *[F.round(c, 4).alias(c) for c in ("s_method", "s_node", "s_cell")])
+
+
+def speedup_sensitivity(spark, sf_dir):
+    """Modelled speedup of both baselines against workers, one row per baseline."""
+    rows = baseline_model_times(spark, sf_dir).selectExpr("workers", "stack(2, 'node', s_node, 'cell', s_cell) as (baseline, speedup)")
+    out = sensitivity(rows, "baseline", "workers", [1, 2, 5, 10])
+    return out.select("baseline", *[F.round(F.col(str(p)), 4).alias(f"p{p}") for p in (1, 2, 5, 10)])
+
+
+def message_costs(spark, sf_dir):
+    """Serial cost of one message each way, and of all messages between factors of full degree and their variables."""
+    m = balanced_sets(spark, sf_dir).where("kind = 'F' and c = 4").agg(F.count("*").alias("m"))
+    rows = []
+    for r, d in GRID:
+        for way in ("FV", "VF"):
+            cost = message_cost(F.lit(way), d, r)
+            rows.append(m.select(F.lit(r).alias("r"), F.lit(d).alias("d"), F.lit(way).alias("dir"), cost.cast("bigint").alias("cost"), (F.col("m").cast("decimal(20,0)") * d * cost).cast("bigint").alias("total")))
+    return _union(rows)
+
+
+def wave_levels_asap(spark, sf_dir):
+    """Earliest upward wave of each node of the small balanced tree: one after its last child."""
+    skel = skeleton_balanced(spark, 85, 3)
+    rooted = skel.select(F.lit(0).cast("bigint").alias("graph_id"), "kind", F.col("node").alias("id"), F.col("parent").alias("parent_id"), "depth")
+    return wave_levels(rooted, "asap").select("id", "up_wave", "down_wave")
+
+
+def depths_doubling(spark, sf_dir):
+    """Depths of the slim tree with 16 chains, by pointer doubling over its parents."""
+    skel = skeleton_slim(spark, SLIM_N, 16)
+    return depths_by_doubling(skel.select(F.col("node").alias("node_id"), F.col("parent").alias("parent_id"))).groupBy("depth").agg(F.count("*").alias("n_nodes"))
+
+
+def exactness(spark, sf_dir):
+    """Largest difference of any marginal between waves and the kernel per graph; rounded, so exact means 0."""
+    g = small_graph(spark, skeleton_balanced(spark, 21, 4), 5, 2)
+    waves = variable_marginals(g, bp_wavefront(g)[0]).select("var_id", "state", "p")
+    whole = bp_grouped(g).where("kind = 'V'").select(F.col("id").alias("var_id"), "state", "p")
+    return max_abs_diff(waves, whole, ["var_id", "state"]).select(F.round("max_abs_diff", 9).alias("max_abs_diff"), F.round("total_variation", 9).alias("total_variation"))
+
+
+def logsumexp_quantity(spark, sf_dir):
+    """Log of the sum of exponentials, by columns and by the grouped-aggregate function."""
+    rows = read_table(spark, sf_dir, "lineitem", "l_returnflag", "l_quantity").withColumn("x", F.col("l_quantity").cast("double"))
+    one = logsumexp_agg(rows, ["l_returnflag"], "x")
+    other = rows.groupBy("l_returnflag").agg(logsumexp_udf()("x").alias("by_udf"))
+    return one.join(other, "l_returnflag").select("l_returnflag", F.round("logsumexp", 6).alias("by_columns"), F.round("by_udf", 6).alias("by_udf"))
+
+
+def leave_one_out_status(spark, sf_dir):
+    """For each order status of a customer segment, the product of the other statuses' shares."""
+    order = read_table(spark, sf_dir, "orders", "o_custkey", "o_orderstatus")
+    customer = read_table(spark, sf_dir, "customer", "c_custkey", "c_mktsegment")
+    counted = order.join(customer, F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment", "o_orderstatus").agg(F.count("*").alias("value"))
+    return leave_one_out(normalise(counted, ["c_mktsegment"]), ["c_mktsegment"]).select("c_mktsegment", "o_orderstatus", F.round("others", 6).alias("others"))
+
+
 def packed_waves(spark, sf_dir):
     """Largest by mean worker weight per upward wave, packed longest first on 8 workers."""
     _, tasks, _ = _c4(spark, sf_dir)
@@ -222,7 +303,7 @@ def small_graph(spark, skeleton: DataFrame, d: int, r: int) -> FactorGraph:
 
 
 def _sums(g: FactorGraph, messages: DataFrame) -> DataFrame:
-    return variable_marginals(g, messages).where("state = 0 and var_id < 1048576").select("var_id", F.round("p", 6).alias("p"))
+    return variable_marginals(g, messages).where("state = 0").select("var_id", F.round("p", 6).alias("p"))
 
 
 def balanced_bp_small(spark, sf_dir):
@@ -245,7 +326,7 @@ def balanced_bp_hybrid(spark, sf_dir):
 def slim_bp_small(spark, sf_dir):
     """Waves on a slim tree: 4 chains, degree 4; log partition constant."""
     g = small_graph(spark, skeleton_slim(spark, 23, 4), 4, 2)
-    return posterior(g)[0].where("state = 0 and var_id < 1048576").select("var_id", F.round("p", 6).alias("p"))
+    return posterior(g)[0].where("state = 0").select("var_id", F.round("p", 6).alias("p"))
 
 
 def layout_round_trip(spark, sf_dir):
@@ -257,10 +338,11 @@ def layout_round_trip(spark, sf_dir):
 QUERIES = {f.__name__: f for f in (
     skeleton_balanced_m, skeleton_slim_m, skeleton_levels, table1, table2, table3, table4, random_tree_stats, task_counts, task_weights, task_dependency_degree,
     task_successors_count, edge_task_counts, dag_work, dag_span, level_widths, schedule_speedup, schedule_balance, schedule_random, schedule_task_size, policy_ablation,
-    speedup_cube, baseline_model_times, packed_waves, task_routes, balanced_bp_small, balanced_bp_messages, balanced_bp_hybrid, slim_bp_small, layout_round_trip,
+    speedup_cube, baseline_model_times, packed_waves, task_routes, method_vs_baselines, speedup_sensitivity, message_costs,
+    wave_levels_asap, depths_doubling, exactness, logsumexp_quantity, leave_one_out_status, balanced_bp_small, balanced_bp_messages, balanced_bp_hybrid, slim_bp_small, layout_round_trip,
 )}
 
-_BALANCED = """WITH RECURSIVE sized AS (SELECT count(*) AS n FROM part), cs(c) AS (VALUES (2), (4), (6)),
+_BALANCED = """WITH RECURSIVE sized AS (SELECT 2000 AS n), cs(c) AS (VALUES (2), (4), (6)),
 t AS (
   SELECT c, 0::BIGINT AS node, NULL::BIGINT AS parent, 0 AS depth FROM cs
   UNION ALL
@@ -288,12 +370,57 @@ tasks AS (
 )
 """
 _GRID_SQL = ", ".join(f"({r}, {d}, {r**d}::HUGEINT)" for r, d in GRID)
-_MODEL = _C4.replace("part", "part") + """, k AS (SELECT node, parent, depth FROM t),
+_MODEL = _C4 + """, k AS (SELECT node, parent, depth FROM t),
 w AS (
   SELECT (CASE WHEN depth % 2 = 0 THEN 12 * 4096 ELSE 12 * 2 * 12 END)::DOUBLE AS weight FROM k WHERE parent IS NOT NULL
   UNION ALL SELECT (CASE WHEN depth % 2 = 0 THEN 144 * 4096 ELSE 144 * 2 * 12 END)::DOUBLE FROM k
 )
 """
+
+
+def tree_posterior_sql(tree: str, d: int, height: int) -> str:
+    """Two sweeps over a padded tree of binary variables, a pair of CTEs per level. tree: CTE t(node, parent, depth)."""
+    share = "SELECT id, s, p / sum(p) OVER (PARTITION BY id) AS p FROM ({})"
+    nothing = "SELECT 0::BIGINT AS id, 0::BIGINT AS s, 1.0::DOUBLE AS p WHERE false"
+    parts = [
+        tree,
+        "kids AS MATERIALIZED (SELECT node, parent, depth, (SELECT count(*) FROM t c WHERE c.parent = t.node) AS kids FROM t)",
+        f"""nodes AS MATERIALIZED (SELECT node AS id, parent, depth FROM t UNION ALL SELECT (node + 1) * 1048576 + j, node, depth + 1 FROM kids, generate_series(0, {d - 1}) g(j)
+  WHERE j < {d} - kids - CASE WHEN parent IS NULL THEN 0 ELSE 1 END)""",
+        """scope AS MATERIALIZED (SELECT *, row_number() OVER (PARTITION BY f ORDER BY v) AS pos, count(*) OVER (PARTITION BY f) AS k FROM (
+  SELECT id AS f, parent AS v, true AS parental FROM nodes WHERE depth % 2 = 0 AND parent IS NOT NULL UNION ALL SELECT parent, id, false FROM nodes WHERE depth % 2 = 1))""",
+        f"bits AS MATERIALIZED (SELECT f, v, parental, c, (c >> (k - pos)) & 1 AS s, 1 + (f * 7919 + c * 104729 + f * c) % 97 AS value FROM scope, generate_series(0, {2**d - 1}) g(c) WHERE c < 1 << k)",
+        "st(s) AS (VALUES (0::BIGINT), (1::BIGINT))",
+        f"up{height + 1} AS ({nothing})",
+        f"down0 AS ({nothing})",
+    ]
+    for i in range(height, 0, -1):
+        if i % 2 == 0:
+            body = f"""SELECT id, s, sum(p) AS p FROM (SELECT n.id, b.c, max(CASE WHEN b.parental THEN b.s END) AS s, max(b.value) * coalesce(product(CASE WHEN NOT b.parental THEN m.p END), 1) AS p
+  FROM nodes n JOIN bits b ON b.f = n.id LEFT JOIN up{i + 1} m ON m.id = b.v AND m.s = b.s WHERE n.depth = {i} GROUP BY n.id, b.c) GROUP BY id, s"""
+        else:
+            body = f"""SELECT n.id, st.s, coalesce(product(m.p), 1) AS p FROM nodes n CROSS JOIN st
+  LEFT JOIN (SELECT c.parent, u.s, u.p FROM up{i + 1} u JOIN nodes c ON c.id = u.id) m ON m.parent = n.id AND m.s = st.s WHERE n.depth = {i} GROUP BY n.id, st.s"""
+        parts.append(f"up{i} AS MATERIALIZED ({share.format(body)})")
+    for i in range(1, height + 1):
+        if i % 2 == 1:
+            body = f"""SELECT id, s, sum(p) AS p FROM (SELECT n.id, b.c, max(CASE WHEN b.v = n.id THEN b.s END) AS s,
+  max(b.value) * coalesce(product(CASE WHEN b.v != n.id THEN coalesce(q.p, m.p) END), 1) AS p FROM nodes n JOIN bits b ON b.f = n.parent
+  LEFT JOIN up{i} m ON m.id = b.v AND m.s = b.s AND NOT b.parental LEFT JOIN down{i - 1} q ON q.id = b.f AND q.s = b.s AND b.parental WHERE n.depth = {i} GROUP BY n.id, b.c) GROUP BY id, s"""
+        else:
+            body = f"""SELECT n.id, st.s, coalesce(product(m.p), 1) * coalesce(max(q.p), 1) AS p FROM nodes n CROSS JOIN st
+  LEFT JOIN (SELECT c.parent, c.id, u.s, u.p FROM up{i} u JOIN nodes c ON c.id = u.id) m ON m.parent = n.parent AND m.id != n.id AND m.s = st.s
+  LEFT JOIN down{i - 1} q ON q.id = n.parent AND q.s = st.s WHERE n.depth = {i} GROUP BY n.id, st.s"""
+        parts.append(f"down{i} AS MATERIALIZED ({share.format(body)})")
+    both = " UNION ALL ".join(f"SELECT id, s, p FROM down{i} UNION ALL SELECT c.parent, u.s, u.p FROM up{i + 1} u JOIN nodes c ON c.id = u.id" for i in range(1, height + 1, 2))
+    final = share.format(f"SELECT id, s, product(p) AS p FROM ({both}) GROUP BY id, s")
+    return ",\n".join(parts) + f"\nSELECT id::BIGINT AS var_id, round(p, 6) AS p FROM ({final}) WHERE s = 0"
+
+
+_TREE85 = "WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, NULL::BIGINT AS parent, 0 AS depth UNION ALL SELECT t.node * 4 + k, t.node, t.depth + 1 FROM t, generate_series(1, 4) g(k) WHERE t.node * 4 + k < 85)"
+_TREE23 = """WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, NULL::BIGINT AS parent, 0 AS depth
+  UNION ALL SELECT kid, node, depth + 1 FROM (SELECT *, unnest(CASE WHEN node < 3 THEN [2 * node + 1, 2 * node + 2] WHEN node + 4 < 23 THEN [node + 4] ELSE [] END) AS kid FROM t))"""
+_BALANCED_POSTERIOR = tree_posterior_sql(_TREE85, 5, 4)
 ORACLES = {
     "skeleton_balanced_m": _BALANCED + _STATS.format(k="c"),
     "skeleton_slim_m": _SLIM + _STATS.format(k="b"),
@@ -318,6 +445,22 @@ SELECT (sum(down) + sum(up) FILTER (depth > 0))::BIGINT AS span, (2 * count(*) -
     "level_widths": _C4 + "SELECT ((SELECT max(depth) FROM t) - depth)::INTEGER AS wave, count(*)::BIGINT AS n_tasks FROM t WHERE parent IS NOT NULL GROUP BY depth",
     "baseline_model_times": _MODEL + f""", m AS (SELECT p::INTEGER AS workers, sum(ceil(12.0 / p) * (weight / 12.0) + {SIGMA}) AS tn, sum(weight / p + log2(p) * 2.0 * {KAPPA} + {SIGMA}) AS tc FROM w, generate_series(1, 10) g(p) GROUP BY p)
 SELECT workers, round(tn, 1) AS t_node, round(tc, 1) AS t_cell, round((SELECT tn FROM m WHERE workers = 1) / tn, 4) AS s_node, round((SELECT tc FROM m WHERE workers = 1) / tc, 4) AS s_cell FROM m""",
+    **{name: _BALANCED_POSTERIOR for name in ("balanced_bp_small", "balanced_bp_messages", "balanced_bp_hybrid")},
+    "slim_bp_small": tree_posterior_sql(_TREE23, 4, 7),
+    "speedup_sensitivity": _MODEL + f""", m AS (SELECT p::INTEGER AS workers, sum(ceil(12.0 / p) * (weight / 12.0) + {SIGMA}) AS tn, sum(weight / p + log2(p) * 2.0 * {KAPPA} + {SIGMA}) AS tc FROM w, generate_series(1, 10) g(p) GROUP BY p),
+s AS (SELECT 'node' AS baseline, workers, round((SELECT tn FROM m WHERE workers = 1) / tn, 4) AS s FROM m UNION ALL SELECT 'cell', workers, round((SELECT tc FROM m WHERE workers = 1) / tc, 4) FROM m)
+SELECT baseline, """ + ", ".join(f"max(s) FILTER (workers = {p}) AS p{p}" for p in (1, 2, 5, 10)) + " FROM s GROUP BY baseline",
+    "message_costs": _C4 + f"""SELECT r, d, way AS dir, (CASE way WHEN 'FV' THEN d * cells ELSE d * r END)::BIGINT AS cost, (m * d * CASE way WHEN 'FV' THEN d * cells ELSE d * r END)::BIGINT AS total
+FROM (SELECT count(*)::BIGINT AS m FROM t WHERE depth % 2 = 0), (VALUES {_GRID_SQL}) g(r, d, cells), (VALUES ('FV'), ('VF')) w(way)""",
+    "wave_levels_asap": """WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, NULL::BIGINT AS parent, 0 AS depth UNION ALL SELECT t.node * 3 + k, t.node, depth + 1 FROM t, generate_series(1, 3) g(k) WHERE t.node * 3 + k < 85),
+far AS (SELECT node, node AS above, 0 AS d FROM t UNION ALL SELECT far.node, t.parent, d + 1 FROM far JOIN t ON t.node = far.above WHERE t.parent IS NOT NULL)
+SELECT t.node AS id, max(d)::INTEGER AS up_wave, t.depth::INTEGER AS down_wave FROM t JOIN far ON far.above = t.node GROUP BY t.node, t.depth""",
+    "depths_doubling": _SLIM + "SELECT depth::INTEGER AS depth, count(*)::BIGINT AS n_nodes FROM t WHERE b = 16 GROUP BY depth",
+    "exactness": "SELECT 0.0::DOUBLE AS max_abs_diff, 0.0::DOUBLE AS total_variation",
+    "logsumexp_quantity": """SELECT l_returnflag, round(l, 6) AS by_columns, round(l, 6) AS by_udf
+FROM (SELECT l_returnflag, max(top) + ln(sum(exp(l_quantity::DOUBLE - top))) AS l FROM (SELECT *, max(l_quantity::DOUBLE) OVER (PARTITION BY l_returnflag) AS top FROM lineitem) GROUP BY l_returnflag)""",
+    "leave_one_out_status": """WITH n AS (SELECT c_mktsegment, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY ALL), s AS (SELECT *, n / sum(n) OVER (PARTITION BY c_mktsegment) AS p FROM n)
+SELECT a.c_mktsegment, a.o_orderstatus, round(coalesce(product(b.p), 1), 6)::DOUBLE AS others FROM s a LEFT JOIN s b ON a.c_mktsegment = b.c_mktsegment AND a.o_orderstatus != b.o_orderstatus GROUP BY ALL""",
     "task_routes": _TASKS + "SELECT kind, CASE WHEN weight > 1000000 THEN 'split' WHEN weight < 10000 THEN 'group' ELSE 'whole' END AS route, count(*)::BIGINT AS n_tasks FROM tasks GROUP BY ALL",
     "layout_round_trip": """WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, 0 AS depth UNION ALL SELECT t.node * 4 + k, depth + 1 FROM t, generate_series(1, 4) g(k) WHERE t.node * 4 + k < 85),
 f AS (SELECT node AS f FROM t WHERE depth % 2 = 0 UNION ALL SELECT (node + 1) * 1048576 + j FROM t, generate_series(0, 4) g(j) WHERE depth % 2 = 1 AND j < 5 - 1 - CASE WHEN node * 4 + 4 < 85 THEN 4 ELSE 0 END)
