@@ -19,6 +19,8 @@ from .base import row_mark, same_row, whole_text
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 GAP = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+ANY_WORD = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"  # the same before lower-casing
+ANY_GAP = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 BLOCK_LINES = 4
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
@@ -76,21 +78,6 @@ def phrase_starts(words: Column, parts: list[str]) -> Column:
     return F.array_compact(F.transform(words, start))
 
 
-def with_words(text: Column, words: list[str]) -> Column:
-    """Whether the text holds all the words as strings: a cheap test before a dear one."""
-    out = F.lit(True)
-    for w in words:
-        out = out & text.contains(w)
-    return out
-
-
-def any_of(conditions: list[Column]) -> Column:
-    out = F.lit(False)
-    for c in conditions:
-        out = out | c
-    return out
-
-
 def template_matches(docs: DataFrame, templates: dict[str, str], threshold: float, block_lines: int) -> DataFrame:
     """The join: doc_id, mark, label, containment (best block) of all documents with a block that meets a template.
 
@@ -107,7 +94,10 @@ def template_matches(docs: DataFrame, templates: dict[str, str], threshold: floa
     heads = sorted({r[0] for r in rows})
     known = F.array(*[F.lit(w) for w in vocabulary]).cast("array<string>")
     first = F.array(*[F.lit(w) for w in heads]).cast("array<string>")
-    low = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low")).where(any_of([F.col("low").contains(h) for h in heads]))
+    # Whole texts first: one that hasn't `need` words of any template has no block that has.
+    needs = F.array(*[F.struct(F.array(*[F.lit(w) for w in ws]).alias("words"), F.lit(need).alias("need")) for ws, need in {label: (ws, need) for _, label, ws, need in rows}.values()])
+    low = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low")).withColumn("held", F.array_intersect(F.split("low", GAP, -1), known))
+    low = low.where(F.exists(needs, lambda t: F.size(F.array_intersect(t["words"], F.col("held"))) >= t["need"])) if rows else low.limit(0)
     lines = low.select("doc_id", "mark", F.transform(F.split("low", "\n", -1), lambda line: F.array_intersect(F.split(line, GAP, -1), known)).alias("lines"))
     # Each line with a word of some posting, and the lines that can share a block with it.
     at = lines.select("doc_id", "mark", "lines", F.posexplode("lines").alias("at", "line")).where(F.arrays_overlap("line", first))
@@ -131,13 +121,12 @@ def scan_licenses(docs: DataFrame, threshold: float = 0.8, templates: dict[str,
     that some block contains to `threshold` or more; best maps them to their best containment. score is 1 with a base
     phrase, else the best containment that meets the threshold, else 0. Null or empty text: no words, no labels, score 0.
     Repeated rows each give a row; other columns are left out; an empty table gives no rows."""
-    out = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low"))
-    # Base phrases. Only texts in which the words follow one another, with any gap, need word positions.
-    loose = "|".join(GAP.join(p.split()) for p in BASE_PHRASES)
-    likely = any_of([with_words(F.col("low"), p.split()) for p in BASE_PHRASES]) & F.rlike("low", F.lit(loose))
+    out = docs.select("doc_id", row_mark().alias("mark"), whole_text().alias("text"))
+    # Base phrases. Only texts in which the words follow one another, with any gap, are lower-cased and cut into words.
+    loose = "(?i)" + "|".join(ANY_GAP.join(p.split()) for p in BASE_PHRASES)
     words = F.col("words")
-    out = out.withColumn("n_words", F.regexp_count("low", F.lit(WORD)).cast("long"))
-    out = out.withColumn("words", F.when(likely, words_of(F.col("low")))).drop("low")
+    out = out.withColumn("n_words", F.regexp_count("text", F.lit(ANY_WORD)).cast("long"))
+    out = out.withColumn("words", F.when(F.rlike("text", F.lit(loose)), words_of(lowered()))).drop("text")
     for k, phrase in enumerate(BASE_PHRASES):
         out = out.withColumn(f"at{k}", F.coalesce(phrase_starts(words, phrase.split()), F.array().cast("array<int>")))
     starts = [F.col(f"at{k}") for k in range(len(BASE_PHRASES))]
