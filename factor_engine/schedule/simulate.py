@@ -143,13 +143,20 @@ def dag_profile(table: DataFrame, *keys: str) -> DataFrame:
 
 
 def makespans(schedule: DataFrame, *keys: str) -> DataFrame:
-    """keys, workers, policy, makespan, busy (sum of run times), idle share, balance (largest by mean worker time), speedup against one worker."""
+    """keys, workers, policy, makespan, busy (sum of run times), idle share, balance (largest by mean worker time), speedup
+    against one worker, overhead (worker time beyond one worker's, by that)."""
     by = [*keys, "workers", "policy"]
     per_worker = schedule.groupBy(*by, "worker").agg(F.sum(F.col("finish_t") - F.col("start_t")).alias("busy"), F.max("finish_t").alias("end"))
     out = per_worker.groupBy(*by).agg(F.max("end").alias("makespan"), F.sum("busy").alias("busy"), (F.max("busy") * F.col("workers") / F.sum("busy")).alias("balance"))
     out = out.withColumn("idle", 1 - F.col("busy") / (F.col("makespan") * F.col("workers")))
     one = F.max(F.when(F.col("workers") == 1, F.col("makespan"))).over(Window.partitionBy(*keys, "policy"))
-    return out.withColumn("speedup", one / F.col("makespan"))
+    return out.withColumn("speedup", one / F.col("makespan")).withColumn("overhead", F.col("makespan") * F.col("workers") / one - 1)
+
+
+def wave_makespans(packed: DataFrame, barrier: float, *keys: str) -> DataFrame:
+    """keys, makespan of running packed waves (pack_wave) one after another: the heaviest worker of each, and a barrier after it."""
+    heaviest = packed.groupBy(*keys, "wave", "worker").agg(F.sum("weight").alias("load")).groupBy(*keys, "wave").agg(F.max("load").alias("load"))
+    return heaviest.groupBy(*keys).agg((F.sum("load") + F.count("*") * F.lit(barrier)).alias("makespan"), F.count("*").alias("waves"))
 
 
 def pack_wave(tasks: DataFrame, workers: int, exact_rows: int = 1_000_000) -> DataFrame:

@@ -17,7 +17,7 @@ from ..infer.wavefront import bp_wavefront, posterior
 from ..measures.measures import max_abs_diff, sensitivity
 from ..model.graph import FactorGraph, build_graph, fill_potentials, to_blocks, to_cells
 from ..model.tables import leave_one_out, logsumexp_agg, logsumexp_udf, normalise
-from ..schedule.simulate import POLICIES, dag_profile, makespans, pack_wave, schedules
+from ..schedule.simulate import POLICIES, dag_profile, makespans, pack_wave, schedules, wave_makespans
 from ..sources.io import read_table
 from ..tasks.build import data_bytes, edge_dependencies, edge_tasks, message_cost, node_dependencies, node_tasks, overall_complexity, split_or_group, task_table, task_weight
 
@@ -156,7 +156,7 @@ def _grid(spark, workers=WORKERS, policies=("least_loaded",), overhead=0.0):
 
 def schedule_speedup(spark, sf_dir):
     """Simulated speedup of the least-loaded scheduler on the balanced and slim sets."""
-    return makespans(schedules(_all_tables(spark, sf_dir), _grid(spark), "set"), "set").select("set", "workers", F.round("speedup", 3).alias("speedup"), F.round("idle", 4).alias("idle"))
+    return makespans(schedules(_all_tables(spark, sf_dir), _grid(spark), "set"), "set").select("set", "workers", F.round("speedup", 3).alias("speedup"), F.round("idle", 4).alias("idle"), F.round("overhead", 4).alias("overhead"))
 
 
 def schedule_balance(spark, sf_dir):
@@ -177,7 +177,7 @@ def schedule_task_size(spark, sf_dir):
     """Simulated speedup against the size of tasks, with a fixed overhead per task that small tasks feel more."""
     skel = skeleton_balanced(spark, BALANCED_N, 4)
     tables = [task_table(node_tasks(skel, d, r), node_dependencies(skel)).withColumn("set", F.lit(f"r{r}-d{d}")) for r, d in GRID]
-    return makespans(schedules(_union(tables), _grid(spark, (1, 10, 40), overhead=2000.0), "set"), "set").select("set", "workers", F.round("speedup", 3).alias("speedup"))
+    return makespans(schedules(_union(tables), _grid(spark, (1, 2, 4, 8, 10, 20, 40), overhead=2000.0), "set"), "set").select("set", "workers", F.round("speedup", 3).alias("speedup"))
 
 
 def policy_ablation(spark, sf_dir):
@@ -289,6 +289,14 @@ def packed_waves(spark, sf_dir):
     return per.groupBy("wave").agg(F.sum("n").alias("n_tasks"), F.round(F.max("load") * 8 / F.sum("load"), 4).alias("balance"))
 
 
+def wave_barriers(spark, sf_dir):
+    """The same waves on 1, 8 and 40 workers with barriers of 0 and 1000000 units: makespan and its speedup."""
+    _, tasks, _ = _c4(spark, sf_dir)
+    waves = tasks.where("kind like 'U%'").select((-F.col("depth")).alias("wave"), "task_id", "weight")
+    rows = [wave_makespans(pack_wave(waves, p), b).withColumn("workers", F.lit(p)).withColumn("barrier", F.lit(b)) for p in (1, 8, 40) for b in (0.0, 1e6)]
+    return speedup(_union(rows), "makespan", ["barrier"]).select("workers", "barrier", "waves", "makespan", F.round("speedup", 4).alias("speedup"))
+
+
 def task_routes(spark, sf_dir):
     """Which tasks to split and which to group."""
     _, tasks, _ = _c4(spark, sf_dir)
@@ -338,7 +346,7 @@ def layout_round_trip(spark, sf_dir):
 QUERIES = {f.__name__: f for f in (
     skeleton_balanced_m, skeleton_slim_m, skeleton_levels, table1, table2, table3, table4, random_tree_stats, task_counts, task_weights, task_dependency_degree,
     task_successors_count, edge_task_counts, dag_work, dag_span, level_widths, schedule_speedup, schedule_balance, schedule_random, schedule_task_size, policy_ablation,
-    speedup_cube, baseline_model_times, packed_waves, task_routes, method_vs_baselines, speedup_sensitivity, message_costs,
+    speedup_cube, baseline_model_times, packed_waves, wave_barriers, task_routes, method_vs_baselines, speedup_sensitivity, message_costs,
     wave_levels_asap, depths_doubling, exactness, logsumexp_quantity, leave_one_out_status, balanced_bp_small, balanced_bp_messages, balanced_bp_hybrid, slim_bp_small, layout_round_trip,
 )}
 
@@ -461,6 +469,10 @@ SELECT t.node AS id, max(d)::INTEGER AS up_wave, t.depth::INTEGER AS down_wave F
 FROM (SELECT l_returnflag, max(top) + ln(sum(exp(l_quantity::DOUBLE - top))) AS l FROM (SELECT *, max(l_quantity::DOUBLE) OVER (PARTITION BY l_returnflag) AS top FROM lineitem) GROUP BY l_returnflag)""",
     "leave_one_out_status": """WITH n AS (SELECT c_mktsegment, o_orderstatus, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY ALL), s AS (SELECT *, n / sum(n) OVER (PARTITION BY c_mktsegment) AS p FROM n)
 SELECT a.c_mktsegment, a.o_orderstatus, round(coalesce(product(b.p), 1), 6)::DOUBLE AS others FROM s a LEFT JOIN s b ON a.c_mktsegment = b.c_mktsegment AND a.o_orderstatus != b.o_orderstatus GROUP BY ALL""",
+    "packed_waves": _TASKS + "SELECT depth AS wave, count(*)::BIGINT AS n_tasks, round(ceil(count(*) / 8.0) * 8 / count(*), 4)::DOUBLE AS balance FROM k WHERE parent IS NOT NULL GROUP BY depth",
+    "wave_barriers": _TASKS + """, per AS (SELECT k.depth, max(weight) AS weight, count(*) AS n FROM tasks JOIN k USING (node) WHERE tasks.kind LIKE 'U%' GROUP BY k.depth),
+m AS (SELECT p::INTEGER AS workers, b::DOUBLE AS barrier, count(*)::BIGINT AS waves, (sum(ceil(n / p::DOUBLE) * weight) + count(*) * b)::DOUBLE AS makespan FROM per, (VALUES (1), (8), (40)) w(p), (VALUES (0.0), (1000000.0)) x(b) GROUP BY p, b)
+SELECT *, round(max(makespan) FILTER (workers = 1) OVER (PARTITION BY barrier) / makespan, 4) AS speedup FROM m""",
     "task_routes": _TASKS + "SELECT kind, CASE WHEN weight > 1000000 THEN 'split' WHEN weight < 10000 THEN 'group' ELSE 'whole' END AS route, count(*)::BIGINT AS n_tasks FROM tasks GROUP BY ALL",
     "layout_round_trip": """WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, 0 AS depth UNION ALL SELECT t.node * 4 + k, depth + 1 FROM t, generate_series(1, 4) g(k) WHERE t.node * 4 + k < 85),
 f AS (SELECT node AS f FROM t WHERE depth % 2 = 0 UNION ALL SELECT (node + 1) * 1048576 + j FROM t, generate_series(0, 4) g(j) WHERE depth % 2 = 1 AND j < 5 - 1 - CASE WHEN node * 4 + 4 < 85 THEN 4 ELSE 0 END)
