@@ -9,9 +9,11 @@ from pyspark.sql import functions as F
 
 from ..functions.logs import through
 from ..infer.chain import bp_chain, bp_contract
+from ..infer.grouped import bp_grouped
 from ..infer.hierarchy import Level, beliefs, posterior_rows
 from ..infer.loopy import bp_loopy, trace_frame
 from ..infer.star import bp_star
+from ..infer.wavefront import posterior
 from ..model.graph import FactorGraph, build_graph
 from ..model.tables import entropy
 from ..sources.io import read_table
@@ -152,16 +154,21 @@ def map_state(spark, sf_dir):
     return brand_tree_marginals(spark, sf_dir).groupBy("p_brand").agg(F.max_by("state", F.struct("p", -F.col("state"))).alias("state"))
 
 
-def parity_decode(spark, sf_dir):
-    """Bits of four hex digits of each item's MD5 with an even-parity bit per digit, sent through a channel that flips some.
+DIGITS = 32
+
 
-    Each digit is a parity factor of degree 5; its support has 16 of 32 cells. Messages in closed form: with
-    t = 1 - 2p, the others' parity is odd with probability (1 - product of the others' t) / 2."""
+def parity_bits(spark, sf_dir) -> DataFrame:
+    """item_id, digit, i, bit, seen: bits of all hex digits of each item's MD5 with an even-parity bit per digit, some flipped."""
     items = read_table(spark, sf_dir, "benchmark", "item_id", "text")
-    digits = items.select("item_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.lit(4)), lambda k: F.conv(F.substring(F.md5("text"), k, F.lit(1)), 16, 10).cast("int"))).alias("digit", "v"))
+    digits = items.select("item_id", F.posexplode(F.transform(F.sequence(F.lit(1), F.lit(DIGITS)), lambda k: F.conv(F.substring(F.md5("text"), k, F.lit(1)), 16, 10).cast("int"))).alias("digit", "v"))
     bits = digits.select("item_id", "digit", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(4)), lambda i: F.when(i < 4, F.call_function("div", F.col("v"), F.pow(F.lit(2), i).cast("int")).cast("int") % 2).otherwise(F.bit_count("v") % 2))).alias("i", "bit"))
-    sent = bits.withColumn("seen", F.when((F.col("digit") * 5 + F.col("i") + F.col("item_id")) % 7 == 3, 1 - F.col("bit")).otherwise(F.col("bit")))
-    sent = sent.withColumn("t", F.when(F.col("seen") == 1, -0.8).otherwise(0.8))
+    return bits.withColumn("seen", F.when((F.col("digit") * 5 + F.col("i") + F.col("item_id")) % 7 == 3, 1 - F.col("bit")).otherwise(F.col("bit")))
+
+
+def parity_decode(spark, sf_dir):
+    """Errors before and after decoding. Messages in closed form: with t = 1 - 2p, the others' parity is odd with
+    probability (1 - product of the others' t) / 2."""
+    sent = parity_bits(spark, sf_dir).withColumn("t", F.when(F.col("seen") == 1, -0.8).otherwise(0.8))
     whole = sent.groupBy("item_id", "digit").agg(F.product("t").alias("all"))
     odd = (1 - F.col("all") / F.col("t")) / 2
     p = (1 - F.col("t")) / 2
@@ -169,6 +176,20 @@ def parity_decode(spark, sf_dir):
     return q.groupBy("item_id").agg(F.sum((F.col("seen") != F.col("bit")).cast("bigint")).alias("errors_before"), F.sum(((F.col("p1") > 0.5).cast("int") != F.col("bit")).cast("bigint")).alias("errors_after"), F.round(F.sum("p1"), 4).alias("sum_p1"))
 
 
+def parity_marginals(spark, sf_dir):
+    """The same by the engine: a graph per digit, with a sparse parity table of degree 5 (16 of 32 cells) and a noisy reading per bit."""
+    bits = parity_bits(spark, sf_dir).withColumn("graph_id", F.col("item_id").cast("bigint") * DIGITS + F.col("digit")).withColumn("var_id", F.col("i").cast("bigint"))
+    variables = bits.select("graph_id", "var_id", F.lit(2).alias("card"))
+    graphs = bits.select("graph_id").distinct()
+    parity = F.lit(100).cast("bigint").alias("factor_id")
+    scopes = graphs.select("graph_id", parity, F.array(*[F.lit(k).cast("bigint") for k in range(5)]).alias("scope")).unionByName(bits.select("graph_id", F.col("var_id").alias("factor_id"), F.array("var_id").alias("scope")))
+    even = F.explode(F.array(*[F.lit(c).cast("bigint") for c in range(32) if c.bit_count() % 2 == 0])).alias("cell")
+    seen = F.posexplode(F.when(F.col("seen") == 1, F.array(F.lit(0.1), F.lit(0.9))).otherwise(F.array(F.lit(0.9), F.lit(0.1)))).alias("cell", "value")
+    cells = graphs.select("graph_id", parity, even).withColumn("value", F.lit(1.0)).unionByName(bits.select("graph_id", F.col("var_id").alias("factor_id"), seen).withColumn("cell", F.col("cell").cast("bigint")))
+    out = bp_grouped(build_graph(variables, scopes, cells)).where("kind = 'V' and state = 1")
+    return out.select((F.expr(f"graph_id div {DIGITS}")).alias("item_id"), (F.col("graph_id") % DIGITS).alias("digit"), F.col("id").alias("i"), F.round("p", 6).alias("p1"))
+
+
 def supplier_nation_graph(spark, sf_dir) -> FactorGraph:
     """Suppliers and customer nations linked by the lines between them: a cyclic pairwise graph."""
     line = read_table(spark, sf_dir, "lineitem", "l_orderkey", "l_suppkey")
@@ -192,6 +213,18 @@ def supplier_nation_graph(spark, sf_dir) -> FactorGraph:
     return build_graph(variables, scopes, cells.withColumn("cell", F.col("cell").cast("bigint")))
 
 
+def tree_supplier_nation(spark, sf_dir):
+    """Exact posteriors on a tree inside the cyclic graph: all links of the first supplier, and each other supplier's smallest."""
+    g = supplier_nation_graph(spark, sf_dir)
+    linked = g.factors.where(F.size("scope") == 2).select("graph_id", "factor_id", F.get("scope", F.lit(0)).alias("s"), F.get("scope", F.lit(1)).alias("n"))
+    least = linked.groupBy("s").agg(F.min("n").alias("least"))
+    inside = linked.join(least, "s").where("s = 1000 or n = least").select("graph_id", "factor_id")
+    inside = inside.unionByName(g.factors.where(F.size("scope") == 1).select("graph_id", "factor_id"))
+    only = lambda df: df.join(inside, ["graph_id", "factor_id"], "left_semi")
+    out = posterior(FactorGraph(g.variables, only(g.factors), only(g.edges), only(g.cells)))[0]
+    return out.where("state = 1").select("var_id", F.round("p", 6).alias("p"))
+
+
 def loopy_supplier_nation_3it(spark, sf_dir):
     out = bp_loopy(supplier_nation_graph(spark, sf_dir), tol=0.0, max_iter=3)
     return out.marginals.where("state = 1").select("var_id", F.round("p", 6).alias("p"))
@@ -238,7 +271,7 @@ def scope_intersect(spark, sf_dir):
 
 QUERIES = {f.__name__: f for f in (
     events_filter, events_smooth, events_loglik, events_contract, conversation_smooth, doc_quality_posterior, embedding_class_posterior, embedding_confusion, page_site_posterior,
-    brand_tree_marginals, uncertain_topk, map_state, parity_decode, loopy_supplier_nation_3it, loopy_trace, bucket_range_join, asof_state, frontier_semi, domain_anti, scope_intersect,
+    brand_tree_marginals, uncertain_topk, map_state, parity_decode, parity_marginals, tree_supplier_nation, loopy_supplier_nation_3it, loopy_trace, bucket_range_join, asof_state, frontier_semi, domain_anti, scope_intersect,
 )}
 
 
@@ -328,6 +361,11 @@ v{i} AS (SELECT f.x, f.y, 1 / (1 + exp((l0 - ln(1 - f.p) + ln(1 - {unary})) - (l
 FROM un LEFT JOIN (SELECT x, sum(ln(p)) AS l1, sum(ln(1 - p)) AS l0 FROM f3 GROUP BY x) t ON t.x = un.v"""
 
 
+_PARITY = """WITH d AS (SELECT item_id, k AS digit, ('0x' || substr(md5(text), k::BIGINT + 1, 1))::INTEGER AS v FROM benchmark, generate_series(0, 31) t(k)),
+b AS (SELECT item_id, digit, i, CASE WHEN i < 4 THEN (v >> i) & 1 ELSE bit_count(v) % 2 END AS bit FROM d, (VALUES (0), (1), (2), (3), (4)) t(i)),
+s AS (SELECT *, CASE WHEN (digit * 5 + i + item_id) % 7 = 3 THEN 1 - bit ELSE bit END AS seen FROM b), t AS (SELECT *, CASE seen WHEN 1 THEN -0.8 ELSE 0.8 END::DOUBLE AS t FROM s),
+q AS (SELECT *, (1 - product(t) OVER (PARTITION BY item_id, digit) / t) / 2 AS odd, (1 - t) / 2 AS p FROM t), r AS (SELECT *, p * odd / (p * odd + (1 - p) * (1 - odd)) AS p1 FROM q)
+"""
 ORACLES = {
     "events_filter": _EVENTS + "SELECT event_id, round(f1, 6) AS p1 FROM post",
     "events_smooth": _EVENTS + "SELECT event_id, round(s1, 6) AS p1 FROM post",
@@ -341,11 +379,20 @@ ORACLES = {
     "brand_tree_marginals": _BRANDS + "SELECT * FROM post",
     "uncertain_topk": _BRANDS + "SELECT p_brand, round(sum(CASE WHEN p > 0 THEN -p * ln(p) ELSE 0 END), 4) AS entropy FROM post GROUP BY p_brand ORDER BY entropy DESC, p_brand LIMIT 10",
     "map_state": _BRANDS + "SELECT p_brand, arg_max(state, (p, -state)) AS state FROM post GROUP BY p_brand",
-    "parity_decode": """WITH d AS (SELECT item_id, k AS digit, ('0x' || substr(md5(text), k + 1, 1))::INTEGER AS v FROM benchmark, (VALUES (0), (1), (2), (3)) t(k)),
-b AS (SELECT item_id, digit, i, CASE WHEN i < 4 THEN (v >> i) & 1 ELSE bit_count(v) % 2 END AS bit FROM d, (VALUES (0), (1), (2), (3), (4)) t(i)),
-s AS (SELECT *, CASE WHEN (digit * 5 + i + item_id) % 7 = 3 THEN 1 - bit ELSE bit END AS seen FROM b), t AS (SELECT *, CASE seen WHEN 1 THEN -0.8 ELSE 0.8 END::DOUBLE AS t FROM s),
-q AS (SELECT *, (1 - product(t) OVER (PARTITION BY item_id, digit) / t) / 2 AS odd, (1 - t) / 2 AS p FROM t), r AS (SELECT *, p * odd / (p * odd + (1 - p) * (1 - odd)) AS p1 FROM q)
-SELECT item_id, sum((seen <> bit)::INT)::BIGINT AS errors_before, sum(((p1 > 0.5)::INT <> bit)::INT)::BIGINT AS errors_after, round(sum(p1), 4) AS sum_p1 FROM r GROUP BY item_id""",
+    "parity_decode": _PARITY + "SELECT item_id, sum((seen <> bit)::INT)::BIGINT AS errors_before, sum(((p1 > 0.5)::INT <> bit)::INT)::BIGINT AS errors_after, round(sum(p1), 4) AS sum_p1 FROM r GROUP BY item_id",
+    "parity_marginals": _PARITY + "SELECT item_id::BIGINT AS item_id, digit::BIGINT AS digit, i::BIGINT AS i, round(p1, 6) AS p1 FROM r",
+    "tree_supplier_nation": _LOOPY + """, te AS (SELECT x AS s, y AS n, w FROM (SELECT *, min(y) OVER (PARTITION BY x) AS least FROM e WHERE x >= 1000) WHERE x = 1000 OR y = least),
+m AS (SELECT s, n, w, ln(u * w + 1 - u) AS m1, ln(u + (1 - u) * w) AS m0 FROM te JOIN un ON v = s WHERE s <> 1000),
+a AS (SELECT v AS n, ln(u) + coalesce(sum(m1), 0) AS a1, ln(1 - u) + coalesce(sum(m0), 0) AS a0 FROM un LEFT JOIN m ON n = v WHERE v < 1000 GROUP BY v, u),
+r AS (SELECT n, w, a1, a0, greatest(a1, a0) + ln(w * exp(a1 - greatest(a1, a0)) + exp(a0 - greatest(a1, a0))) AS r1, greatest(a1, a0) + ln(exp(a1 - greatest(a1, a0)) + w * exp(a0 - greatest(a1, a0))) AS r0 FROM te JOIN a USING (n) WHERE s = 1000),
+c AS (SELECT ln(u) + coalesce((SELECT sum(r1) FROM r), 0) AS c1, ln(1 - u) + coalesce((SELECT sum(r0) FROM r), 0) AS c0 FROM un WHERE v = 1000),
+d AS (SELECT n, w, c1 - r1 - greatest(c1 - r1, c0 - r0) AS x1, c0 - r0 - greatest(c1 - r1, c0 - r0) AS x0 FROM r, c),
+b AS (SELECT a.n, a1 + coalesce(ln(w * exp(x1) + exp(x0)), 0) AS b1, a0 + coalesce(ln(exp(x1) + w * exp(x0)), 0) AS b0 FROM a LEFT JOIN d USING (n)),
+l AS (SELECT s, u, w, b1 - m1 - greatest(b1 - m1, b0 - m0) AS q1, b0 - m0 - greatest(b1 - m1, b0 - m0) AS q0 FROM m JOIN b USING (n) JOIN un ON v = s)
+SELECT v::BIGINT AS var_id, round(p, 6) AS p FROM (
+  SELECT n AS v, 1 / (1 + exp(b0 - b1)) AS p FROM b UNION ALL SELECT 1000, 1 / (1 + exp(c0 - c1)) FROM c
+  UNION ALL SELECT s, u * (exp(q1) * w + exp(q0)) / (u * (exp(q1) * w + exp(q0)) + (1 - u) * (exp(q1) + exp(q0) * w)) FROM l
+  UNION ALL SELECT v, u FROM un WHERE v > 1000 AND v NOT IN (SELECT s FROM te))""",
     "loopy_supplier_nation_3it": _loopy_sql(),
     "bucket_range_join": "SELECT CASE WHEN o_totalprice < 50000 THEN 0 WHEN o_totalprice < 150000 THEN 1 WHEN o_totalprice < 300000 THEN 2 ELSE 3 END::INTEGER AS bucket, count(*)::BIGINT AS n_orders FROM orders GROUP BY bucket",
     "asof_state": "SELECT user_id, strftime(ts, '%Y-%m-%d') AS day, arg_max(event_id, (ts, event_id)) AS event_id FROM events WHERE ts <= date_trunc('day', ts) + INTERVAL 12 HOUR GROUP BY ALL",
