@@ -23,7 +23,7 @@ from .tokens import U64, Spans, expand, grams, mix, pieces, words
 SHINGLE = 5
 SIMILARITY = 0.8
 BANDS, BAND_ROWS = 24, 4
-STAR_ROUNDS = 3
+STAR_ROUNDS = 2
 SLACK = 1e-9  # of similarities, for rounding
 SMALL_BUCKET, BLOCK = 16, 512
 MISSING = -(2**63)
@@ -242,7 +242,8 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
     members = firsts.select(F.explode("bands").alias("band"), "node", "size").distinct()
     crowded = members.groupBy("band").agg(F.min("node").alias("a"), F.max("node").alias("b"), F.min(F.struct("node", "size")).alias("center"), F.count("*").alias("n")).where("a < b")
     crowded = materialise(crowded.select("band", "center", "n"), "bucket-sizes")
-    members = materialise(spread_join(members, crowded, ["band"], ("node",)), "buckets")
+    sizes = tuple(crowded.agg(F.sum("n"), F.max("n")).first())
+    members = materialise(spread_join(members, crowded, ["band"], ("node",), counted=sizes), "buckets")
     heads = copies.select(F.col("k1").alias("node"), F.col("copy_of").alias("doc_id"))
     texts = rows.select("doc_id", F.col("k1").alias("node"), "text")
     if not signed.groupBy("doc_id", "k1").count().where("count > 1").isEmpty():
@@ -258,24 +259,21 @@ def near_duplicates(docs: DataFrame, similarity: float = SIMILARITY, bands: int
     for round_ in range(1, STAR_ROUNDS + 1):
         classes = components(links.select("a", "b"))
         labelled = members.join(classes, "node", "left").withColumn("component", F.coalesce("component", "node"))
-        labelled = materialise(labelled, "labelled-buckets")
         mixed = labelled.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("n")).where("low < high").select("band", "high", "n")
-        mixed = materialise(mixed, "mixed-buckets")
-        open_ = materialise(spread_join(labelled, mixed, ["band"], ("node",)), "open-buckets")
+        open_ = materialise(spread_join(labelled, mixed, ["band"], ("node",), counted=sizes), "open-buckets")
         if open_.isEmpty():
             break
         if round_ < STAR_ROUNDS:
             # Another star: from the smallest member of the bucket's last class to the members of other classes.
-            center = open_.where("component = high").groupBy("band").agg(F.min(F.struct("node", "size")).alias("center"))
-            center = materialise(center.join(mixed.select("band", "n"), "band"), "bucket-centers")
-            pairs = spread_join(open_.where("component != high"), center, ["band"], ("node",)).select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where(alike)
+            center = open_.groupBy("band").agg(F.min(F.when(F.col("component") == F.col("high"), F.struct("node", "size"))).alias("center"), F.count("*").alias("n"))
+            pairs = spread_join(open_.where("component != high"), center, ["band"], ("node",), counted=sizes).select("node", "size", F.col("center.node").alias("center"), F.col("center.size").alias("center_size")).where(alike)
             more = None
         else:
-            sizes = open_.groupBy("band").agg(F.count("*").alias("n"))
-            few = open_.join(sizes.where(F.col("n") <= SMALL_BUCKET), "band")
+            held = open_.groupBy("band").agg(F.count("*").alias("n"))
+            few = open_.join(held.where(F.col("n") <= SMALL_BUCKET), "band")
             other = few.select("band", F.col("node").alias("center"), F.col("size").alias("center_size"), F.col("component").alias("other"))
             pairs = few.join(other, "band").where("component < other").where(alike)
-            more = crowded_links(open_, sizes, heads, texts, similarity)
+            more = crowded_links(open_, held, heads, texts, similarity)
         pairs = pairs.select(F.least("node", "center").alias("a"), F.greatest("node", "center").alias("b")).distinct()
         found = verified(pairs, heads, texts, similarity).select("a", "b", "similarity")
         links = materialise(links.unionByName(found if more is None else found.unionByName(more)), "links")
