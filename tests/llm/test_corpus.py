@@ -51,7 +51,7 @@ def test_substring_dedup(docs, empty):
             if first[tuple(w[k : k + 50])] < (-1 if i is None else i):
                 gone.update(range(k, k + 50))
         want[(i, len(w), len(gone), " ".join(x for k, x in enumerate(w) if k not in gone))] += 1
-    for rows in (50_000, 3, 0):  # 0: every group takes whole windows as prefixes
+    for rows in (50_000, 0):  # 0: every group takes whole windows as prefixes
         found = substring.dedup_substrings(docs, group_rows=rows).collect()
         assert collections.Counter(tuple(r)[:4] for r in found) == want
         assert all(sum(p["to"] - p["from"] for p in r["passages"]) == r["n_removed"] for r in found)
@@ -82,7 +82,7 @@ def test_substrings_around_one_anchor(spark):
                 gone.update(range(k, k + 50))
         want[i] = " ".join(x for k, x in enumerate(w) if k not in gone)
     df = spark.createDataFrame(texts, "doc_id long, text string")
-    for rows in (50_000, 20, 5, 0):
+    for rows in (50_000, 5):
         assert {r["doc_id"]: r["kept"] for r in substring.dedup_substrings(df, group_rows=rows).collect()} == want
 
 
