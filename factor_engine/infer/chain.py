@@ -7,6 +7,10 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.radix import state_at
+from ..graph.structure import orient
+from ..model.graph import FactorGraph
+from ..model.tables import product_agg
 from ..sources.io import cut
 from .kernels import chain_posteriors
 
@@ -77,3 +81,38 @@ def bp_contract(steps: DataFrame, states: int) -> DataFrame:
     at = levels[0].join(around, ["key", "pos"])
     ahead = F.transform(_columns(F.col("m")), lambda c: _dot(F.col("left"), c))
     return at.select("key", "pos", _unit(F.zip_with(ahead, F.col("right"), lambda a, b: a * b)).alias("p"))
+
+
+def bp_contract_graph(g: FactorGraph) -> DataFrame:
+    """Posteriors of graphs that are paths of variables joined by pair factors, any number of unary factors beside: graph_id,
+    var_id, state, p. All variables have the same number of states. Side leaves of a slim tree's chains are summed out
+    beforehand (plans.rewrites.sum_out_leaves). Rounds grow with the logarithm of a path's length after it is oriented."""
+    states = g.variables.agg(F.max("card")).first()[0]
+    if states is None:
+        return g.variables.select("graph_id", "var_id", F.lit(0).cast("bigint").alias("state"), F.lit(0.0).alias("p"))
+    pairs = g.factors.where(F.size("scope") == 2).select("graph_id", "factor_id")
+    touching = g.edges.join(pairs, ["graph_id", "factor_id"]).groupBy("graph_id", "var_id").agg(F.count("*").alias("n"))
+    ends = g.variables.join(touching, ["graph_id", "var_id"], "left").where("coalesce(n, 0) <= 1").groupBy("graph_id").agg(F.min("var_id").alias("id"))
+    path = FactorGraph(g.variables, g.factors.join(pairs, ["graph_id", "factor_id"]), g.edges.join(pairs, ["graph_id", "factor_id"]), g.cells)
+    rooted = cut(orient(path, ends.select("graph_id", F.lit("V").alias("kind"), "id")), "path")
+    place = rooted.where("kind = 'V'").select("graph_id", F.col("id").alias("var_id"), F.expr("cast(depth div 2 as bigint)").alias("pos"), F.col("parent_id").alias("factor_id"))
+    every = place.withColumn("state", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(states - 1).cast("bigint"))))
+    lone = g.edges.join(g.factors.where(F.size("scope") == 1).select("graph_id", "factor_id"), ["graph_id", "factor_id"]).join(g.cells, ["graph_id", "factor_id"])
+    unary = lone.groupBy("graph_id", "var_id", F.col("cell").alias("state")).agg(product_agg("value").alias("own"), F.count("*").alias("held"))
+    many = lone.select("graph_id", "var_id", "factor_id").distinct().groupBy("graph_id", "var_id").agg(F.count("*").alias("many"))
+    # A unary table without a cell for some state is 0 there.
+    own = every.join(unary, ["graph_id", "var_id", "state"], "left").join(many, ["graph_id", "var_id"], "left")
+    own = own.withColumn("own", F.when(F.col("many").isNull(), 1.0).when(F.coalesce("held", F.lit(0)) < F.col("many"), 0.0).otherwise(F.col("own")))
+    here, above = (g.edges.select("graph_id", "factor_id", F.col("var_id").alias(f"{x}_var"), F.col("stride").alias(f"{x}_stride"), F.col("card").alias(f"{x}_card")) for x in ("a", "b"))
+    moved = place.where("factor_id is not null").join(here.withColumnRenamed("a_var", "var_id"), ["graph_id", "factor_id", "var_id"]).join(above, ["graph_id", "factor_id"]).where("b_var != var_id").join(g.cells, ["graph_id", "factor_id"])
+    at = lambda x: state_at(F.col("cell"), F.col(f"{x}_stride"), F.col(f"{x}_card"))
+    table = moved.select("graph_id", "var_id", at("b").alias("before"), at("a").alias("state"), "value")
+    # Rows of the first variable all carry its own table.
+    rows = own.withColumn("before", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(states - 1).cast("bigint")))).join(table, ["graph_id", "var_id", "before", "state"], "left")
+    value = F.when(F.col("factor_id").isNull(), F.col("own")).otherwise(F.coalesce("value", F.lit(0.0)) * F.col("own"))
+    by_row = rows.groupBy("graph_id", "var_id", "pos", "before").agg(F.transform(F.array_sort(F.collect_list(F.struct("state", value.alias("v")))), lambda x: x["v"]).alias("row"))
+    steps = by_row.groupBy("graph_id", "var_id", "pos").agg(F.transform(F.array_sort(F.collect_list(F.struct("before", "row"))), lambda x: x["row"]).alias("m"))
+    steps = cut(steps, "path-tables")
+    out = bp_contract(steps.select(F.col("graph_id").alias("key"), "pos", "m"), states).withColumnRenamed("key", "graph_id")
+    flat = out.join(place.select("graph_id", "var_id", "pos"), ["graph_id", "pos"]).select("graph_id", "var_id", F.posexplode("p").alias("state", "p"))
+    return flat.select("graph_id", "var_id", F.col("state").cast("bigint").alias("state"), "p")

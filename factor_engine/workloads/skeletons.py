@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from ..graph.generate import pad_leaves, skeleton_balanced, skeleton_graph, skeleton_random, skeleton_slim, skeleton_stats
 from ..graph.structure import depths_by_doubling, wave_levels
 from ..infer.baselines import cell_parallel_time, node_parallel_time, speedup
+from ..infer.chain import bp_contract_graph
 from ..infer.grouped import bp_grouped
 from ..infer.hybrid import bp_hybrid
 from ..infer.marginals import variable_marginals
@@ -17,6 +18,7 @@ from ..infer.wavefront import bp_wavefront, posterior
 from ..measures.measures import max_abs_diff, sensitivity
 from ..model.graph import FactorGraph, build_graph, fill_potentials, to_blocks, to_cells
 from ..model.tables import leave_one_out, logsumexp_agg, logsumexp_udf, normalise
+from ..plans.rewrites import sum_out_leaves
 from ..schedule.simulate import POLICIES, dag_profile, makespans, pack_wave, schedules, wave_makespans
 from ..sources.io import read_table
 from ..tasks.build import data_bytes, edge_dependencies, edge_tasks, message_cost, node_dependencies, node_tasks, overall_complexity, split_or_group, task_table, task_weight
@@ -337,6 +339,13 @@ def slim_bp_small(spark, sf_dir):
     return posterior(g)[0].where("state = 0").select("var_id", F.round("p", 6).alias("p"))
 
 
+def chain_contract_small(spark, sf_dir):
+    """A chain of 21 nodes with side leaves: the leaves summed out, the rest contracted in logarithmically many rounds."""
+    g = small_graph(spark, skeleton_slim(spark, 21, 1), 4, 2)
+    inner = sum_out_leaves(g, g.variables.where("var_id < 1048576").select("graph_id", "var_id"))
+    return bp_contract_graph(inner).where("state = 0").select("var_id", F.round("p", 6).alias("p"))
+
+
 def layout_round_trip(spark, sf_dir):
     """Cells to blocks of 8 cells and back."""
     g = small_graph(spark, skeleton_balanced(spark, 85, 4), 5, 2)
@@ -347,7 +356,7 @@ QUERIES = {f.__name__: f for f in (
     skeleton_balanced_m, skeleton_slim_m, skeleton_levels, table1, table2, table3, table4, random_tree_stats, task_counts, task_weights, task_dependency_degree,
     task_successors_count, edge_task_counts, dag_work, dag_span, level_widths, schedule_speedup, schedule_balance, schedule_random, schedule_task_size, policy_ablation,
     speedup_cube, baseline_model_times, packed_waves, wave_barriers, task_routes, method_vs_baselines, speedup_sensitivity, message_costs,
-    wave_levels_asap, depths_doubling, exactness, logsumexp_quantity, leave_one_out_status, balanced_bp_small, balanced_bp_messages, balanced_bp_hybrid, slim_bp_small, layout_round_trip,
+    wave_levels_asap, depths_doubling, exactness, logsumexp_quantity, leave_one_out_status, balanced_bp_small, balanced_bp_messages, balanced_bp_hybrid, slim_bp_small, chain_contract_small, layout_round_trip,
 )}
 
 _BALANCED = """WITH RECURSIVE sized AS (SELECT 2000 AS n), cs(c) AS (VALUES (2), (4), (6)),
@@ -455,6 +464,7 @@ SELECT (sum(down) + sum(up) FILTER (depth > 0))::BIGINT AS span, (2 * count(*) -
 SELECT workers, round(tn, 1) AS t_node, round(tc, 1) AS t_cell, round((SELECT tn FROM m WHERE workers = 1) / tn, 4) AS s_node, round((SELECT tc FROM m WHERE workers = 1) / tc, 4) AS s_cell FROM m""",
     **{name: _BALANCED_POSTERIOR for name in ("balanced_bp_small", "balanced_bp_messages", "balanced_bp_hybrid")},
     "slim_bp_small": tree_posterior_sql(_TREE23, 4, 7),
+    "chain_contract_small": "SELECT * FROM (" + tree_posterior_sql("WITH RECURSIVE t AS (SELECT 0::BIGINT AS node, NULL::BIGINT AS parent, 0 AS depth UNION ALL SELECT node + 1, node, depth + 1 FROM t WHERE node < 20)", 4, 21) + ") WHERE var_id < 1048576",
     "speedup_sensitivity": _MODEL + f""", m AS (SELECT p::INTEGER AS workers, sum(ceil(12.0 / p) * (weight / 12.0) + {SIGMA}) AS tn, sum(weight / p + log2(p) * 2.0 * {KAPPA} + {SIGMA}) AS tc FROM w, generate_series(1, 10) g(p) GROUP BY p),
 s AS (SELECT 'node' AS baseline, workers, round((SELECT tn FROM m WHERE workers = 1) / tn, 4) AS s FROM m UNION ALL SELECT 'cell', workers, round((SELECT tc FROM m WHERE workers = 1) / tc, 4) FROM m)
 SELECT baseline, """ + ", ".join(f"max(s) FILTER (workers = {p}) AS p{p}" for p in (1, 2, 5, 10)) + " FROM s GROUP BY baseline",
