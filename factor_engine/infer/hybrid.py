@@ -14,7 +14,7 @@ from ..graph.structure import choose_root, orient
 from ..model.graph import FactorGraph, whole_tables
 from ..sources.io import clustered, cut
 from .kernels import stacked_messages
-from .messages import EDGE, factor_wave, inbox_by_factor
+from .messages import EDGE, box_of, factor_wave, inbox_by_factor, with_columns_of
 from .wavefront import FACTOR, Waves
 
 BIG_CELLS = 1 << 16
@@ -56,8 +56,9 @@ def _kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def kernel_wave(g: FactorGraph, tables: DataFrame, targets: DataFrame, inbox: DataFrame) -> DataFrame:
     """factor_wave for small tables: each factor is one row with its whole array."""
-    t = targets.join(g.edges.select(*EDGE, "pos"), EDGE).groupBy("graph_id", "factor_id").agg(F.collect_list(F.struct("var_id", "pos")).alias("targets"))
-    work = tables.join(t, ["graph_id", "factor_id"]).join(inbox_by_factor(g.edges, inbox), ["graph_id", "factor_id"], "left").withColumn("logz", F.coalesce("logz", F.lit(0.0)))
+    t = with_columns_of(targets, g.edges, "pos").groupBy("graph_id", "factor_id").agg(F.collect_list(F.struct("var_id", "pos")).alias("targets"))
+    work = tables.join(t, ["graph_id", "factor_id"]).join(inbox_by_factor(inbox), ["graph_id", "factor_id"], "left")
+    work = work.withColumn("box", box_of(F.col("by_var"), F.col("scope"))).withColumn("logz", F.coalesce("logz", F.lit(0.0)))
     out = work.select("graph_id", "factor_id", "cards", "vals", "targets", "box", "logz").mapInArrow(_kernel, SENT)
     return out.select(*EDGE, F.lit("FV").alias("dir"), "state", "p", "logz")
 

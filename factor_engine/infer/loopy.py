@@ -33,7 +33,7 @@ def bp_loopy(g: FactorGraph, tol: float = 1e-9, max_iter: int = 50, damping: flo
     # Written once, bucketed by factor: a round moves messages only.
     factor = ["graph_id", "factor_id"]
     g = FactorGraph(cut(g.variables, "variables"), clustered(g.factors, factor, "factors"), clustered(g.edges, factor, "edges"), clustered(g.cells, factor, "cells"))
-    edges = g.edges.select(*EDGE)
+    edges = g.edges.select(*EDGE, "pos", "card")
     now, trace = cut(start_messages(g), "loopy"), []
     for i in range(1, max_iter + 1):
         new = factor_wave(g, edges, now.where("dir = 'VF'")).unionByName(variable_wave(g, edges, now.where("dir = 'FV'")))

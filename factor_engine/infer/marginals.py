@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..model.graph import FactorGraph
 from ..model.tables import normalise, product_agg
-from .messages import _times, inbox_by_factor
+from .messages import _times, box_of, inbox_by_factor
 
 
 def variable_marginals(g: FactorGraph, messages: DataFrame) -> DataFrame:
@@ -18,10 +18,16 @@ def variable_marginals(g: FactorGraph, messages: DataFrame) -> DataFrame:
     return normalise(rows, ["graph_id", "var_id"]).select("graph_id", "var_id", "state", "p")
 
 
+def _placed(g: FactorGraph, inbox: DataFrame) -> DataFrame:
+    """The inboxes with their factors' cards and strides, vectors by position."""
+    rows = inbox.join(g.factors.select("graph_id", "factor_id", "scope", "cards", "strides"), ["graph_id", "factor_id"])
+    return rows.withColumn("box", box_of(F.col("by_var"), F.col("scope"))).drop("by_var", "scope")
+
+
 def factor_marginals(g: FactorGraph, messages: DataFrame) -> DataFrame:
     """graph_id, factor_id, cell, p over the cells that are not 0."""
-    box = inbox_by_factor(g.edges, messages.where("dir = 'VF'"))
-    rows = g.cells.join(box, ["graph_id", "factor_id"]).join(g.factors.select("graph_id", "factor_id", "cards", "strides"), ["graph_id", "factor_id"])
+    box = inbox_by_factor(messages.where("dir = 'VF'"))
+    rows = g.cells.join(_placed(g, box), ["graph_id", "factor_id"])
     value = _times(F.col("value"), F.col("box"), F.col("cards"), F.col("strides"), F.col("cell"), None)
     return normalise(rows.withColumn("value", value), ["graph_id", "factor_id"]).select("graph_id", "factor_id", "cell", "p")
 
@@ -30,8 +36,8 @@ def log_partition(g: FactorGraph, messages: DataFrame, roots: DataFrame) -> Data
     """graph_id, logz: the roots' sums and the constants that the messages to them carry, over all components."""
     up = messages.select("graph_id", "factor_id", "var_id", "dir", "state", "p", "logz")
     f_root = roots.where("kind = 'F'").select("graph_id", F.col("id").alias("factor_id"))
-    box = inbox_by_factor(g.edges, up.where("dir = 'VF'").join(f_root, ["graph_id", "factor_id"]))
-    cells = g.cells.join(f_root, ["graph_id", "factor_id"]).join(box, ["graph_id", "factor_id"]).join(g.factors.select("graph_id", "factor_id", "cards", "strides"), ["graph_id", "factor_id"])
+    box = inbox_by_factor(up.where("dir = 'VF'").join(f_root, ["graph_id", "factor_id"]))
+    cells = g.cells.join(f_root, ["graph_id", "factor_id"]).join(_placed(g, box), ["graph_id", "factor_id"])
     value = _times(F.col("value"), F.col("box"), F.col("cards"), F.col("strides"), F.col("cell"), None)
     at_f = cells.groupBy("graph_id", "factor_id").agg((F.log(F.sum(value)) + F.max("logz")).alias("logz"))
     v_root = roots.where("kind = 'V'").select("graph_id", F.col("id").alias("var_id")).join(g.variables.select("graph_id", "var_id", "card"), ["graph_id", "var_id"])

@@ -28,11 +28,24 @@ def _times(value: Column, box: Column, cards: Column, strides: Column, cell: Col
     return F.aggregate(places, value.cast("double"), step)
 
 
-def inbox_by_factor(edges: DataFrame, messages: DataFrame) -> DataFrame:
-    """graph_id, factor_id, box (position -> vector), logz (sum over the messages)."""
+def inbox_by_factor(messages: DataFrame) -> DataFrame:
+    """graph_id, factor_id, by_var (variable -> vector), logz (sum over the messages)."""
     vectors = messages.groupBy(*EDGE).agg(F.transform(F.array_sort(F.collect_list(F.struct("state", "p"))), lambda x: x["p"]).alias("vals"), F.max("logz").alias("logz"))
-    placed = vectors.join(edges.select(*EDGE, "pos"), EDGE)
-    return placed.groupBy("graph_id", "factor_id").agg(F.map_from_entries(F.collect_list(F.struct("pos", "vals"))).alias("box"), F.sum("logz").alias("logz"))
+    return vectors.groupBy("graph_id", "factor_id").agg(F.map_from_entries(F.collect_list(F.struct("var_id", "vals"))).alias("by_var"), F.sum("logz").alias("logz"))
+
+
+def box_of(by_var: Column, scope: Column) -> Column:
+    """The vectors by position in the scope (position -> vector); a null map gives an empty one."""
+    placed = F.transform(scope, lambda v, k: F.struct(k.alias("k"), F.try_element_at(by_var, v).alias("vals")))
+    none = F.map_from_arrays(F.array().cast("array<int>"), F.array().cast("array<array<double>>"))
+    return F.when(by_var.isNull(), none).otherwise(F.map_from_entries(F.filter(placed, lambda x: x["vals"].isNotNull())))
+
+
+def with_columns_of(targets: DataFrame, edges: DataFrame, *names: str) -> DataFrame:
+    """targets with the named columns of their edges, joined only if some is missing."""
+    if all(n in targets.columns for n in names):
+        return targets.select(*EDGE, *names)
+    return targets.select(*EDGE).join(edges.select(*EDGE, *names), EDGE)
 
 
 def factor_wave(g: FactorGraph, targets: DataFrame, inbox: DataFrame, granularity: str = "edge") -> DataFrame:
@@ -40,11 +53,10 @@ def factor_wave(g: FactorGraph, targets: DataFrame, inbox: DataFrame, granularit
 
     edge: one product per target without its own message. node: one product per cell with all messages, from which the
     target's own is divided out; where it is 0 the product is taken without it."""
-    t = targets.join(g.edges.select(*EDGE, "pos"), EDGE).groupBy("graph_id", "factor_id").agg(F.collect_list(F.struct("var_id", "pos")).alias("targets"))
-    box = inbox_by_factor(g.edges, inbox)
-    work = t.join(box, ["graph_id", "factor_id"], "left").join(g.factors.select("graph_id", "factor_id", "cards", "strides"), ["graph_id", "factor_id"])
-    empty = F.map_from_arrays(F.array().cast("array<int>"), F.array().cast("array<array<double>>"))
-    work = work.withColumn("box", F.coalesce("box", empty)).withColumn("logz", F.coalesce("logz", F.lit(0.0)))
+    targets = with_columns_of(targets, g.edges, "pos", "card")
+    t = targets.groupBy("graph_id", "factor_id").agg(F.collect_list(F.struct("var_id", "pos")).alias("targets"))
+    work = t.join(inbox_by_factor(inbox), ["graph_id", "factor_id"], "left").join(g.factors.select("graph_id", "factor_id", "scope", "cards", "strides"), ["graph_id", "factor_id"])
+    work = work.withColumn("box", box_of(F.col("by_var"), F.col("scope"))).withColumn("logz", F.coalesce("logz", F.lit(0.0))).drop("by_var", "scope")
     rows = g.cells.join(work, ["graph_id", "factor_id"])
     args = (F.col("box"), F.col("cards"), F.col("strides"), F.col("cell"))
     if granularity == "node":
@@ -57,8 +69,7 @@ def factor_wave(g: FactorGraph, targets: DataFrame, inbox: DataFrame, granularit
         without = F.when(own > 0, F.col("full") / own).otherwise(without)
     summed = rows.groupBy("graph_id", "factor_id", F.col("t.var_id").alias("var_id"), F.col("t.pos").alias("pos"), state.alias("state")).agg(F.sum(without).alias("value"), F.max("logz").alias("inner_logz"))
     # Cells left out are zeros: give every state of the target a row.
-    cards = g.edges.select(*EDGE, "card")
-    every = targets.join(cards, EDGE).select(*EDGE, F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("card").cast("bigint") - 1)).alias("state"))
+    every = targets.select(*EDGE, F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("card").cast("bigint") - 1)).alias("state"))
     filled = every.join(summed.drop("pos"), [*EDGE, "state"], "left").withColumn("value", F.coalesce("value", F.lit(0.0)))
     done = normalise(filled, EDGE)
     inner = F.max("inner_logz").over(Window.partitionBy(*EDGE))
@@ -73,8 +84,7 @@ def variable_wave(g: FactorGraph, targets: DataFrame, inbox: DataFrame) -> DataF
     log = F.when(F.col("p") > 0, F.log("p")).otherwise(0.0)
     totals = inbox.groupBy("graph_id", "var_id", "state").agg(F.sum(log).alias("lp"), F.sum(zero).alias("nz"), F.sum("logz").alias("all_logz"))
     own = inbox.select(*EDGE, "state", log.alias("own_lp"), zero.alias("own_nz"), F.col("logz").alias("own_logz"))
-    cards = g.edges.select(*EDGE, "card")
-    every = targets.join(cards, EDGE).select(*EDGE, F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("card").cast("bigint") - 1)).alias("state"))
+    every = with_columns_of(targets, g.edges, "card").select(*EDGE, F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("card").cast("bigint") - 1)).alias("state"))
     rows = every.join(totals, ["graph_id", "var_id", "state"], "left").join(own, [*EDGE, "state"], "left").na.fill(0, ["nz", "own_nz"]).na.fill(0.0, ["lp", "own_lp", "all_logz", "own_logz"])
     value = F.when(F.col("nz") - F.col("own_nz") > 0, 0.0).otherwise(F.exp(F.col("lp") - F.col("own_lp")))
     done = normalise(rows.withColumn("value", value), EDGE)

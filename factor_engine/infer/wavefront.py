@@ -92,7 +92,7 @@ class Waves:
     def targets(self, depth: int, child: str) -> DataFrame:
         """Edges whose child is of the given kind, at the given depth."""
         level = depth - (child == "V")
-        return self.levels.only(self.levels.edges, level).where((F.col("depth") == depth) & (F.col("child") == child)).select(*EDGE)
+        return self.levels.only(self.levels.edges, level).where((F.col("depth") == depth) & (F.col("child") == child)).select(*EDGE, "pos", "card")
 
     def inbox(self, depth: int, upward: bool, direction: str) -> DataFrame:
         """All that the senders of a wave have received in one direction: from the levels next to theirs."""
