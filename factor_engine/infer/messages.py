@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.radix import state_at
 from ..model.graph import FactorGraph
-from ..model.tables import normalise
+from ..model.tables import normalise, normalise_logs
 
 EDGE = ["graph_id", "factor_id", "var_id"]
 MESSAGE = [*EDGE, "dir", "state", "p", "logz"]
@@ -86,8 +86,8 @@ def variable_wave(g: FactorGraph, targets: DataFrame, inbox: DataFrame) -> DataF
     own = inbox.select(*EDGE, "state", log.alias("own_lp"), zero.alias("own_nz"), F.col("logz").alias("own_logz"))
     every = with_columns_of(targets, g.edges, "card").select(*EDGE, F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("card").cast("bigint") - 1)).alias("state"))
     rows = every.join(totals, ["graph_id", "var_id", "state"], "left").join(own, [*EDGE, "state"], "left").na.fill(0, ["nz", "own_nz"]).na.fill(0.0, ["lp", "own_lp", "all_logz", "own_logz"])
-    value = F.when(F.col("nz") - F.col("own_nz") > 0, 0.0).otherwise(F.exp(F.col("lp") - F.col("own_lp")))
-    done = normalise(rows.withColumn("value", value), EDGE)
+    others = rows.withColumn("lp", F.col("lp") - F.col("own_lp")).withColumn("nz", F.col("nz") - F.col("own_nz"))
+    done = normalise_logs(others, EDGE, "lp", "nz")
     return done.select(*EDGE, F.lit("VF").alias("dir"), "state", "p", (F.col("logz") + F.col("all_logz") - F.col("own_logz")).alias("logz"))
 
 

@@ -37,6 +37,18 @@ def normalise(df: DataFrame, keys: list[str], value: str = "value", out: str = "
     return df.withColumn("logz", F.when(total > 0, F.log(total))).withColumn(out, F.when(total > 0, F.col(value) / total))
 
 
+def normalise_logs(df: DataFrame, keys: list[str], log: str, zeros: str, out: str = "p") -> DataFrame:
+    """As normalise, for values given as the logarithm of their factors that aren't 0 and the number of those that are.
+
+    Logs are shifted by the group's largest before they are raised, so no number of factors underflows."""
+    w = Window.partitionBy(*keys)
+    held = F.when(F.col(zeros) == 0, F.col(log))
+    top = F.max(held).over(w)
+    value = F.coalesce(F.exp(held - top), F.lit(0.0))
+    total = F.sum(value).over(w)
+    return df.withColumn("logz", F.log(total) + top).withColumn(out, F.when(top.isNotNull(), value / total))
+
+
 def leave_one_out(df: DataFrame, keys: list[str], value: str = "p", out: str = "others") -> DataFrame:
     """Product of the other rows' values in each group of keys, zeros counted apart, so no division by 0."""
     w = Window.partitionBy(*keys)
@@ -54,6 +66,12 @@ def product_agg(value: str) -> Column:
     return F.when(F.sum((F.col(value) == 0).cast("int")) > 0, 0.0).otherwise(F.exp(F.sum(F.when(F.col(value) > 0, F.log(value)).otherwise(0.0))))
 
 
+def log_product(value: str) -> list[Column]:
+    """A group's product for normalise_logs: lp, the sum of logs, and nz, the number of zeros; both combine on the map side."""
+    zero = (F.col(value) == 0).cast("int")
+    return [F.sum(F.when(F.col(value) > 0, F.log(value)).otherwise(0.0)).alias("lp"), F.sum(zero).alias("nz")]
+
+
 def logsumexp_agg(df: DataFrame, keys: list[str], value: str) -> DataFrame:
     """log of the sum of exponentials per group, shifted by the group's maximum."""
     top = df.withColumn("_top", F.max(value).over(Window.partitionBy(*keys)))
