@@ -70,6 +70,9 @@ def solve_tree(cards: dict[int, int], factors: dict[int, tuple[list[int], np.nda
             if f != skip:
                 x = x * messages[f, v, "FV"]
                 s += scale[f, v, "FV"]
+                total = x.sum()
+                if 0 < total < 1e-100:  # many factors: before it underflows
+                    x, s = x / total, s + float(np.log(total))
         return x, s
 
     def from_factor(f: int, skip: int | None) -> tuple[np.ndarray, float]:

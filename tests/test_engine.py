@@ -10,9 +10,11 @@ from factor_engine.graph.generate import skeleton_balanced, skeleton_slim
 from factor_engine.graph.structure import choose_root, orient
 from factor_engine.infer.grouped import bp_grouped, bp_serial
 from factor_engine.infer.kernels import kernel_messages, stacked_messages
+from factor_engine.infer.loopy import bp_loopy
 from factor_engine.infer.marginals import variable_marginals
-from factor_engine.infer.wavefront import Waves, bp_wavefront
+from factor_engine.infer.wavefront import Waves, bp_wavefront, posterior
 from factor_engine.measures.measures import stage_metrics, timed, totals
+from factor_engine.model.graph import build_graph
 from factor_engine.schedule.simulate import pack_wave
 from factor_engine.sources.io import clustered, cut, read_edge_list, read_graph, read_recipes, write_graph
 from factor_engine.streaming.filter import evidence_sessions, filter_stream, run_available
@@ -149,3 +151,20 @@ def test_large_waves_are_dealt_in_snake_order(spark):
 def test_balanced_tree_of_the_published_shape(spark):
     skel = skeleton_balanced(spark, 2000, 4)
     assert skel.where("kind = 'F'").count() == 908
+
+
+def test_a_variable_of_many_factors_does_not_underflow(spark):
+    """1500 pair factors at one variable: products of their messages lie far below the smallest double."""
+    n = 1500
+    variables = spark.range(n + 1).selectExpr("0L as graph_id", "id as var_id", "2 as card")
+    scopes = spark.range(1, n + 1).selectExpr("0L as graph_id", "id as factor_id", "array(0L, id) as scope")
+    cells = spark.range(1, n + 1).selectExpr("0L as graph_id", "id as factor_id", "posexplode(array(2D, 1D + id % 2, 1D, 3D)) as (cell, value)").selectExpr("graph_id", "factor_id", "cast(cell as bigint) as cell", "value")
+    g = build_graph(variables, scopes, cells)
+    ways = [np.log([2 + 1 + i % 2, 1 + 3]) for i in range(1, n + 1)]
+    log = np.sum(ways, axis=0)
+    logz = log.max() + np.log(np.exp(log - log.max()).sum())
+    want = np.exp(log - logz)
+    for rows in (bp_loopy(g, tol=0.0, max_iter=2).marginals, (both := posterior(g))[0], (whole := bp_grouped(g)).where("kind = 'V'").withColumnRenamed("id", "var_id")):
+        got = {r["state"]: r["p"] for r in rows.where("var_id = 0").collect()}
+        assert np.allclose([got[0], got[1]], want, atol=1e-9)
+    assert both[1].first()["logz"] == pytest.approx(logz) and whole.where("kind = 'Z'").first()["p"] == pytest.approx(logz)
