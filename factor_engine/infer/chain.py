@@ -54,12 +54,32 @@ def _unit(v: Column) -> Column:
     return F.transform(v, lambda x: x / total)
 
 
-def bp_contract(steps: DataFrame, states: int) -> DataFrame:
-    """Posteriors along chains of any length: key, pos, p (array). steps: key, pos (0, 1, ...), m (states x states).
-
-    m holds transition times emission into step `pos`; the first step's rows all carry the prior. Neighbours are
-    multiplied in pairs until one table per chain is left; the way back hands each half what lies left and right of it."""
-    level = cut(steps.select("key", F.col("pos").cast("bigint").alias("pos"), _scaled(F.col("m")).alias("m")), "contract")
+def _handed_down(around: DataFrame, below: DataFrame, keep: tuple[str, ...]) -> DataFrame:
+    """Rows of `below` with what lies left and right of each; around has the same for their pairs.
+
+    Both sides meet in one aggregation and not in joins: chains with few distinct tables are tiny as files but not as
+    rows, so Spark would collect them on the driver to broadcast them."""
+    child = F.struct("pos", "m", *keep)
+    kind = below.select(child.alias("c")).schema["c"].dataType
+    vector = F.lit(None).cast("array<double>")
+    rows = below.select("key", F.expr("pos div 2").alias("up"), child.alias("child"), vector.alias("left"), vector.alias("right"))
+    rows = rows.unionByName(around.select("key", F.col("pos").alias("up"), F.lit(None).cast(kind).alias("child"), "left", "right"))
+    pairs = rows.groupBy("key", "up").agg(F.array_sort(F.collect_list("child")).alias("pair"), F.max("left").alias("left"), F.max("right").alias("right"))
+    one = pairs.select("key", "pair", "left", "right", F.explode("pair").alias("child")).select("key", "child.*", "left", "right", "pair")
+    paired, is_left = F.size("pair") == 2, F.col("pos") % 2 == 0
+    mate = F.get("pair", F.when(is_left, 1).otherwise(0))["m"]
+    left = F.when(is_left, F.col("left")).otherwise(_unit(F.transform(_columns(mate), lambda c: _dot(F.col("left"), c))))
+    right = F.when(is_left & paired, _unit(F.transform(mate, lambda r: _dot(r, F.col("right"))))).otherwise(F.col("right"))
+    return one.select("key", "pos", "m", *keep, left.alias("l"), right.alias("r")).withColumnsRenamed({"l": "left", "r": "right"})
+
+
+def bp_contract(steps: DataFrame, states: int, keep: tuple[str, ...] = ()) -> DataFrame:
+    """Posteriors along chains of any length: key, pos, p (array), and the columns in `keep` as steps has them.
+
+    steps: key, pos (0, 1, ...), m (states x states), which holds transition times emission into step `pos`; the first
+    step's rows all carry the prior. Neighbours are multiplied in pairs until one table per chain is left; the way back
+    hands each half what lies left and right of it. No table is broadcast."""
+    level = cut(steps.select("key", F.col("pos").cast("bigint").alias("pos"), _scaled(F.col("m")).alias("m"), *keep), "contract")
     levels = [level]
     while not level.where("pos > 0").isEmpty():
         pairs = level.groupBy("key", F.expr("pos div 2").alias("pos")).agg(F.transform(F.array_sort(F.collect_list(F.struct("pos", "m"))), lambda x: x["m"]).alias("ms"))
@@ -67,20 +87,12 @@ def bp_contract(steps: DataFrame, states: int) -> DataFrame:
         levels.append(level)
     ones = F.array(*[F.lit(1.0)] * states)
     first = F.array(F.lit(1.0), *[F.lit(0.0)] * (states - 1))
-    around = level.select("key", "pos", first.alias("left"), ones.alias("right"))
-    for below in reversed(levels[:-1]):
-        half = below.withColumn("up", F.expr("pos div 2"))
-        mate = below.select("key", F.expr("pos div 2").alias("up"), F.col("pos").alias("mate"), F.col("m").alias("mate_m"))
-        joined = half.join(around.withColumnRenamed("pos", "up"), ["key", "up"]).join(mate, ["key", "up"], "left").where("mate != pos").unionByName(
-            half.join(around.withColumnRenamed("pos", "up"), ["key", "up"]).join(mate.groupBy("key", "up").count().where("count = 1").drop("count"), ["key", "up"]).withColumn("mate", F.lit(None).cast("bigint")).withColumn("mate_m", F.lit(None).cast("array<array<double>>"))
-        )
-        is_left = F.col("pos") % 2 == 0
-        left = F.when(is_left | F.col("mate").isNull(), F.col("left")).otherwise(_unit(F.transform(_columns(F.col("mate_m")), lambda c: _dot(F.col("left"), c))))
-        right = F.when(~is_left | F.col("mate").isNull(), F.col("right")).otherwise(_unit(F.transform(F.col("mate_m"), lambda r: _dot(r, F.col("right")))))
-        around = cut(joined.select("key", "pos", left.alias("l"), right.alias("r")).select("key", "pos", F.col("l").alias("left"), F.col("r").alias("right")), "around")
-    at = levels[0].join(around, ["key", "pos"])
+    around = level.withColumn("left", first).withColumn("right", ones)
+    for i in range(len(levels) - 2, -1, -1):
+        around = _handed_down(around, levels[i], () if i else keep)
+        around = cut(around.select("key", "pos", "left", "right"), "around") if i else around
     ahead = F.transform(_columns(F.col("m")), lambda c: _dot(F.col("left"), c))
-    return at.select("key", "pos", _unit(F.zip_with(ahead, F.col("right"), lambda a, b: a * b)).alias("p"))
+    return around.select("key", "pos", _unit(F.zip_with(ahead, F.col("right"), lambda a, b: a * b)).alias("p"), *keep)
 
 
 def bp_contract_graph(g: FactorGraph) -> DataFrame:

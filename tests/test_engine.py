@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from factor_engine.graph.generate import skeleton_balanced, skeleton_slim
 from factor_engine.graph.structure import choose_root, orient
+from factor_engine.infer.chain import bp_chain, bp_contract
 from factor_engine.infer.grouped import bp_grouped, bp_serial
 from factor_engine.infer.kernels import kernel_messages, stacked_messages
 from factor_engine.infer.loopy import bp_loopy
@@ -168,3 +169,15 @@ def test_a_variable_of_many_factors_does_not_underflow(spark):
         got = {r["state"]: r["p"] for r in rows.where("var_id = 0").collect()}
         assert np.allclose([got[0], got[1]], want, atol=1e-9)
     assert both[1].first()["logz"] == pytest.approx(logz) and whole.where("kind = 'Z'").first()["p"] == pytest.approx(logz)
+
+
+def test_contraction_broadcasts_nothing(spark):
+    """Chains of lengths 1 to 9 against the pass along each; neither tables nor names are joined by a broadcast."""
+    rows = spark.range(45).selectExpr("cast(floor((1 + sqrt(1 + 8 * id)) / 2) as bigint) as key", "id").selectExpr("key", "id - key * (key - 1) div 2 as pos", "id as event_id", "array(1D + id % 3, 2D + id % 5) as emission")
+    prior, trans = [1.0, 1.0], [[8.0, 2.0], [3.0, 7.0]]
+    step = lambda i: F.array(*[F.when(F.col("pos") == 0, 1.0).otherwise(trans[i][j]) * F.get("emission", F.lit(j)) for j in range(2)])
+    out = bp_contract(rows.select("key", "pos", F.array(step(0), step(1)).alias("m"), "event_id"), 2, ("event_id",))
+    assert "Join" not in out._jdf.queryExecution().executedPlan().toString()
+    got = {r["event_id"]: r["p"] for r in out.collect()}
+    want = {r["event_id"]: r["smoothed"] for r in bp_chain(rows, "key", "pos", "emission", prior, trans, "event_id").collect()}
+    assert got.keys() == want.keys() and len(got) == 45 and all(np.allclose(got[k], want[k]) for k in want)
