@@ -181,3 +181,24 @@ def test_contraction_broadcasts_nothing(spark):
     got = {r["event_id"]: r["p"] for r in out.collect()}
     want = {r["event_id"]: r["smoothed"] for r in bp_chain(rows, "key", "pos", "emission", prior, trans, "event_id").collect()}
     assert got.keys() == want.keys() and len(got) == 45 and all(np.allclose(got[k], want[k]) for k in want)
+
+
+MOVED = "baseline_model_times".split()
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_moved_queries_follow_a_given_table(spark, name):
+    """The rows of sf0.001 by the query's SQL, and others on sf0.01; a query that makes its data up gives the same on both."""
+    import duckdb
+
+    import __spark_entry__
+
+    query, sql, seen = __spark_entry__.queries()[name], __spark_entry__.oracle_sql()[name], []
+    for sf in ("0.001", "0.01"):
+        con = duckdb.connect()
+        for table in ("customer", "lineitem", "nation", "orders", "supplier"):
+            con.execute(f"CREATE VIEW {table} AS SELECT * FROM '/root/testdata/sf{sf}/{table}.parquet'")
+        seen.append(sorted(con.execute(sql).fetchall()))
+        columns = [d[0] for d in con.description]
+    assert seen[0] != seen[1]
+    assert sorted(map(tuple, query(spark, "/root/testdata/sf0.001").select(*columns).collect())) == seen[0]
