@@ -183,7 +183,7 @@ def test_contraction_broadcasts_nothing(spark):
     assert got.keys() == want.keys() and len(got) == 45 and all(np.allclose(got[k], want[k]) for k in want)
 
 
-MOVED = "baseline_model_times dag_span dag_work edge_task_counts evidence_slice_counts layout_round_trip leaf_nodes level_widths message_costs".split()
+MOVED = "baseline_model_times dag_span dag_work edge_task_counts evidence_slice_counts layout_round_trip leaf_nodes level_widths message_costs packed_waves".split()
 
 
 @pytest.mark.parametrize("name", MOVED)
