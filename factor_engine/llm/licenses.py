@@ -96,8 +96,10 @@ def template_matches(docs: DataFrame, templates: dict[str, str], threshold: floa
     first = F.array(*[F.lit(w) for w in heads]).cast("array<string>")
     # Whole texts first: one that hasn't `need` words of any template has no block that has.
     needs = F.array(*[F.struct(F.array(*[F.lit(w) for w in ws]).alias("words"), F.lit(need).alias("need")) for ws, need in {label: (ws, need) for _, label, ws, need in rows}.values()])
-    low = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low")).withColumn("held", F.array_intersect(F.split("low", GAP, -1), known))
-    low = low.where(F.exists(needs, lambda t: F.size(F.array_intersect(t["words"], F.col("held"))) >= t["need"])) if rows else low.limit(0)
+    # The text's words are bound by a lambda: as a column they would be cut anew for each template.
+    low = docs.select("doc_id", row_mark().alias("mark"), lowered().alias("low"))
+    held = F.array(F.array_intersect(F.split("low", GAP, -1), known))
+    low = low.where(F.exists(held, lambda h: F.exists(needs, lambda t: F.size(F.array_intersect(t["words"], h)) >= t["need"]))) if rows else low.limit(0)
     lines = low.select("doc_id", "mark", F.transform(F.split("low", "\n", -1), lambda line: F.array_intersect(F.split(line, GAP, -1), known)).alias("lines"))
     # Each line with a word of some posting, and the lines that can share a block with it.
     at = lines.select("doc_id", "mark", "lines", F.posexplode("lines").alias("at", "line")).where(F.arrays_overlap("line", first))

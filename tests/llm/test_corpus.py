@@ -564,3 +564,10 @@ def test_pipeline(spark):
     rows = corpus_pipeline.run(spark, sf).collect()
     texts = {r["doc_id"]: r["text"] for r in seen.collect()}
     assert {r["doc_id"]: r["decoded_sha256"] for r in rows} == {i: hashlib.sha256(t.encode()).hexdigest() for i, t in texts.items()}
+
+
+def test_license_templates_share_one_cut_of_the_text(docs):
+    """The filter over whole texts cuts a text once, outside the loop over templates."""
+    plan = licenses.template_matches(docs, licenses.TEMPLATES, 0.8, 4)._jdf.queryExecution().optimizedPlan().toString()
+    first = next(line for line in plan.split("\n") if "Filter (exists(" in line)
+    assert "split(" in first.split("lambdafunction(")[0]
