@@ -194,12 +194,14 @@ def block_links(docs: pa.Array, label: np.ndarray, text: pa.Array, left: np.ndar
     return list(found.values())
 
 
-def crowded_links(open_: DataFrame, sizes: DataFrame, heads: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+def crowded_links(open_: DataFrame, sizes: DataFrame, heads: DataFrame, texts: DataFrame, similarity: float) -> DataFrame | None:
     """Links across classes in large buckets. Buckets that share members form one crowd, so a pair is looked at once and
     not in each of its buckets; a crowd's members are dealt to blocks, each pair of blocks is a task of bounded size.
 
-    No pair is written out but those that link two classes, one per pair of classes and blocks."""
-    large = open_.join(sizes.where(F.col("n") > SMALL_BUCKET), "band")
+    No pair is written out but those that link two classes, one per pair of classes and blocks. None without large buckets."""
+    large = materialise(open_.join(sizes.where(F.col("n") > SMALL_BUCKET), "band"), "large-buckets")
+    if large.isEmpty():
+        return None
     anchors = large.groupBy("band").agg(F.min("node").alias("anchor"))
     crowds = components(large.join(anchors, "band").select(F.col("node").alias("a"), F.col("anchor").alias("b")))
     members = large.select("node", "component").distinct().join(crowds.select("node", F.col("component").alias("crowd")), "node")
@@ -293,6 +295,7 @@ def keep_one(docs: DataFrame, classes: DataFrame) -> DataFrame:
     their names; an empty table gives no rows."""
     heads = classes.where(F.col("doc_id").eqNullSafe(F.col("class_id")) & (F.col("mark") == F.col("class_mark")))
     heads = heads.groupBy(F.col("doc_id").alias("_head_id"), F.col("mark").alias("_head_mark")).agg(F.count("*").alias("_many"))
+    heads = materialise(heads, "class-heads")  # else the classes are worked out twice
     marked = docs.select(F.struct("*").alias("_row"), F.col("doc_id").alias("_id"), row_mark().alias("_mark"))
     kept = marked.join(heads, marked["_id"].eqNullSafe(heads["_head_id"]) & (marked["_mark"] == heads["_head_mark"])).select("_id", "_mark", "_row")
     if not heads.where("_many > 1").isEmpty():

@@ -10,7 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from factor_engine.llm import bpe, decontaminate, licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity, training
+from factor_engine.llm import bpe, components, decontaminate, licenses, line_dedup, merkle, near_dedup, quality, sharding, substring, toxicity, training
 from factor_engine.llm.tokens import words
 
 WORD = re.compile(r"[^\x20\x09-\x0d]+")
@@ -358,6 +358,46 @@ def test_rows_that_only_share_an_id_stay_apart(spark):
     assert collections.Counter(tuple(r) for r in near_dedup.keep_one(df, found).collect()) == collections.Counter([(None, a), (None, b), (9, c)])
 
 
+def test_few_edges_take_few_jobs(spark):
+    path = np.random.default_rng(3).permutation(300).tolist()
+    edges = [*itertools.pairwise(path), (500, 501), (501, 500), (502, 501), (502, 502), (700, 700)]
+    df = spark.createDataFrame(edges, "a long, b long")
+    want = dict.fromkeys(path, 0) | {500: 500, 501: 500, 502: 500}
+    spark.sparkContext.setJobGroup("few-edges", "")
+    got = components.components(df).collect()
+    jobs = spark.sparkContext.statusTracker().getJobIdsForGroup("few-edges")
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    assert len(got) == len(want) and {r["node"]: r["component"] for r in got} == want
+    assert len(jobs) <= 8
+    assert components.components(df.where("a = b")).count() == 0
+
+
+@pytest.mark.parametrize("in_task", [0, 303])
+def test_components_by_stars_and_in_one_task(spark, in_task):
+    rng = np.random.default_rng(in_task)
+    edges = [(int(a), int(b)) for a, b in rng.integers(-200, 200, (150, 2))] + [(1000, k) for k in range(1001, 1100)]
+    near = {}
+    for a, b in edges:
+        if a != b:
+            joined = near.get(a, {a}) | near.get(b, {b})
+            near.update(dict.fromkeys(joined, joined))
+    got = components.components(spark.createDataFrame(edges, "a long, b long"), in_task).collect()
+    assert len(got) == len(near) and {r["node"]: r["component"] for r in got} == {x: min(c) for x, c in near.items()}
+
+
+def test_classes_are_worked_out_once(spark):
+    ran = spark.sparkContext.accumulator(0)
+    df = spark.createDataFrame([(1, "a"), (2, "b"), (2, "b")], "doc_id long, text string").coalesce(1)
+    classes = near_dedup.near_duplicates(df)
+
+    def counted(batches):
+        ran.add(1)
+        yield from batches
+
+    kept = near_dedup.keep_one(df, classes.coalesce(1).mapInArrow(counted, classes.schema)).collect()
+    assert sorted(r["doc_id"] for r in kept) == [1, 2] and ran.value == 1
+
+
 def test_bag_signatures_estimate_weighted_similarity():
     rng, gaps = np.random.default_rng(4), []
     for _ in range(20):
